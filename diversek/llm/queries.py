@@ -8,7 +8,7 @@ from diversek import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, media, packing, warc
+from . import bpe, media, packing, simhash, warc
 from .common import table
 
 
@@ -22,6 +22,12 @@ def op3_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return coded.select("doc_id", "n_tokens", F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
 
 
+def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    marked = simhash.near_duplicates(table(spark, sf_dir, "documents"))
+    digits = F.lower(F.hex("fp"))  # the lowest byte first
+    return marked.select("doc_id", F.concat(*(F.substring(digits, k, 2) for k in range(15, 0, -2))).alias("fingerprint"), "component_id")
+
+
 def op9_media_sniffing(spark: SparkSession, sf_dir: str) -> DataFrame:
     stored = media.as_samples(table(spark, sf_dir, "documents"))
     stored = stored.withColumn("media_bytes", F.octet_length("media").cast("bigint")).withColumn("media_sha256", F.sha2("media", 256))
@@ -52,7 +58,7 @@ ORACLES = {
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_packing, op3_byte_bpe, op9_media_sniffing, op10_warc_salvage)}
+    return {f.__name__: f for f in (op2_packing, op3_byte_bpe, op8_simhash, op9_media_sniffing, op10_warc_salvage)}
 
 
 def oracle_sql() -> dict[str, str]:
