@@ -8,10 +8,15 @@ from diversek import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, media, packing, simhash, warc
+from . import bpe, media, packing, simhash, substring, warc
 from .common import table
 
 
+def op1_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = substring.deduplicate(table(spark, sf_dir, "documents"))
+    return found.select("doc_id", "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
+
+
 def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     pieces = packing.pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
     return pieces.select("doc_id", "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset")
@@ -48,6 +53,16 @@ _BASE32 = """list_aggregate(list_transform(range(32), lambda i: substr('ABCDEFGH
     (2 ** (4 - b))::INT * ((instr('0123456789abcdef', substr(h, 1 + ((5 * i + b) // 4)::INT, 1)) - 1) // (2 ** (3 - (5 * i + b) % 4))::INT % 2)))::INT, 1)), 'string_agg', '')"""
 
 ORACLES = {
+    "op1_substring_dedup": r"""
+        WITH d AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS ws FROM documents),
+             w AS (SELECT doc_id, s, array_to_string(ws[s + 1 : s + 20], ' ') AS seq FROM d, LATERAL (SELECT unnest(range(len(ws) - 19)) AS s)),
+             r AS (SELECT doc_id, s FROM (SELECT *, row_number() OVER (PARTITION BY seq ORDER BY doc_id, s) AS nth FROM w) WHERE nth > 1),
+             g AS (SELECT doc_id, list(DISTINCT p) AS gone FROM (SELECT doc_id, unnest(range(s, s + 20)) AS p FROM r) GROUP BY doc_id),
+             k AS (SELECT d.doc_id, unnest(ws) AS word, unnest(range(len(ws))) AS pos FROM d WHERE len(ws) > 0),
+             left_ AS (SELECT k.doc_id, string_agg(word, ' ' ORDER BY k.pos) AS kept, count(*) AS m FROM k
+                       LEFT JOIN (SELECT doc_id, unnest(gone) AS pos FROM g) x ON k.doc_id = x.doc_id AND k.pos = x.pos WHERE x.pos IS NULL GROUP BY k.doc_id)
+        SELECT d.doc_id, len(ws)::BIGINT AS n_words, (len(ws) - coalesce(m, 0))::BIGINT AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256
+        FROM d LEFT JOIN left_ ON d.doc_id = left_.doc_id""",
     "op10_warc_salvage": f"""
         WITH p AS (SELECT page_id, octet_length(encode(coalesce(html, ''))) AS n, sha1(coalesce(html, '')) AS h FROM pages),
              q AS (SELECT *, max(page_id) OVER (PARTITION BY h) AS top FROM p)
@@ -58,7 +73,7 @@ ORACLES = {
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_packing, op3_byte_bpe, op8_simhash, op9_media_sniffing, op10_warc_salvage)}
+    return {f.__name__: f for f in (op1_substring_dedup, op2_packing, op3_byte_bpe, op8_simhash, op9_media_sniffing, op10_warc_salvage)}
 
 
 def oracle_sql() -> dict[str, str]:
