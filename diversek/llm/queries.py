@@ -8,7 +8,7 @@ from diversek import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, media, packing, simhash, substring, warc
+from . import bpe, langmodel, media, packing, simhash, substring, warc
 from .common import table
 
 
@@ -27,6 +27,11 @@ def op3_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return coded.select("doc_id", "n_tokens", F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
 
 
+def op4_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    documents = table(spark, sf_dir, "documents")
+    return langmodel.score(documents, F.crc32(F.col("doc_id").cast("string").cast("binary")) % 7 == 2)
+
+
 def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     marked = simhash.near_duplicates(table(spark, sf_dir, "documents"))
     digits = F.lower(F.hex("fp"))  # the lowest byte first
@@ -73,7 +78,7 @@ ORACLES = {
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_substring_dedup, op2_packing, op3_byte_bpe, op8_simhash, op9_media_sniffing, op10_warc_salvage)}
+    return {f.__name__: f for f in (op1_substring_dedup, op2_packing, op3_byte_bpe, op4_lm_scoring, op8_simhash, op9_media_sniffing, op10_warc_salvage)}
 
 
 def oracle_sql() -> dict[str, str]:
