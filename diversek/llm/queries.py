@@ -8,7 +8,7 @@ from diversek import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, langmodel, media, packing, simhash, substring, warc
+from . import bpe, langmodel, media, packing, simhash, substring, topk, warc
 from .common import table
 
 
@@ -32,6 +32,10 @@ def op4_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return langmodel.score(documents, F.crc32(F.col("doc_id").cast("string").cast("binary")) % 7 == 2)
 
 
+def op5_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return topk.top_k(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0)
+
+
 def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     marked = simhash.near_duplicates(table(spark, sf_dir, "documents"))
     digits = F.lower(F.hex("fp"))  # the lowest byte first
@@ -68,6 +72,12 @@ ORACLES = {
                        LEFT JOIN (SELECT doc_id, unnest(gone) AS pos FROM g) x ON k.doc_id = x.doc_id AND k.pos = x.pos WHERE x.pos IS NULL GROUP BY k.doc_id)
         SELECT d.doc_id, len(ws)::BIGINT AS n_words, (len(ws) - coalesce(m, 0))::BIGINT AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256
         FROM d LEFT JOIN left_ ON d.doc_id = left_.doc_id""",
+    "op5_exact_topk": """
+        WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: floor(256 * x::DOUBLE)) AS e FROM embeddings
+                   WHERE embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+             s AS (SELECT q.vec_id AS query_id, p.vec_id, list_inner_product(q.e, p.e)::BIGINT AS score FROM v q JOIN v p ON p.vec_id <> q.vec_id WHERE q.vec_id % 50 = 0)
+        SELECT query_id, rank::INTEGER AS rank, vec_id, score
+        FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank FROM s) WHERE rank <= 5""",
     "op10_warc_salvage": f"""
         WITH p AS (SELECT page_id, octet_length(encode(coalesce(html, ''))) AS n, sha1(coalesce(html, '')) AS h FROM pages),
              q AS (SELECT *, max(page_id) OVER (PARTITION BY h) AS top FROM p)
@@ -78,7 +88,7 @@ ORACLES = {
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_substring_dedup, op2_packing, op3_byte_bpe, op4_lm_scoring, op8_simhash, op9_media_sniffing, op10_warc_salvage)}
+    return {f.__name__: f for f in (op1_substring_dedup, op2_packing, op3_byte_bpe, op4_lm_scoring, op5_exact_topk, op8_simhash, op9_media_sniffing, op10_warc_salvage)}
 
 
 def oracle_sql() -> dict[str, str]:
