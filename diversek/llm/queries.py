@@ -8,7 +8,7 @@ from diversek import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, langmodel, media, packing, simhash, substring, topk, warc
+from . import bpe, langmodel, language, media, packing, pii, simhash, substring, topk, warc
 from .common import table
 
 
@@ -36,6 +36,17 @@ def op5_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return topk.top_k(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0)
 
 
+def op6_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    documents = table(spark, sf_dir, "documents")
+    held_out = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0
+    return language.learned(documents.withColumn("held_out", F.coalesce(held_out, F.lit(False))), F.col("held_out"), ["doc_id", "held_out"])
+
+
+def op7_pii_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = pii.surrogates(table(spark, sf_dir, "documents"))
+    return found.select("doc_id", "text", "n_entities", F.array_join("kinds", ",").alias("kinds"))
+
+
 def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     marked = simhash.near_duplicates(table(spark, sf_dir, "documents"))
     digits = F.lower(F.hex("fp"))  # the lowest byte first
@@ -88,7 +99,7 @@ ORACLES = {
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_substring_dedup, op2_packing, op3_byte_bpe, op4_lm_scoring, op5_exact_topk, op8_simhash, op9_media_sniffing, op10_warc_salvage)}
+    return {f.__name__: f for f in (op1_substring_dedup, op2_packing, op3_byte_bpe, op4_lm_scoring, op5_exact_topk, op6_language_id, op7_pii_surrogates, op8_simhash, op9_media_sniffing, op10_warc_salvage)}
 
 
 def oracle_sql() -> dict[str, str]:
