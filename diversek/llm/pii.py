@@ -36,7 +36,8 @@ PATTERNS = {
     "card": r"(?<!\d)(?:\d{4}[ \-]\d{4}[ \-]\d{4}[ \-]\d{4}|\d{13,19})(?!\d)",
     "name": r"(?<!\p{L})(?:" + "|".join(HONORIFICS) + r")\.? \p{Lu}\p{Ll}+(?: \p{Lu}\p{Ll}+)?",
 }
-ANY = "|".join(PATTERNS.values())
+#: All kinds at once: those that begin with a letter only where a word begins, those of digits only at what opens a number.
+ANY = "(?<![A-Za-z0-9])(?:" + "|".join(PATTERNS[k] for k in ("email", "secret", "access_key", "iban")) + ")|(?=[0-9+(])(?:" + "|".join(PATTERNS[k] for k in ("ip", "phone", "ssn", "card")) + ")|(?=[" + "".join(sorted({h[0] for h in HONORIFICS})) + "])" + PATTERNS["name"]
 _SECRET_HEAD = r"^(?i:[a-z_\-]+\s{0,3}[=:]\s{0,3}[\"']?)"
 _NAME_HEAD = r"^\p{L}+\.? "
 
@@ -237,23 +238,27 @@ def collisions(entities: DataFrame, key: str, most: int = 12) -> DataFrame:
 def surrogates(docs: DataFrame, key: str = "surrogate key", id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs with the entities of the text column replaced; and n_entities, kinds (array), what was replaced in order."""
     text = F.col(text_col)
-    cut = docs.withColumn("_parts", parts_of(text))
-    found = cut.withColumn("_found", F.when(F.size("_parts") > 1, _entities(F.col("_parts"))))
-    each = found.filter("_found is not null").select(F.explode("_found").alias("e")).select("e.kind", "e.who")
+
+    def replaced(rows: DataFrame, turn) -> DataFrame:
+        found = rows.withColumn("_parts", parts_of(text)).withColumn("_found", F.when(F.size("_parts") > 1, _entities(F.col("_parts"))))
+        made = F.transform("_found", lambda e: F.struct(e["text"].alias("text"), e["kind"].alias("kind"), replacement(e["kind"], e["who"], key, turn(e)).alias("new")))
+        new = F.transform(made, lambda e: dressed(e["kind"], e["text"], e["new"]))
+        between = F.filter("_parts", lambda p, i: i % 2 == 0)
+        whole = F.array_join(F.flatten(F.zip_with(between, new, lambda g, n: F.filter(F.array(g, n), lambda x: x.isNotNull()))), "")
+        who = F.transform("_found", lambda e: F.struct(e["kind"].alias("kind"), e["who"].alias("who")))
+        out = found.withColumn(text_col, F.when(F.col("_found").isNotNull(), whole).otherwise(text)).withColumn("_found", who)
+        kinds = F.coalesce(F.transform("_found", lambda e: e["kind"]), F.array().cast("array<string>"))
+        return out.withColumn("n_entities", F.size(kinds)).withColumn("kinds", kinds).drop("_parts")
+
+    # the texts are searched once: the collision check reads what was found on the way
+    first = written(replaced(docs, lambda e: F.lit(1)), "surrogates")
+    each = first.filter("_found is not null").select(F.explode("_found").alias("e")).select("e.kind", "e.who")
     again = collisions(written(each.distinct(), "entities"), key)
-    turn = lambda e: F.lit(1)
-    if again.take(1):
-        # the rows that hold such an entity get the turns of theirs
-        row = F.xxhash64(text, F.lit("row"))
-        of = found.filter("_found is not null").select(row.alias("_row"), F.explode("_found").alias("e")).select("_row", "e.kind", "e.who").distinct()
-        turns = of.join(again, ["kind", "who"]).groupBy("_row").agg(F.map_from_entries(F.collect_list(F.struct(F.concat_ws("\x1e", "kind", "who"), "turn"))).alias("_turns"))
-        found = found.withColumn("_row", row).join(written(turns, "turns"), "_row", "left").drop("_row")
-        turn = lambda e: F.coalesce(F.element_at(F.col("_turns"), F.concat_ws("\x1e", e["kind"], e["who"])), F.lit(1))
-    made = F.transform("_found", lambda e: F.struct(e["text"].alias("text"), e["kind"].alias("kind"), replacement(e["kind"], e["who"], key, turn(e)).alias("new")))
-    new = F.transform(made, lambda e: dressed(e["kind"], e["text"], e["new"]))
-    between = F.filter("_parts", lambda p, i: i % 2 == 0)
-    replaced = F.array_join(F.flatten(F.zip_with(between, new, lambda g, n: F.filter(F.array(g, n), lambda x: x.isNotNull()))), "")
-    kinds = F.transform("_found", lambda e: e["kind"])
-    touched = F.col("_found").isNotNull()
-    out = found.withColumn(text_col, F.when(touched, replaced).otherwise(text)).withColumn("n_entities", F.when(touched, F.size("_found")).otherwise(0)).withColumn("kinds", F.when(touched, kinds).otherwise(F.array().cast("array<string>")))
-    return out.drop("_parts", "_found", "_turns")
+    if not again.take(1):
+        return first.drop("_found")
+    # once more, and the rows that hold such an entity get the turns of theirs
+    row = F.xxhash64(text, F.lit("row"))
+    of = docs.select(row.alias("_row"), parts_of(text).alias("_parts")).filter(F.size("_parts") > 1).select("_row", F.explode(_entities(F.col("_parts"))).alias("e")).select("_row", "e.kind", "e.who").distinct()
+    turns = of.join(again, ["kind", "who"]).groupBy("_row").agg(F.map_from_entries(F.collect_list(F.struct(F.concat_ws("\x1e", "kind", "who"), "turn"))).alias("_turns"))
+    marked = docs.withColumn("_row", row).join(written(turns, "turns"), "_row", "left").drop("_row")
+    return replaced(marked, lambda e: F.coalesce(F.element_at(F.col("_turns"), F.concat_ws("\x1e", e["kind"], e["who"])), F.lit(1))).drop("_found", "_turns")
