@@ -230,10 +230,25 @@ def score(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: s
             count = np.repeat(np.add.reduceat(np.maximum(n, 0), new), np.diff(np.append(new, len(key))))
             rows, of = np.unique(row, return_inverse=True)
             n = np.abs(n)
-            yield pa.RecordBatch.from_arrays([pa.array(rows), pa.array(np.bincount(of, n * np.log10(count + 1.0))), pa.array(np.bincount(of, n * (count > 0)).astype(np.int64))], ["row", "part", "known"])
+            part, known = np.bincount(of, n * np.log10(count + 1.0)), np.bincount(of, n * (count > 0)).astype(np.int64)
+            # the sums of many texts in one row for each place they go to
+            place = rows % places
+            order = np.argsort(place, kind="stable")
+            for a, b in zip(*(np.searchsorted(place[order], np.arange(places), side) for side in ("left", "right")), strict=True):
+                if a < b:
+                    at = order[a:b]
+                    yield pa.RecordBatch.from_arrays([pa.array([int(place[at[0]])], pa.int32()), *(pa.array([c[at].tobytes()], pa.binary()) for c in (rows, part, known))], ["place", "row", "part", "known"])
+
+    def summed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parts = [[np.frombuffer(b"".join(b.column(c).to_pylist()), t) for c, t in (("row", np.int64), ("part", np.float64), ("known", np.int64))] for b in batches if b.num_rows]
+        if parts:
+            row, part, known = (np.concatenate(c) for c in zip(*parts, strict=True))
+            rows, of = np.unique(row, return_inverse=True)
+            yield pa.RecordBatch.from_arrays([pa.array(rows), pa.array(np.bincount(of, part)), pa.array(np.bincount(of, known).astype(np.int64))], ["row", "part", "known"])
 
-    sums = source.select("text", "held", "row").mapInArrow(rare, "key bigint, row bigint, n int").repartition("key").mapInArrow(met, "row bigint, part double, known bigint")
-    sums = sums.groupBy("row").agg(F.sum("part").alias("part"), F.sum("known").alias("known"))
+    places = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    met_rows = source.select("text", "held", "row").mapInArrow(rare, "key bigint, row bigint, n int").repartition("key").mapInArrow(met, "place int, row binary, part binary, known binary")
+    sums = met_rows.repartition("place").mapInArrow(summed, "row bigint, part double, known bigint")
     unseen = math.log10(total + kinds + 1.0)
 
     def scored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
