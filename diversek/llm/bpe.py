@@ -20,7 +20,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from .common import PieceTable, binaries, slices, stretched
+from .common import PieceTable, binaries, give_back, runs, slices, stretched
 
 
 class RankBitmap:
@@ -61,6 +61,7 @@ class RankBpe:
 
     def __init__(self, ranks: dict[bytes, int]):
         self.size = max(ranks.values()) + 1
+        self.none = ((self.size >> 6) + 1) << 6  # no merge: in no word of 64 ranks
         self.byte = np.array([ranks[bytes([b])] for b in range(256)], np.int64)
         pairs, self.early = {}, np.zeros(self.size, bool)
         self.parts: list[bytes] = [b""] * self.size
@@ -77,7 +78,7 @@ class RankBpe:
         self.values = np.array([pairs[k] for k in self.keys.tolist()], np.int64)
         # open addressing over the pairs: one gather finds most of them
         self.mask = (1 << (4 * len(self.keys)).bit_length()) - 1
-        self.slot_key, self.slot_value = np.full(self.mask + 1, -1, np.int64), np.full(self.mask + 1, self.size, np.int64)
+        self.slot_key, self.slot_value = np.full(self.mask + 1, -1, np.int64), np.full(self.mask + 1, self.none, np.int64)
         left = np.arange(len(self.keys))
         place = self._place(self.keys)
         while len(left):
@@ -96,9 +97,9 @@ class RankBpe:
         return ((key.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(20)).astype(np.int64) & self.mask
 
     def rank_of(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
-        """The merge rank of each pair; the number of ranks where there is none."""
+        """The merge rank of each pair; self.none where there is none."""
         key = left << 32 | right
-        place, out = self._place(key), np.full(len(key), self.size, np.int64)
+        place, out = self._place(key), np.full(len(key), self.none, np.int64)
         todo = np.arange(len(key))
         while len(todo):
             held = self.slot_key[place]
@@ -108,12 +109,27 @@ class RankBpe:
             todo, place = todo[on], (place[on] + 1) & self.mask
         return out
 
-    def encode(self, pieces: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        """Ids of all pieces in one array, and the count of each piece."""
+    def encode(self, pieces: list[bytes], short: int = 64) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all pieces in one array, and the count of each piece.
+
+        Pieces of up to short bytes are taken from the queue by words of 64 ranks, each its lowest pair at a time;
+        longer ones by single ranks, all their pairs of the rank at a time."""
         sizes = np.array([len(p) for p in pieces], np.int64)
-        n, none = int(sizes.sum()), self.size
+        long = np.flatnonzero(sizes > short)
+        if not len(long):
+            return self._merged(pieces, sizes, 6)
+        brief = np.flatnonzero(sizes <= short)
+        flats, counts = zip(*(self._merged([pieces[k] for k in some.tolist()], sizes[some], by) for some, by in ((brief, 6), (long, 0))), strict=True)
+        count, start = np.zeros(len(pieces), np.int64), np.zeros(len(pieces), np.int64)
+        for some, own, ahead in zip((brief, long), counts, (0, len(flats[0])), strict=True):
+            count[some] = own
+            start[some] = ahead + np.cumsum(own) - own
+        return np.concatenate(flats)[stretched(start, count)], count
+
+    def _merged(self, pieces: list[bytes], sizes: np.ndarray, by: int) -> tuple[np.ndarray, np.ndarray]:
+        n, none = int(sizes.sum()), self.none
         if not n:
-            return np.zeros(0, np.uint32), sizes
+            return np.zeros(0, np.uint32), np.zeros(len(pieces), np.int64)
         symbol = self.byte[np.frombuffer(b"".join(pieces), np.uint8)]
         piece = np.repeat(np.arange(len(pieces)), sizes)
         after, before = np.arange(1, n + 1), np.arange(-1, n - 1)
@@ -123,35 +139,39 @@ class RankBpe:
         rank = np.full(n, none, np.int64)
         linked = np.flatnonzero(after >= 0)
         rank[linked] = self.rank_of(symbol[linked], symbol[linked + 1])
-        queue, buckets = RankBitmap(self.size + 1), {}
-
-        def put(positions: np.ndarray, ranks: np.ndarray) -> None:
-            order = np.argsort(ranks, kind="stable")
-            ranks, positions = ranks[order], positions[order]
-            marks = np.flatnonzero(ranks[1:] != ranks[:-1]) + 1
-            for r, at in zip(ranks[np.concatenate([[0], marks])].tolist(), np.split(positions, marks), strict=True):
-                if r in buckets:
-                    buckets[r].append(at)
+        queue, buckets = RankBitmap((self.size >> by) + 1), {}
+
+        def put(positions: np.ndarray, keys: np.ndarray) -> None:
+            order = np.argsort(keys, kind="stable")
+            keys, positions = keys[order], positions[order]
+            marks = np.flatnonzero(keys[1:] != keys[:-1]) + 1
+            edges = [0, *marks.tolist(), len(keys)]
+            for key, a, b in zip(keys[[0, *marks.tolist()]].tolist(), edges[:-1], edges[1:], strict=True):
+                if key in buckets:
+                    buckets[key].append(positions[a:b])
                 else:
-                    buckets[r] = [at]
-                    queue.add(r)
+                    buckets[key] = [positions[a:b]]
+                    queue.add(key)
 
         able = np.flatnonzero(rank < none)
         if len(able):
-            put(able, rank[able])
-        while (r := queue.first()) >= 0:
-            taken = buckets.pop(r)
-            queue.remove(r)
+            put(able, rank[able] >> by)
+        while (key := queue.first()) >= 0:
+            taken = buckets.pop(key)
+            queue.remove(key)
             at = taken[0] if len(taken) == 1 else np.unique(np.concatenate(taken))
-            at = at[rank[at] == r]  # the others are stale
+            at = at[rank[at] >> by == key]  # the others are stale
             if not len(at):
                 continue
-            if self.early[r]:
-                # only the leftmost of each piece: what it makes may have to be merged before the next one
+            if by or self.early[key]:
+                # the lowest pair of each piece, the leftmost of equals: what it makes may have to be merged before the next
+                if by:
+                    at = at[np.lexsort((rank[at], piece[at]))]
                 lead = np.ones(len(at), bool)
                 lead[1:] = piece[at[1:]] != piece[at[:-1]]
                 if not lead.all():
-                    put(at[~lead], np.full(int((~lead).sum()), r))
+                    buckets[key] = [np.sort(at[~lead])]
+                    queue.add(key)
                 at = at[lead]
             elif len(at) > 1 and (touching := after[at[:-1]] == at[1:]).any():
                 # runs of one symbol: every second position, from the left
@@ -160,25 +180,25 @@ class RankBpe:
                 at = at[(index - np.maximum.accumulate(np.where(start, index, 0))) % 2 == 0]
             gone = after[at]
             then = after[gone]
-            symbol[at] = r
+            symbol[at] = rank[at]
             rank[gone] = none
+            symbol[gone] = -1
             after[at] = then
             tail = then >= 0
             before[then[tail]] = at[tail]
             prior = before[at]
             near = np.concatenate([at, prior[prior >= 0]])
-            if len(near) > len(at) and len(at) > 1:
+            if not by and len(near) > len(at) and len(at) > 1:
                 near = np.unique(near)
-            follow = after[near]
             rank[near] = none
+            follow = after[near]
             some = follow >= 0
             near = near[some]
             fresh = self.rank_of(symbol[near], symbol[follow[some]])
             rank[near] = fresh
             some = fresh < none
             if some.any():
-                put(near[some], fresh[some])
-            symbol[gone] = -1
+                put(near[some], fresh[some] >> by)
         live = symbol >= 0
         return symbol[live].astype(np.uint32), np.bincount(piece[live], minlength=len(pieces))
 
@@ -199,10 +219,10 @@ def encoder(path: str) -> RankBpe:
 @lru_cache(maxsize=2)
 def _pieces(path: str, pattern: str) -> tuple[RankBpe, PieceTable, regex.Pattern]:
     bpe = encoder(path)
-    return bpe, PieceTable(lambda new: bpe.encode([p.encode() for p in new])), regex.compile(pattern)
+    return bpe, PieceTable(lambda new: bpe.encode([p.encode() for p in new]), 140_000), regex.compile(pattern)
 
 
-def encode_texts(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", budget: int = 12 << 20) -> DataFrame:
+def encode_texts(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", budget: int = 3 << 20) -> DataFrame:
     """id, n_tokens, ids (binary, little-endian unsigned 32-bit), decoded (binary): each text encoded and decoded again.
 
     path is the rank file, part of the installed tokenizer package on every worker; budget bounds the text bytes
@@ -212,14 +232,16 @@ def encode_texts(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe, pieces, pattern_ = _pieces(path, pattern)
         for part in slices(batches, text_col, budget):
-            texts = part.column(text_col).to_pylist()
-            ids, bounds = pieces.ids(pattern_.findall(t) if t else [] for t in texts)
-            back, where = bpe.decode(ids, bounds)
-            ids, back = memoryview(ids.astype("<u4").tobytes()), memoryview(back.tobytes())
-            yield pa.RecordBatch.from_arrays(
-                [part.column(id_col), pa.array(np.diff(bounds)), binaries([ids[4 * a : 4 * b] for a, b in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True)]), binaries([back[a:b] for a, b in zip(where[:-1].tolist(), where[1:].tolist(), strict=True)])],
-                [id_col, "n_tokens", "ids", "decoded"],
-            )
+            rows = pieces.numbered(pattern_.findall(t) if t else [] for t in part.column(text_col).to_pylist())
+            give_back()
+            for first, last in runs([len(r) for r in rows], 100_000):
+                ids, bounds = pieces.ids(rows[first:last])
+                back, where = bpe.decode(ids, bounds)
+                ids, back = memoryview(ids.astype("<u4").tobytes()), memoryview(back.tobytes())
+                yield pa.RecordBatch.from_arrays(
+                    [part.column(id_col).slice(first, last - first), pa.array(np.diff(bounds)), binaries([ids[4 * a : 4 * b] for a, b in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True)]), binaries([back[a:b] for a, b in zip(where[:-1].tolist(), where[1:].tolist(), strict=True)])],
+                    [id_col, "n_tokens", "ids", "decoded"],
+                )
 
     kind = docs.schema[id_col].dataType.simpleString()
     return docs.select(id_col, text_col).mapInArrow(run, f"`{id_col}` {kind}, n_tokens bigint, ids binary, decoded binary")

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -151,18 +152,23 @@ class PieceTable:
         self.numbers, self.fresh = Numbers(), []
         self.flat, self.counts, self.starts = np.zeros(0, np.uint32), np.zeros(0, np.int64), np.zeros(0, np.int64)
 
-    def ids(self, texts: list[list[str]] | Iterator[list[str]]) -> tuple[np.ndarray, np.ndarray]:
-        """All ids of the texts, given as lists of pieces, one after the other; and where each text begins and ends."""
+    def numbered(self, texts: Iterator[list[str]]) -> list[np.ndarray]:
+        """The numbers of each text's pieces; the ids of new pieces are found for all texts at once."""
         if len(self.numbers) > self.most:
             self._clear()
         at = self.numbers.__getitem__
         rows = [np.fromiter(map(at, pieces), np.int32, len(pieces)) for pieces in texts]
-        if self.fresh:
-            flat, counts = self.encode(self.fresh)
-            self.fresh.clear()
+        for k in range(0, len(self.fresh), 30_000):
+            flat, counts = self.encode(self.fresh[k : k + 30_000])
             self.flat = np.concatenate([self.flat, flat.astype(np.uint32)])
             self.counts = np.concatenate([self.counts, counts])
+        if self.fresh:
+            self.fresh.clear()
             self.starts = np.concatenate([[0], np.cumsum(self.counts)[:-1]]).astype(np.int64)
+        return rows
+
+    def ids(self, rows: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+        """All ids of the texts, one after the other, and where each text begins and ends."""
         numbers = np.concatenate(rows) if rows else np.zeros(0, np.int32)
         counts = self.counts[numbers]
         out = self.flat[stretched(self.starts[numbers], counts)]
@@ -171,5 +177,24 @@ class PieceTable:
         return out, of_piece[of_text]
 
 
+def runs(sizes: list[int], most: int) -> Iterator[tuple[int, int]]:
+    """Consecutive stretches of the sizes that add up to most, or hold one."""
+    at, held = 0, 0
+    for k, size in enumerate(sizes):
+        if k > at and held + size > most:
+            yield at, k
+            at, held = k, 0
+        held += size
+    if len(sizes) > at:
+        yield at, len(sizes)
+
+
+def give_back() -> None:
+    """Freed memory goes back to the machine, where the C library can do that; a worker keeps the most it ever held else."""
+    free = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if free:
+        free(0)
+
+
 def binaries(parts: list[bytes]) -> pa.Array:
     return pa.array(parts, pa.binary())

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
-from .common import PieceTable, binaries, slices, stretched
+from .common import PieceTable, binaries, give_back, runs, slices, stretched
 
 CAPACITY, CLOSING_ID = 4096, 2
 
@@ -122,7 +122,7 @@ def _tokens(path: str) -> PieceTable:
         source[other] = len(runs) + np.arange(len(other))
         return flat[stretched(start[source], count[source])], count[source]
 
-    return PieceTable(encode)
+    return PieceTable(encode, 200_000)
 
 
 #: The tokenizer drops white space and never joins across it, so a text's ids are those of its words in turn. A full
@@ -131,7 +131,7 @@ _LETTERS = re.compile(r"[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+")
 _WORD = re.compile(r"[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+(?=[.,]?(?:[ \t\n\r]|\Z))|[^ \t\n\r]+")
 
 
-def pack(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, id_col: str = "doc_id", text_col: str = "text", block_windows: int = 64, budget: int = 8 << 20) -> DataFrame:
+def pack(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, id_col: str = "doc_id", text_col: str = "text", block_windows: int = 64, budget: int = 6 << 20) -> DataFrame:
     """One row for each piece of a document: id, start, length, ids (binary, little-endian unsigned 32-bit), doc_tokens,
     sequence_id, offset.
 
@@ -168,9 +168,10 @@ def pack(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, id_col: str
         kind = None
         for part in slices(batches, text_col, budget):
             kind = part.column(id_col).type
-            ids, bounds = table.ids(_WORD.findall(t) if t else [] for t in part.column(text_col).to_pylist())
-            for doc, a, b in zip(part.column(id_col).to_pylist(), bounds[:-1].tolist(), bounds[1:].tolist(), strict=True):
-                own = np.append(ids[a:b], np.uint32(CLOSING_ID))
+            numbers = table.numbered(_WORD.findall(t) if t else [] for t in part.column(text_col).to_pylist())
+            give_back()
+            for doc, ids in zip(part.column(id_col).to_pylist(), (ids[a:b] for first, last in runs([len(r) for r in numbers], 200_000) for ids, bounds in [table.ids(numbers[first:last])] for a, b in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True)), strict=True):
+                own = np.append(ids, np.uint32(CLOSING_ID))
                 n = len(own)
                 whole = n // capacity * capacity
                 for at in range(0, whole, capacity):
