@@ -105,7 +105,7 @@ def two_round_radius(points: DataFrame, k: int, ps: PointSpec = XY) -> float:
         _, radius = farthest_first_order(pdf[ps.id].to_numpy(), pdf[coords].to_numpy(float), k)
         return pd.DataFrame({"radius": [radius + pdf["left"].max()]})
 
-    return centres.groupBy(F.lit(0)).applyInPandas(final, "radius double").first()[0]
+    return centres.withColumn("_all", F.lit(0)).groupBy("_all").applyInPandas(final, "radius double").first()[0]
 
 
 def mmd_prefix(points: DataFrame, k: int, lam: float, ps: PointSpec = XY) -> DataFrame:

@@ -160,7 +160,7 @@ def merged_tables(tables: DataFrame, k: int, by: list[str], order: str | None =
     # a first level of hashed parts keeps every task small; tables of parts that lie apart merge in any order
     parts = tables.withColumn("part", F.pmod(F.xxhash64(*[c for c in tables.columns if c != "tbl"]), F.lit(fan)).cast("int"))
     first = parts.groupBy(*by, "part").applyInPandas(run(["part"]), (shape + ", " if shape else "") + f"part int, tbl {TBL}")
-    return (first.groupBy(*by) if by else first.groupBy(F.lit(0))).applyInPandas(run([]), (shape + ", " if shape else "") + f"tbl {TBL}")
+    return (first.groupBy(*by) if by else first.withColumn("_all", F.lit(0)).groupBy("_all")).applyInPandas(run([]), (shape + ", " if shape else "") + f"tbl {TBL}")
 
 
 def cdt_shift_offline(points: DataFrame, k: int, delta: float, eps: float, ps: PointSpec, **options) -> DataFrame:

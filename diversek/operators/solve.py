@@ -31,7 +31,7 @@ def picks(candidates: DataFrame, ps: PointSpec, choose: Callable[[np.ndarray, np
     kinds = dict(candidates.dtypes)
     shape = ", ".join([*(f"{c} {kinds[c]}" for c in by), "rank int", *(f"{c} {kinds[c]}" for c in ps.columns)])
     rows = candidates.select(*by, *ps.columns)
-    return (rows.groupBy(*by) if by else rows.groupBy(F.lit(0))).applyInPandas(run, shape)
+    return (rows.groupBy(*by) if by else rows.withColumn("_all", F.lit(0)).groupBy("_all")).applyInPandas(run, shape)
 
 
 def heaviest(points: DataFrame, ps: PointSpec, k: int, by: tuple[str, ...] = ()) -> DataFrame:
