@@ -162,7 +162,7 @@ def direction_net_2d(spark, d):
     return msd.net_frame(spark, 2, EPS).select("uid", "opp", (F.round("u0", 9) + 0.0).alias("u0"), (F.round("u1", 9) + 0.0).alias("u1"))
 
 
-@query("SELECT * FROM (VALUES ('G', 0, 44.0, -44.0), ('A', 0, 8.0, -8.0), ('F', 1, 50.0, -20.0), ('B', 1, 25.0, -1.0)) AS t(name, factor, up, down)")
+@query("SELECT * FROM (VALUES ('G', 0, 44::DOUBLE, -44::DOUBLE), ('A', 0, 8, -8), ('F', 1, 50, -20), ('B', 1, 25, -1)) AS t(name, factor, up, down)")
 def direction_scores_line(spark, d):
     """The worked line of seven points: scores in both directions at weight factors 0 and 1."""
     rows = spark.createDataFrame([("A", 8.0, 4.0), ("B", 13.0, 12.0), ("C", 18.0, 5.0), ("D", 25.0, 20.0), ("E", 30.0, 6.0), ("F", 35.0, 15.0), ("G", 44.0, 3.0)], "name string, x0 double, w double")

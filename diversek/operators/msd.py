@@ -89,10 +89,8 @@ def greedy_pairs_net(ids: np.ndarray, x: np.ndarray, w: np.ndarray, k: int, lam:
     ends, the better of the two ways to take a second one counts. An odd k ends with the heaviest point that is left."""
     n = len(ids)
     by_weight = sorted(range(n), key=lambda i: (-w[i], ids[i]))
-    if n <= k:
-        return by_weight
-    if k < 2:
-        return by_weight[:k]
+    if n < k or k < 2:
+        return by_weight[: max(k, 0)]
     c, half = share(lam, k), len(net) // 2
     score = []
     for u in net:

@@ -86,7 +86,7 @@ class RemoteEdge:
         pair = self._closest(members)[0]
         while self.radius(i) <= pair:
             self.exponent[i] += self.count
-        self.kept[i], self.fresh[i], self.dropped[i] = members, [], []
+        self.kept[i], self.fresh[i], self.dropped[i] = list(members), [], []
         self.measure[i] = pair
         self._thin(i)
         self.history.append((len(self.points), i, tuple(members)))
