@@ -49,7 +49,7 @@ def best(ids: np.ndarray, scores: np.ndarray, k: int) -> np.ndarray:
     return np.lexsort((ids, -scores))[:k]
 
 
-def retrieve(query: np.ndarray, query_length: np.ndarray, floor: np.ndarray, vectors: np.ndarray, lengths: np.ndarray, focus: int = 3, steep: float = 0.6) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+def retrieve(query: np.ndarray, query_length: np.ndarray, floor: np.ndarray, vectors: np.ndarray, lengths: np.ndarray, focus: int = 5, steep: float = 0.6) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
     """For each query that is not done with the bucket: its number, the places of its candidates, and their products.
 
     floor is each query's threshold (-inf: none); lengths go down. What is left out has a product below the floor."""
@@ -74,15 +74,19 @@ def retrieve(query: np.ndarray, query_length: np.ndarray, floor: np.ndarray, vec
     for row in np.flatnonzero((cosine >= steep) & (cosine <= 1)).tolist():
         if unit is None:
             unit = vectors / np.maximum(lengths, 1e-300)[:, None]
-        direction, near = query[row] / query_length[row], cosine[row]
-        keep = np.arange(len(vectors))
+        direction = query[row] / query_length[row]
+        # the cosine that each vector must reach, by its own length
+        near = floor[row] / (query_length[row] * np.maximum(lengths, 1e-300)) * (1 - 1e-9)
+        keep = np.flatnonzero(near <= 1)
+        near = near[keep]
         for c in np.argsort(-np.abs(direction))[:focus]:
-            # a unit vector of the cosine lies within this of the direction's share in every coordinate; a greater
-            # cosine than the least one moves the bounds towards the direction itself
-            middle, spread = direction[c] * near, np.sqrt(max(0.0, (1 - near**2) * (1 - direction[c] ** 2))) + 1e-9
-            low = min(middle - spread, direction[c]) if direction[c] >= -near else -1.0
-            high = max(middle + spread, direction[c]) if direction[c] <= near else 1.0
-            keep = keep[(unit[keep, c] >= low) & (unit[keep, c] <= high)]
+            # a unit vector of that cosine lies within this of the direction's share in every coordinate; a greater
+            # cosine moves the bounds towards the direction itself
+            middle, spread = direction[c] * near, np.sqrt(np.maximum(0.0, (1 - near**2) * (1 - direction[c] ** 2))) + 1e-9
+            low = np.where(direction[c] >= -near, np.minimum(middle - spread, direction[c]), -1.0)
+            high = np.where(direction[c] <= near, np.maximum(middle + spread, direction[c]), 1.0)
+            fits = (unit[keep, c] >= low - 1e-9) & (unit[keep, c] <= high + 1e-9)
+            keep, near = keep[fits], near[fits]
         if len(keep):
             yield row, keep, _products(query[row : row + 1], vectors[keep])[0]
 

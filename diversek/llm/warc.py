@@ -118,8 +118,8 @@ def member(data: bytes, at: int) -> tuple[bytes, int]:
     return b"".join(out), min(at, len(data)) - len(stream.unused_data)
 
 
-#: Where reading may start again: a version line at the start of a line, or a gzip member.
-_RESTART = re.compile(rb"(?:(?<=\n)|\A)WARC/1\.[01]\r\n|\x1f\x8b\x08[\x00-\x1f]")
+#: Where reading may start again: a version line, wherever it stands, or a gzip member; both are checked from there on.
+_RESTART = re.compile(rb"WARC/1\.[01]\r\n|\x1f\x8b\x08[\x00-\x1f]")
 
 
 def salvage(data: bytes) -> tuple[list[tuple[int, dict, bytes]], list[tuple[int, int, str]]]:
