@@ -113,12 +113,22 @@ def mixed(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def word_hashes(data: np.ndarray, begin: np.ndarray, end: np.ndarray) -> np.ndarray:
-    """64-bit hash of each stretch of bytes, by differences of one running polynomial."""
-    up, down = _powers(len(data))
-    total = np.zeros(len(data) + 1, np.uint64)
-    np.cumsum((data.astype(np.uint64) + np.uint64(1)) * up[: len(data)], out=total[1:])
-    return mixed((total[end] - total[begin]) * down[begin] + (end - begin).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
+def word_hashes(data: np.ndarray, begin: np.ndarray, end: np.ndarray, block: int = 1 << 18) -> np.ndarray:
+    """64-bit hash of each stretch of bytes (in ascending, disjoint order), by differences of one running polynomial.
+
+    The polynomial runs over a block of bytes at a time, or over one longer stretch; hashes don't hang on the place."""
+    out, at = np.empty(len(begin), np.uint64), 0
+    while at < len(begin):
+        low = int(begin[at])
+        to = max(at + 1, int(np.searchsorted(end, low + block, "right")))
+        first, last = begin[at:to] - low, end[at:to] - low
+        size = int(last[-1])
+        up, down = _powers(size)
+        total = np.zeros(size + 1, np.uint64)
+        np.cumsum((data[low : low + size].astype(np.uint64) + np.uint64(1)) * up[:size], out=total[1:])
+        out[at:to] = mixed((total[last] - total[first]) * down[first] + (last - first).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
+        at = to
+    return out
 
 
 def stretched(starts: np.ndarray, counts: np.ndarray) -> np.ndarray:

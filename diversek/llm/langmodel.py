@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import mixed, raw, slices, word_hashes, words, written
+from .common import give_back, mixed, raw, slices, word_hashes, words, written
 
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
@@ -164,6 +164,7 @@ def score(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: s
 
     def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches, "text", budget):
+            give_back()
             key, n = np.unique(tokens(part.column("text"))[0], return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(n)], ["key", "n"])
 
@@ -188,6 +189,7 @@ def score(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: s
 
     def paired_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches, "text", budget):
+            give_back()
             hashes, bounds = tokens(part.column("text"))
             at, before = pairs(hashes, bounds, words_.value[2])
             key, first, n = np.unique(_pair(before[at], hashes[at]), return_index=True, return_counts=True)
@@ -206,6 +208,7 @@ def score(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: s
 
     def rare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches, "text", budget):
+            give_back()
             hashes, bounds = tokens(part.column("text"))
             text = np.repeat(np.arange(part.num_rows), np.diff(bounds))
             left = np.flatnonzero(_lookup(words_.value[0], words_.value[1], hashes) == 0)
@@ -255,6 +258,7 @@ def score(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: s
         lm, behind_key, behind_mass = model.value
         common_key, common_n, vocabulary = words_.value
         for part in slices(batches, "text", budget // 2):
+            give_back()
             hashes, bounds = tokens(part.column("text"))
             n = np.diff(bounds)
             exact = _lookup(common_key, common_n, hashes)

@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import binaries, slices, written
+from .common import binaries, give_back, slices, written
 
 
 def shingle_bits(text: bytes, words: int, bits: int) -> np.ndarray:
@@ -52,7 +52,7 @@ def fingerprints(docs: DataFrame, words: int = 3, bits: int = 64, id_col: str =
     """id and fp (binary, little-endian, bits / 8 bytes) of every row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in slices(batches, text_col, budget):
+        for part in slices(batches, text_col, budget * 64 // bits):  # a shingle takes a byte for each bit
             hashes = [shingle_bits((t or "").encode().lower(), words, bits) for t in part.column(text_col).to_pylist()]
             counts = np.array([len(h) for h in hashes])
             out = np.zeros((len(hashes), bits), bool)
@@ -62,6 +62,7 @@ def fingerprints(docs: DataFrame, words: int = 3, bits: int = 64, id_col: str =
                 first = np.concatenate([[0], np.cumsum(counts[filled])[:-1]])
                 out[filled] = 2 * np.add.reduceat(planes, first, axis=0, dtype=np.int32) > counts[filled, None]
             packed = np.packbits(out, axis=1, bitorder="little")
+            give_back()
             yield pa.RecordBatch.from_arrays([part.column(id_col), binaries([r.tobytes() for r in packed])], [id_col, "fp"])
 
     return docs.select(id_col, text_col).mapInArrow(run, f"`{id_col}` {docs.schema[id_col].dataType.simpleString()}, fp binary")

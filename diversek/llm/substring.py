@@ -28,7 +28,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import dropped, mixed, raw, scratch, slices, word_hashes, words
+from .common import dropped, give_back, mixed, raw, scratch, slices, word_hashes, words
 
 WINDOW, GRAM = 20, 5
 _FIRST = -(1 << 63)  # stands for a null id
@@ -89,6 +89,7 @@ class FingerprintIndex:
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for part in slices(batches, "text", budget):
+                give_back()
                 found = Anchored(*raw(part.column("text")), window, gram)
                 ids = np.repeat(part.column("k").to_numpy(), np.diff(found.first))
                 at = found.anchors
@@ -156,7 +157,7 @@ def _verified(batch: pa.RecordBatch, window: int, gram: int):
         yield row, parts, at, np.frombuffer(hashes, np.int64).reshape(-1, 2)
 
 
-def removed(docs: DataFrame, index: FingerprintIndex, id_col: str = "doc_id", text_col: str = "text", budget: int = 1 << 20) -> DataFrame:
+def removed(docs: DataFrame, index: FingerprintIndex, id_col: str = "doc_id", text_col: str = "text", budget: int = 1 << 19) -> DataFrame:
     """id, n_words, n_removed, kept (words joined by a space), rest (the text without the removed words, its own white
     space left), spans (array of start and end: the removed stretches, in words).
 
@@ -171,6 +172,7 @@ def removed(docs: DataFrame, index: FingerprintIndex, id_col: str = "doc_id", te
 
     def candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches, "z", budget):
+            give_back()
             ids, keys, owners = part.column("k").to_numpy(), [], []
             for row, _, at, hashes in _verified(part, window, gram):
                 if len(at):
@@ -185,6 +187,7 @@ def removed(docs: DataFrame, index: FingerprintIndex, id_col: str = "doc_id", te
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches, "z", budget):
+            give_back()
             ids, firsts = part.column("k").to_pylist(), part.column("firsts")
             rows = {c: [] for c in ("n_words", "n_removed", "kept", "rest", "spans")}
             for row, parts, at, hashes in _verified(part, window, gram):
