@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import slices
+from .common import give_back, slices
 
 #: ISO 639-1 codes of each family; a label in none of them is a family of its own.
 FAMILIES = {
@@ -67,15 +67,16 @@ def vectors(texts: list[str], width: int = 4096) -> np.ndarray:
 
 def svm(x: np.ndarray, y: np.ndarray, cost: float = 4.0, rounds: int = 15, seed: int = 6) -> np.ndarray:
     """Weights (the last one is the bias) of a linear machine with squared hinge loss; y is +1 or -1."""
-    x = np.hstack([x, np.ones((len(x), 1), np.float32)]).astype(np.float64)
-    weights, alpha, ridge = np.zeros(x.shape[1]), np.zeros(len(x)), 0.5 / cost
-    norm, draw = (x * x).sum(axis=1) + ridge, np.random.default_rng(seed)
+    weights, alpha, ridge = np.zeros(x.shape[1] + 1), np.zeros(len(x)), 0.5 / cost
+    norm, draw = np.einsum("ij,ij->i", x, x) + 1.0 + ridge, np.random.default_rng(seed)
     for _ in range(rounds):
         for k in draw.permutation(len(x)):
-            slope = y[k] * (weights @ x[k]) - 1 + ridge * alpha[k]
+            slope = y[k] * (weights[:-1] @ x[k] + weights[-1]) - 1 + ridge * alpha[k]
             new = max(0.0, alpha[k] - slope / norm[k])
             if new != alpha[k]:
-                weights += (new - alpha[k]) * y[k] * x[k]
+                step = (new - alpha[k]) * y[k]
+                weights[:-1] += step * x[k]
+                weights[-1] += step
                 alpha[k] = new
     return weights
 
@@ -121,7 +122,7 @@ def _squash(margin: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-4 * margin.astype(np.float64)))
 
 
-def train(docs: DataFrame, text_col: str = "text", label_col: str = "lang", sample: int = 400, width: int = 4096, budget: int = 1 << 20) -> Discriminator:
+def train(docs: DataFrame, text_col: str = "text", label_col: str = "lang", sample: int = 300, width: int = 4096, budget: int = 1 << 20) -> Discriminator:
     """From at most sample rows of each label, those of least hash of the text: what the driver gets is bounded by
     sample times width numbers a label, however long the texts are."""
 
@@ -142,7 +143,10 @@ def train(docs: DataFrame, text_col: str = "text", label_col: str = "lang", samp
         drawn = drawn | ((F.col("label") == row["label"]) & (F.xxhash64("text") <= row["upto"]))
     rows = labelled.filter(drawn).mapInArrow(featured, "label string, x binary").dropDuplicates().orderBy("label", "x").collect()
     labels = np.array([r["label"] for r in rows])
-    x = np.stack([np.frombuffer(r["x"], np.float16) for r in rows]).astype(np.float32)
+    x = np.empty((len(rows), width), np.float32)
+    for k, row in enumerate(rows):
+        x[k] = np.frombuffer(row["x"], np.float16)
+    del rows
     langs = sorted(set(labels.tolist()))
     families = sorted({family_of(lang) for lang in langs})
     group = np.array([family_of(lang) for lang in labels.tolist()])
@@ -153,6 +157,8 @@ def train(docs: DataFrame, text_col: str = "text", label_col: str = "lang", samp
         for a, b in combinations(own, 2):
             some = (labels == a) | (labels == b)
             pairs[a, b] = svm(x[some], np.where(labels[some] == a, 1.0, -1.0))
+    del x
+    give_back()
     return Discriminator(families, weights, members, pairs, width)
 
 
@@ -162,6 +168,7 @@ def identify(docs: DataFrame, model: Discriminator, keep: list[str], text_col: s
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches, text_col, budget):
+            give_back()
             names, scores = held.value.predict(part.column(text_col).to_pylist())
             yield pa.RecordBatch.from_arrays([*(part.column(c) for c in keep), pa.array(names, pa.string()), pa.array(scores, pa.float64())], [*keep, "lang_pred", "score"])
 
