@@ -122,13 +122,14 @@ def _tokens(path: str) -> PieceTable:
         source[other] = len(runs) + np.arange(len(other))
         return flat[stretched(start[source], count[source])], count[source]
 
-    return PieceTable(encode, 200_000)
+    return PieceTable(encode, 450_000)
 
 
-#: The tokenizer drops white space and never joins across it, so a text's ids are those of its words in turn. A full
-#: stop or comma that ends a word of letters is a piece of its own there, and here, which makes for fewer distinct pieces.
+#: The tokenizer drops white space and never joins across it, so a text's ids are those of its words in turn. Within a
+#: word it cuts behind a run of letters that punctuation follows; what a word begins with is cut there too, which makes
+#: for fewer distinct pieces.
 _LETTERS = re.compile(r"[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+")
-_WORD = re.compile(r"[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+(?=[.,]?(?:[ \t\n\r]|\Z))|[^ \t\n\r]+")
+_WORD = re.compile(r"(?:(?<=[ \t\n\r])|(?<=\A))[A-Za-zÀ-ÖØ-öø-ÿ]+(?=[ \t\n\r!-/:-@\[-`{-~]|\Z)|[^ \t\n\r]+")
 
 
 def pack(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, id_col: str = "doc_id", text_col: str = "text", block_windows: int = 64, budget: int = 6 << 20) -> DataFrame:
