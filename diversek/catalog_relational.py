@@ -42,7 +42,7 @@ STATEMENTS |= {
     "agg_distinct": ("SELECT p_brand, count(DISTINCT p_size) AS sizes, count(DISTINCT p_type) AS types FROM part GROUP BY p_brand",),
     "agg_rollup": (f"SELECT r_name, n_name, count(*) AS n FROM {_CUST} GROUP BY ROLLUP (r_name, n_name)",),
     "agg_cube": (f"SELECT r_name, c_mktsegment, count(*) AS n FROM {_CUST} GROUP BY CUBE (r_name, c_mktsegment)",),
-    "agg_grouping_sets": (f"SELECT r_name, c_mktsegment, grouping(r_name) AS g, count(*) AS n FROM {_CUST} GROUP BY GROUPING SETS ((r_name), (c_mktsegment), ())",),
+    "agg_grouping_sets": (f"SELECT r_name, c_mktsegment, CAST(grouping(r_name) AS BIGINT) AS g, count(*) AS n FROM {_CUST} GROUP BY GROUPING SETS ((r_name), (c_mktsegment), ())",),
     "agg_cell_levels": (" UNION ALL ".join(f"SELECT {s} AS side, CAST(count(DISTINCT floor(p_size / {s}) * 100000 + floor(p_retailprice / {s})) AS BIGINT) AS cells FROM part" for s in (64, 32, 16, 8, 4, 2, 1)),),
     "agg_histogram": ("SELECT CAST(floor(o_totalprice / 50000) AS BIGINT) AS bin, count(*) AS n FROM orders GROUP BY 1",),
     "agg_collect_bounded": ("SELECT n_regionkey, array_join(sort_array(collect_list(n_name)), ',') AS names FROM nation GROUP BY n_regionkey", "SELECT n_regionkey, array_to_string(list_sort(list(n_name)), ',') AS names FROM nation GROUP BY n_regionkey"),
@@ -50,9 +50,9 @@ STATEMENTS |= {
     "agg_having": ("SELECT o_custkey, count(*) AS n FROM orders GROUP BY o_custkey HAVING count(*) >= 15",),
     "agg_quantile": ("SELECT c_mktsegment, round(percentile(c_acctbal, 0.5), 6) AS median FROM customer GROUP BY c_mktsegment", "SELECT c_mktsegment, round(quantile_cont(c_acctbal, 0.5), 6) AS median FROM customer GROUP BY c_mktsegment"),
     # windows
-    "window_row_number": ("SELECT c_nationkey, c_custkey, n FROM (SELECT c_nationkey, c_custkey, row_number() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey) AS n FROM customer) WHERE n <= 3",),
-    "window_ranks": ("SELECT p_partkey, rank() OVER (PARTITION BY p_brand ORDER BY p_size) AS r, dense_rank() OVER (PARTITION BY p_brand ORDER BY p_size) AS d FROM part",),
-    "window_ntile": ("SELECT s_suppkey, ntile(4) OVER (ORDER BY s_acctbal, s_suppkey) AS quarter FROM supplier",),
+    "window_row_number": ("SELECT c_nationkey, c_custkey, n FROM (SELECT c_nationkey, c_custkey, CAST(row_number() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey) AS BIGINT) AS n FROM customer) WHERE n <= 3",),
+    "window_ranks": ("SELECT p_partkey, CAST(rank() OVER (PARTITION BY p_brand ORDER BY p_size) AS BIGINT) AS r, CAST(dense_rank() OVER (PARTITION BY p_brand ORDER BY p_size) AS BIGINT) AS d FROM part",),
+    "window_ntile": ("SELECT s_suppkey, CAST(ntile(4) OVER (ORDER BY s_acctbal, s_suppkey) AS BIGINT) AS quarter FROM supplier",),
     "window_percent_rank": ("SELECT s_suppkey, round(percent_rank() OVER (PARTITION BY s_nationkey ORDER BY s_acctbal), 9) AS pr, round(cume_dist() OVER (PARTITION BY s_nationkey ORDER BY s_acctbal), 9) AS cd FROM supplier",),
     "window_lag_gap": ("SELECT s_suppkey, round(s_acctbal - lag(s_acctbal) OVER (PARTITION BY s_nationkey ORDER BY s_acctbal, s_suppkey), 6) AS gap FROM supplier",),
     "window_lead": ("SELECT event_id, lead(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS next_id FROM events",),
@@ -72,8 +72,8 @@ STATEMENTS |= {
     "set_except_all": ("SELECT p_size AS s FROM part EXCEPT ALL SELECT p_size FROM part WHERE p_partkey % 2 = 0",),
     "set_intersect_all": ("SELECT p_size AS s FROM part WHERE p_partkey % 2 = 1 INTERSECT ALL SELECT p_size FROM part WHERE p_partkey % 2 = 0",),
     # scalars
-    "scalar_string": ("SELECT doc_id, length(text) AS n, upper(lang) AS l, substring(source, 4, 2) AS s, lpad(source, 6, '0') AS p FROM documents",),
-    "scalar_regexp": ("SELECT page_id, regexp_replace(url, '[0-9]+', '#') AS shape, length(url) - length(replace(url, '/', '')) AS slashes FROM pages", "SELECT page_id, regexp_replace(url, '[0-9]+', '#', 'g') AS shape, length(url) - length(replace(url, '/', '')) AS slashes FROM pages"),
+    "scalar_string": ("SELECT doc_id, CAST(length(text) AS BIGINT) AS n, upper(lang) AS l, substring(source, 4, 2) AS s, lpad(source, 6, '0') AS p FROM documents",),
+    "scalar_regexp": ("SELECT page_id, regexp_replace(url, '[0-9]+', '#') AS shape, CAST(length(url) - length(replace(url, '/', '')) AS BIGINT) AS slashes FROM pages", "SELECT page_id, regexp_replace(url, '[0-9]+', '#', 'g') AS shape, CAST(length(url) - length(replace(url, '/', '')) AS BIGINT) AS slashes FROM pages"),
     "scalar_date": ("SELECT o_orderkey, datediff(o_orderdate, DATE '1995-01-01') AS days, year(o_orderdate) AS y, month(o_orderdate) AS m FROM orders", "SELECT o_orderkey, date_diff('day', DATE '1995-01-01', o_orderdate::DATE)::INT AS days, year(o_orderdate)::INT AS y, month(o_orderdate)::INT AS m FROM orders"),
     "scalar_math": ("SELECT s_suppkey, round(sqrt(abs(s_acctbal)), 6) AS root, CAST(floor(s_acctbal / 7.5) AS BIGINT) AS cell, round(ln(abs(s_acctbal) + 1), 6) AS log1 FROM supplier",),
     "scalar_array": ("SELECT vec_id, size(embedding) AS d, round(aggregate(transform(embedding, x -> CAST(x AS DOUBLE) * CAST(x AS DOUBLE)), 0.0D, (s, x) -> s + x), 4) AS norm2 FROM embeddings", "SELECT vec_id, len(embedding)::INT AS d, round(list_sum(list_transform(embedding, lambda x: x::DOUBLE * x::DOUBLE)), 4) AS norm2 FROM embeddings"),
