@@ -162,18 +162,18 @@ def train(docs: DataFrame, text_col: str = "text", label_col: str = "lang", samp
     return Discriminator(families, weights, members, pairs, width)
 
 
-def identify(docs: DataFrame, model: Discriminator, keep: list[str], text_col: str = "text", budget: int = 2 << 20) -> DataFrame:
-    """The columns of keep, and lang_pred and score of every row's text."""
+def identify(docs: DataFrame, model: Discriminator, keep: list[str], text_col: str = "text", budget: int = 2 << 20, names: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+    """The columns of keep, and prediction and score (under the names) of every row's text."""
     held = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches, text_col, budget):
             give_back()
-            names, scores = held.value.predict(part.column(text_col).to_pylist())
-            yield pa.RecordBatch.from_arrays([*(part.column(c) for c in keep), pa.array(names, pa.string()), pa.array(scores, pa.float64())], [*keep, "lang_pred", "score"])
+            langs, scores = held.value.predict(part.column(text_col).to_pylist())
+            yield pa.RecordBatch.from_arrays([*(part.column(c) for c in keep), pa.array(langs, pa.string()), pa.array(scores, pa.float64())], [*keep, *names])
 
     shape = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep)
-    return docs.select(*dict.fromkeys([*keep, text_col])).mapInArrow(run, f"{shape}, lang_pred string, score double")
+    return docs.select(*dict.fromkeys([*keep, text_col])).mapInArrow(run, f"{shape}, `{names[0]}` string, `{names[1]}` double")
 
 
 def learned(docs: DataFrame, held_out: Column, keep: list[str], **options) -> DataFrame:

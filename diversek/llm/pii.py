@@ -11,7 +11,7 @@ The collision check compares all surrogates with all entities of the table: one
 entities share, is made again under another number, until none is left.
 
 Null text stays null, empty text empty, text without entities as it is. Rows may repeat. All columns stay; only the
-text changes. An empty table gives an empty result.
+text changes, and columns n_entities and kinds are set, over ones of these names. An empty table gives an empty result.
 """
 
 from __future__ import annotations

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from pyspark.sql import functions as F
+
 import corpus_pipeline
 
 SMALL = "/root/testdata/sf0.001"
@@ -30,3 +32,16 @@ def test_run(spark):
     for p in pieces:
         total[p["doc_id"]] = total.get(p["doc_id"], 0) + p["length"]
     assert all(total[p["doc_id"]] == p["doc_tokens"] for p in pieces) and len({p["sequence_id"] for p in pieces}) > 10
+
+
+def test_columns_with_clashing_names_and_empty_tables(spark):
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet").limit(40)
+    extra = {c: F.lit(k) for k, c in enumerate(("score", "lang_pred", "rest", "kept", "kinds", "k", "h", "node", "fp", "row", "held", "n_entities"))}
+    docs = docs.withColumns(extra)
+    columns = docs.columns
+    for _, stage in corpus_pipeline.STAGES[:-1]:
+        docs = stage(spark, docs, SMALL)
+        assert docs.columns == columns
+        assert all(docs.filter(F.col(c) != v).count() == 0 for c, v in extra.items())
+        assert stage(spark, docs.limit(0), SMALL).count() == 0
+    assert corpus_pipeline.STAGES[-1][1](spark, docs, SMALL).count() > 0
