@@ -43,6 +43,15 @@ def dropped(spark: SparkSession, *paths: str) -> None:
         where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
 
 
+def give_back() -> None:
+    """Freed memory goes back to the machine, where the C library can do that; else a worker keeps the most it ever held,
+    for as long as it waits for its next task."""
+    pa.default_memory_pool().release_unused()
+    free = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if free:
+        free(0)
+
+
 def slices(batches: Iterator[pa.RecordBatch], column: str, budget: int) -> Iterator[pa.RecordBatch]:
     """The batches cut so that the column has at most budget bytes in each (or one row, however long)."""
     for batch in batches:
@@ -55,6 +64,8 @@ def slices(batches: Iterator[pa.RecordBatch], column: str, budget: int) -> Itera
             to = max(at + 1, int(np.searchsorted(ends, before + budget, "right")))
             yield batch.slice(at, to - at)
             at = to
+        del batch, lengths, ends
+        give_back()
 
 
 def raw(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -199,12 +210,5 @@ def runs(sizes: list[int], most: int) -> Iterator[tuple[int, int]]:
         yield at, len(sizes)
 
 
-def give_back() -> None:
-    """Freed memory goes back to the machine, where the C library can do that; a worker keeps the most it ever held else."""
-    free = getattr(ctypes.CDLL(None), "malloc_trim", None)
-    if free:
-        free(0)
-
-
 def binaries(parts: list[bytes]) -> pa.Array:
     return pa.array(parts, pa.binary())

@@ -151,7 +151,7 @@ def _pair(left: np.ndarray, right: np.ndarray) -> np.ndarray:
     return mixed(left * _STEP + (right ^ _PAIR))
 
 
-def score(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: str = "text", common_share: float = 2e-6, pair_share: float = 1e-5, prior: float = 2000.0, budget: int = 8 << 20, **filter_options) -> DataFrame:
+def score(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: str = "text", common_share: float = 2e-6, pair_share: float = 1e-5, prior: float = 2000.0, budget: int = 5 << 20, **filter_options) -> DataFrame:
     """id, held_out, n_tokens, n_known, train_tokens, base_score, score of every text, from a model of those not held out.
 
     held_out is a condition on docs. Words of at least common_share of the training tokens are broadcast with exact

@@ -180,6 +180,7 @@ def class_links(classes: DataFrame, radius: int, tables: list[list[int]], bits:
                 held, last = held + b - a, this
         if held:
             yield links(nodes, fps)
+        give_back()
 
     rows = classes.select("node", "fp").mapInArrow(keyed, "node bigint, fp binary, tab int, key bigint")
     hot = written(rows.groupBy("tab", "key").count().filter(F.col("count") > split).select(F.col("tab").alias("t"), F.col("key").alias("k"), F.ceil(F.col("count") / split).cast("int").alias("c")), "simhash-hot")

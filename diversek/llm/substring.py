@@ -83,7 +83,7 @@ class FingerprintIndex:
         entries.write.format("parquet").bucketBy(self.buckets, "h").sortBy("h").option("path", f"{self.folder}/{name}").saveAsTable(name)
         self.runs.append(name)
 
-    def ingest(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", budget: int = 4 << 20) -> None:
+    def ingest(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", budget: int = 2 << 20) -> None:
         """Adds the documents' fingerprints as a run; compacts when there are more runs than most_runs."""
         window, gram = self.window, self.gram
 
@@ -167,7 +167,7 @@ def removed(docs: DataFrame, index: FingerprintIndex, id_col: str = "doc_id", te
 
     def packed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         press = zstandard.ZstdCompressor(level=1)
-        for part in slices(batches, "text", 4 << 20):
+        for part in slices(batches, "text", 2 << 20):
             yield pa.RecordBatch.from_arrays([part.column("k"), pa.array([press.compress(t.encode()) for t in part.column("text").to_pylist()], pa.binary())], ["k", "z"])
 
     def candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
