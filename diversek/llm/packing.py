@@ -98,31 +98,31 @@ def _tokens(path: str) -> PieceTable:
 
     def encode(pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
         # words of plain letters are one unit each to the tokenizer, in lower case: they go many to a call
-        plain, other = {}, []
+        plain: dict[str, int] = {}
+        number, other = [], []
         for k, piece in enumerate(pieces):
             if _LETTERS.fullmatch(piece):
-                plain.setdefault(piece.lower(), []).append(k)
+                number.append(plain.setdefault(piece.lower(), len(plain)))
             else:
                 other.append(k)
-        runs, joined = list(plain), []
-        for at in range(0, len(runs), 256):
-            joined.append(" ".join(runs[at : at + 256]))
-        flats, counts, of = [], [], []
+                number.append(0)
+        source = np.array(number, np.int64)
+        words, joined = list(plain), []
+        for at in range(0, len(words), 256):
+            joined.append(" ".join(words[at : at + 256]))
+        flats, counts = [], []
         for at, e in enumerate(model.encode_batch(joined, add_special_tokens=False)):
             flats.append(np.array(e.ids, np.uint32))
-            counts.append(np.bincount(np.array(e.word_ids, np.int64), minlength=min(256, len(runs) - 256 * at)))
+            counts.append(np.bincount(np.array(e.word_ids, np.int64), minlength=min(256, len(words) - 256 * at)))
         found = [e.ids for e in model.encode_batch_fast([pieces[k] for k in other], add_special_tokens=False)]
         flats.append(np.array([i for ids in found for i in ids], np.uint32))
         counts.append(np.array([len(ids) for ids in found], np.int64))
         flat, count = np.concatenate(flats), np.concatenate(counts).astype(np.int64)
         start = np.concatenate([[0], np.cumsum(count)[:-1]]).astype(np.int64)
-        source = np.zeros(len(pieces), np.int64)
-        for at, same in enumerate(plain.values()):
-            source[same] = at
-        source[other] = len(runs) + np.arange(len(other))
+        source[other] = len(words) + np.arange(len(other))
         return flat[stretched(start[source], count[source])], count[source]
 
-    return PieceTable(encode, 450_000)
+    return PieceTable(encode, 400_000)
 
 
 #: The tokenizer drops white space and never joins across it, so a text's ids are those of its words in turn. Within a

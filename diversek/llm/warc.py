@@ -51,7 +51,7 @@ def record(kind: str, page: int | None, refers: int | None, url: str, date: str,
     return "\r\n".join([*lines, f"Content-Length: {len(block)}", "", ""]).encode() + block
 
 
-def write_archives(pages: DataFrame, path: str, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", date: str = "2024-01-01T00:00:00Z", records_per_file: int = 8000, budget: int = 16 << 20) -> None:
+def write_archives(pages: DataFrame, path: str, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", date: str = "2024-01-01T00:00:00Z", records_per_file: int = 8000, budget: int = 4 << 20) -> None:
     """Writes the records as .warc text files below path, which may be in any store that Spark reaches."""
     spark = pages.sparkSession
     html = F.coalesce(F.col(html_col), F.lit(""))
