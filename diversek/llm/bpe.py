@@ -159,18 +159,23 @@ class RankBpe:
         while (key := queue.first()) >= 0:
             taken = buckets.pop(key)
             queue.remove(key)
-            at = taken[0] if len(taken) == 1 else np.unique(np.concatenate(taken))
+            at = taken[0] if len(taken) == 1 else np.concatenate(taken)
             at = at[rank[at] >> by == key]  # the others are stale
             if not len(at):
                 continue
+            if by:
+                # by piece, rank and place: the lowest pair of each piece, the leftmost of equals, is merged now; what it
+                # makes may have to be merged before the next one
+                order = (piece[at] << 6 | rank[at] & 63) << 32 | at
+                order.sort()
+                at = order & 0xFFFFFFFF
+            elif len(taken) > 1:
+                at = np.unique(at)
             if by or self.early[key]:
-                # the lowest pair of each piece, the leftmost of equals: what it makes may have to be merged before the next
-                if by:
-                    at = at[np.lexsort((rank[at], piece[at]))]
                 lead = np.ones(len(at), bool)
                 lead[1:] = piece[at[1:]] != piece[at[:-1]]
                 if not lead.all():
-                    buckets[key] = [np.sort(at[~lead])]
+                    buckets[key] = [at[~lead]]
                     queue.add(key)
                 at = at[lead]
             elif len(at) > 1 and (touching := after[at[:-1]] == at[1:]).any():
@@ -219,7 +224,7 @@ def encoder(path: str) -> RankBpe:
 @lru_cache(maxsize=2)
 def _pieces(path: str, pattern: str) -> tuple[RankBpe, PieceTable, regex.Pattern]:
     bpe = encoder(path)
-    return bpe, PieceTable(lambda new: bpe.encode([p.encode() for p in new]), 140_000), regex.compile(pattern)
+    return bpe, PieceTable(lambda new: bpe.encode([p.encode() for p in new]), 220_000), regex.compile(pattern)
 
 
 def encode_texts(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", budget: int = 3 << 20) -> DataFrame:
