@@ -132,15 +132,21 @@ def train(docs: DataFrame, text_col: str = "text", label_col: str = "lang", samp
             yield pa.RecordBatch.from_arrays([part.column("label"), pa.array([r.astype(np.float16).tobytes() for r in x], pa.binary())], ["label", "x"])
 
     labelled = docs.filter(F.col(label_col).isNotNull() & F.col(text_col).rlike(r"\p{L}")).select(F.col(label_col).alias("label"), F.col(text_col).alias("text"))
-    # the sample is drawn on hashes alone; texts of the drawn hashes are fetched by a second look at the rows
-    keyed = labelled.select("label", F.xxhash64("text").alias("h")).distinct()
+    # the sample is drawn on hashes alone, first by each label's share of them, then to the row; the texts of the drawn
+    # hashes are fetched by a second look at the rows
+    hashed = F.shiftrightunsigned(F.xxhash64("text"), 1)
+    keyed = labelled.select("label", hashed.alias("h")).distinct()
+    sizes = keyed.groupBy("label").count().collect()
+    share = F.lit(False)
+    for row in sizes:
+        share = share | ((F.col("label") == row["label"]) & (F.col("h") / float(1 << 63) < (sample + 4 * sample**0.5 + 20) / row["count"]))
     nth = Window.partitionBy("label").orderBy("h")
-    limits = keyed.withColumn("nth", F.row_number().over(nth)).filter(F.col("nth") <= sample).groupBy("label").agg(F.max("h").alias("upto")).collect()
+    limits = keyed.filter(share).withColumn("nth", F.row_number().over(nth)).filter(F.col("nth") <= sample).groupBy("label").agg(F.max("h").alias("upto")).collect()
     if not limits:
         return Discriminator([], np.zeros((0, width + 1)), {}, {}, width)
     drawn = F.lit(False)
     for row in limits:
-        drawn = drawn | ((F.col("label") == row["label"]) & (F.xxhash64("text") <= row["upto"]))
+        drawn = drawn | ((F.col("label") == row["label"]) & (hashed <= row["upto"]))
     rows = labelled.filter(drawn).mapInArrow(featured, "label string, x binary").dropDuplicates().orderBy("label", "x").collect()
     labels = np.array([r["label"] for r in rows])
     x = np.empty((len(rows), width), np.float32)
