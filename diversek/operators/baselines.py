@@ -66,15 +66,21 @@ def greedy_pairs(points: DataFrame, k: int, lam: float, ps: PointSpec = XY) -> D
 
     def choose(ids: np.ndarray, x: np.ndarray, w: np.ndarray) -> list[int]:
         n, c = len(ids), lam / max(1, k - 1)
-        gain = np.sqrt(((x[:, None] - x[None]) ** 2).sum(axis=2)) + c * (w[:, None] + w[None])
-        gain[np.tril_indices(n)] = -1
         out, alive = [], np.ones(n, bool)
         while len(out) + 2 <= min(k, n):
-            i, j = divmod(int(gain.argmax()), n)
-            out += [i, j]
-            alive[[i, j]] = False
-            gain[[i, j], :] = -1
-            gain[:, [i, j]] = -1
+            left = np.flatnonzero(alive)
+            best = (-1.0, -1, -1)
+            # some rows of the pairs at a time, so that memory is linear in n
+            for at in range(0, len(left) - 1, 128):
+                rows, later = left[at : at + 128], left[at + 1 :]
+                far = sum((x[rows, q][:, None] - x[later, q][None]) ** 2 for q in range(x.shape[1]))
+                gain = np.sqrt(far) + c * (w[rows][:, None] + w[later][None])
+                gain[later[None] <= rows[:, None]] = -1
+                i, j = divmod(int(gain.argmax()), len(later))
+                if gain[i, j] > best[0]:
+                    best = (float(gain[i, j]), int(rows[i]), int(later[j]))
+            out += best[1:]
+            alive[list(best[1:])] = False
         if len(out) < min(k, n):
             out.append(min(np.flatnonzero(alive), key=lambda i: (-w[i], ids[i])))
         return out
