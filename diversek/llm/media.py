@@ -236,7 +236,7 @@ def sniff(value: bytes) -> list[tuple[str, int, int]]:
     return found
 
 
-def inspect(media: DataFrame, id_col: str, value_col: str, declared_col: str | None = None, carve: bool = True, budget: int = 4 << 20) -> DataFrame:
+def inspect(media: DataFrame, id_col: str, value_col: str, declared_col: str | None = None, carve: bool = True, budget: int = 1 << 20) -> DataFrame:
     """id, declared, detected, corrected (declared and detected differ), length (of the object at byte 0), trailing
     (bytes behind it), carved: array of type, start, length and, where carve is set, bytes."""
 
@@ -257,7 +257,7 @@ def inspect(media: DataFrame, id_col: str, value_col: str, declared_col: str | N
     return media.select(*dict.fromkeys([id_col, value_col, *([declared_col] if declared_col else [])])).mapInArrow(run, f"`{id_col}` {kind}, declared string, detected string, corrected boolean, length bigint, trailing bigint, carved array<struct<kind:string,start:bigint,length:bigint,bytes:binary>>")
 
 
-def as_samples(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", unit: int = 576, fill: int = 255, encode=wav, budget: int = 4 << 20) -> DataFrame:
+def as_samples(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", unit: int = 576, fill: int = 255, encode=wav, budget: int = 1 << 20) -> DataFrame:
     """id, n_bytes, media (binary): each text's bytes, filled up to a positive multiple of unit, as 8-bit samples.
 
     encode is wav or graymap."""
@@ -272,7 +272,7 @@ def as_samples(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return docs.select(id_col, text_col).mapInArrow(run, f"`{id_col}` {kind}, n_bytes bigint, media binary")
 
 
-def read_samples(media: DataFrame, keep: list[str], value_col: str = "media", declared: str = "application/octet-stream", budget: int = 4 << 20) -> DataFrame:
+def read_samples(media: DataFrame, keep: list[str], value_col: str = "media", declared: str = "application/octet-stream", budget: int = 1 << 20) -> DataFrame:
     """The columns of keep and payload (binary; null where no sample format is found), feature: what sniffing says of
     the value, as the corrected type, its span, the bytes behind it and the carved spans."""
 
