@@ -224,10 +224,10 @@ def encoder(path: str) -> RankBpe:
 @lru_cache(maxsize=2)
 def _pieces(path: str, pattern: str) -> tuple[RankBpe, PieceTable, regex.Pattern]:
     bpe = encoder(path)
-    return bpe, PieceTable(lambda new: bpe.encode([p.encode() for p in new]), 220_000), regex.compile(pattern)
+    return bpe, PieceTable(lambda new: bpe.encode([p.encode() for p in new]), 110_000), regex.compile(pattern)
 
 
-def encode_texts(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", budget: int = 3 << 20) -> DataFrame:
+def encode_texts(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", budget: int = 2 << 20) -> DataFrame:
     """id, n_tokens, ids (binary, little-endian unsigned 32-bit), decoded (binary): each text encoded and decoded again.
 
     path is the rank file, part of the installed tokenizer package on every worker; budget bounds the text bytes
@@ -239,7 +239,7 @@ def encode_texts(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id
         for part in slices(batches, text_col, budget):
             rows = pieces.numbered(pattern_.findall(t) if t else [] for t in part.column(text_col).to_pylist())
             give_back()
-            for first, last in runs([len(r) for r in rows], 100_000):
+            for first, last in runs([len(r) for r in rows], 50_000):
                 ids, bounds = pieces.ids(rows[first:last])
                 back, where = bpe.decode(ids, bounds)
                 ids, back = memoryview(ids.astype("<u4").tobytes()), memoryview(back.tobytes())

@@ -179,8 +179,8 @@ class PieceTable:
             self._clear()
         at = self.numbers.__getitem__
         rows = [np.fromiter(map(at, pieces), np.int32, len(pieces)) for pieces in texts]
-        for k in range(0, len(self.fresh), 30_000):
-            flat, counts = self.encode(self.fresh[k : k + 30_000])
+        for k in range(0, len(self.fresh), 20_000):
+            flat, counts = self.encode(self.fresh[k : k + 20_000])
             self.flat = np.concatenate([self.flat, flat.astype(np.uint32)])
             self.counts = np.concatenate([self.counts, counts])
         if self.fresh:
