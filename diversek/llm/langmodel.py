@@ -1,14 +1,14 @@
 """Scoring of texts by a language model in a log-frequency Bloom filter (operator 4).
 
 The filter holds n-gram counts in logarithmic steps: an n-gram of step q is entered q times, with the number of each
-step, and its count is found by probing step after step until one is absent. A key's steps lie in one block of the
-filter, so blocks are built apart from one another and a text's probes stay in few cache lines. Words and pairs of
-frequent words are entered; a pair's probability is its count smoothed towards the word's.
+step, and its count is found by probing step after step until one is absent. All words and all pairs of adjacent words
+of the training texts are entered; a pair's probability is its count smoothed towards the word's.
 
-What is broadcast is bounded: the filter by its parameter of bits (beyond it, n-grams below the least step that fits
-are left out of the filter and count as unseen), the frequent words by their share of the tokens (at most 1 / share).
-Exact counts of all other words, which the base score needs, are never gathered: occurrences meet their counts by a
-shuffle on the word's hash, in which no word can be hot, and only sums go back to the texts.
+The filter is cut into places, whose number grows with the tokens, so no n-gram is left out at any size. A place is
+built in one task from the occurrences that the shuffle brings there, which are its n-grams and the texts' probes at
+once; only sums go back to the texts. Words and pairs that are frequent in the training texts, which would make a place
+hot, are broadcast with their counts (at most 1 / common_share of each). A pair lies in the place of its word if that is
+not broadcast, else in its own.
 
 Null text is the empty text, whose only token is its end. Rows may repeat; a null id is a training row. Columns other
 than the id and the text are not read. An empty table gives an empty result.
@@ -95,7 +95,8 @@ class LogFilter:
 
 
 def build_filter(counts: DataFrame, base: float = 1.6, most_bits: int = 1 << 28, bits_an_entry: int = 12) -> LogFilter:
-    """From rows of key (bigint hash) and n (count)."""
+    """One filter of at most most_bits from rows of key (bigint hash) and n (count); what lies below the least step that
+    fits is left out. score() does not use it: its filter is cut into places instead."""
     spark = counts.sparkSession
     step = (1 + F.floor(F.log(F.greatest(F.col("n"), F.lit(1)).cast("double")) / math.log(base) + 1e-9)).cast("int")
     stepped = counts.select("key", step.alias("q"))
@@ -151,12 +152,75 @@ def _pair(left: np.ndarray, right: np.ndarray) -> np.ndarray:
     return mixed(left * _STEP + (right ^ _PAIR))
 
 
-def score(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: str = "text", common_share: float = 2e-6, pair_share: float = 1e-5, prior: float = 2000.0, budget: int = 5 << 20, **filter_options) -> DataFrame:
+def filled(key: np.ndarray, n: np.ndarray, base: float, bits_an_entry: int) -> LogFilter:
+    """The filter of all these n-grams, in one block that is as large as they need."""
+    lm = LogFilter(b"", 1, base, 1, 0)
+    q = lm.step_of(n)
+    lm.most = int(q.max(initial=0))
+    lm.width = max(10, int(q.sum() * bits_an_entry - 1).bit_length()) if len(q) else 10
+    held = np.zeros(1 << lm.width, bool)
+    for s in range(1, lm.most + 1):
+        for at in lm.at(key[q >= s], s):
+            held[at.astype(np.int64)] = True
+    lm.bits = np.packbits(held, bitorder="little")
+    return lm
+
+
+def _place(key: np.ndarray, places: int) -> np.ndarray:
+    return ((key >> np.uint64(20)) % np.uint64(places)).astype(np.uint16 if places <= 1 << 16 else np.int64)
+
+
+_PACKED = "place bigint, kind int, a binary, b binary, c binary"
+#: Kinds of packed rows: pairs, masses behind a word, frequent pairs, occurrences of pairs with a frequent word and with any other.
+_PAIRS, _BEHIND, _BEHIND_COMMON, _COMMON_PAIRS, _KNOWN, _RARE, _KNOWN_HELD, _RARE_HELD = range(8)
+
+
+def packed(kind: int, place: np.ndarray, *columns: np.ndarray) -> pa.RecordBatch:
+    """One row for each place, which holds the bytes of its values of every column (three at most)."""
+    order = np.argsort(place, kind="stable")
+    own, first = np.unique(place[order], return_index=True)
+    ends = np.append(first, len(place))
+    out = [pa.array(own.astype(np.int64)), pa.array(np.full(len(own), kind, np.int32))]
+    for c in columns:
+        c = np.ascontiguousarray(c[order])
+        out.append(pa.Array.from_buffers(pa.binary(), len(own), [None, pa.py_buffer((ends * c.itemsize).astype(np.int32)), pa.py_buffer(c)]))
+    return pa.RecordBatch.from_arrays([*out, *[pa.nulls(len(own), pa.binary())] * (3 - len(columns))], ["place", "kind", "a", "b", "c"])
+
+
+def places_of(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, dict[int, list[list[bytes]]]]]:
+    """Each place of packed rows, which are sorted by place, with what it holds of each kind: three lists of bytes."""
+    held, last = {}, None
+    for batch in batches:
+        for place, kind, *columns in zip(*(batch.column(c).to_pylist() for c in ("place", "kind", "a", "b", "c")), strict=True):
+            if place != last and last is not None:
+                yield last, held
+                held = {}
+            last = place
+            for all_, own in zip(held.setdefault(kind, [[], [], []]), columns, strict=True):
+                all_.append(own or b"")
+    if last is not None:
+        yield last, held
+
+
+def _of(held: dict[int, list[list[bytes]]], kind: int, *types: type) -> list[np.ndarray]:
+    columns = held.pop(kind, [[], [], []])
+    return [np.frombuffer(b"".join(c), t) for c, t in zip(columns, types, strict=False)]
+
+
+def _summed(key: np.ndarray, *values: np.ndarray) -> list[np.ndarray]:
+    """The distinct keys in order and the sums of their values."""
+    order = np.argsort(key, kind="stable")
+    key = key[order]
+    new = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])) if len(key) else np.zeros(0, np.int64)
+    return [key[new], *(np.add.reduceat(v[order], new) if len(new) else v for v in values)]
+
+
+def score(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: str = "text", common_share: float = 2e-6, prior: float = 2000.0, budget: int = 5 << 20, place_tokens: int = 1_000_000, base: float = 1.6, bits_an_entry: int = 12) -> DataFrame:
     """id, held_out, n_tokens, n_known, train_tokens, base_score, score of every text, from a model of those not held out.
 
-    held_out is a condition on docs. Words of at least common_share of the training tokens are broadcast with exact
-    counts; pairs of words of at least pair_share each are counted. prior is the weight, in tokens, of the word model
-    in the smoothed pair probability."""
+    held_out is a condition on docs. Words and pairs of at least common_share of the training tokens are broadcast with
+    exact counts. prior is the weight, in tokens, of the word model in the smoothed pair probability. place_tokens is
+    how many tokens a place of the filter gets on average."""
     spark = docs.sparkSession
     key = F.xxhash64(F.col(id_col), F.col(text_col))
     source = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"), F.coalesce(held_out, F.lit(False)).alias("held"), key.alias("row"))
@@ -169,119 +233,163 @@ def score(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: s
             yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(n)], ["key", "n"])
 
     counts = written(train.mapInArrow(counted, "key bigint, n bigint").groupBy("key").agg(F.sum("n").alias("n")), "word-counts")
-    total, kinds = counts.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
+    # what the stepped counts of all words add up to
+    step = (1 + F.floor(F.log(F.greatest(F.col("n"), F.lit(1)).cast("double")) / math.log(base) + 1e-9)).cast("int")
+    stands = F.when(step == 1, 1.0).otherwise(F.pow(F.lit(base), step - 0.5))
+    total, kinds, mass = counts.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*"), F.coalesce(F.sum(stands), F.lit(0.0))).first()
+    least = max(1.0, total * common_share)
+    tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    # a held-out text has places as well: all tokens count, about a seventh more
+    places = max(tasks, -(-total // place_tokens))
     # at most 1 / common_share rows
-    common = counts.filter(F.col("n") >= max(1.0, total * common_share)).toPandas()
+    common = counts.filter(F.col("n") >= least).toPandas()
     common_key = common["key"].to_numpy(np.int64).view(np.uint64)
     order = np.argsort(common_key)
     common_key, common_n = common_key[order], common["n"].to_numpy(np.int64)[order]
-    paired = common_key[common_n >= max(1.0, total * pair_share)]
-    words_ = spark.sparkContext.broadcast((common_key, common_n, paired))
+    words_ = spark.sparkContext.broadcast((common_key, common_n))
+    steps_of = LogFilter(b"", 1, base, 1, 0)
 
-    def pairs(hashes: np.ndarray, bounds: np.ndarray, vocabulary: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Where a token and the one before it (a text's end before its first) are both in the vocabulary, and the latter."""
+    def sorted_places(rows: DataFrame) -> DataFrame:
+        return rows.repartition(places, "place").sortWithinPartitions("place")
+
+    def with_before(column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Tokens, those before them (a text's end before its first) and where the texts begin."""
+        hashes, bounds = tokens(column)
         before = np.concatenate([[END], hashes[:-1]]).astype(np.uint64)
         before[bounds[:-1]] = END
-        in_ = _lookup(vocabulary, np.ones(len(vocabulary), np.int8), hashes) == 1
-        prior_in = np.concatenate([[False], in_[:-1]])
-        prior_in[bounds[:-1]] = bool(_lookup(vocabulary, np.ones(len(vocabulary), np.int8), np.array([END]))[0])
-        return np.flatnonzero(in_ & prior_in), before
+        return hashes, before, bounds
 
-    def paired_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def paired(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches, "text", budget):
             give_back()
-            hashes, bounds = tokens(part.column("text"))
-            at, before = pairs(hashes, bounds, words_.value[2])
-            key, first, n = np.unique(_pair(before[at], hashes[at]), return_index=True, return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(before[at][first].view(np.int64)), pa.array(n)], ["key", "before", "n"])
-
-    pair_counts = written(train.mapInArrow(paired_counts, "key bigint, before bigint, n bigint").groupBy("key", "before").agg(F.sum("n").alias("n")), "pair-counts")
-    lm = build_filter(counts.unionByName(pair_counts.select("key", "n")), **filter_options)
-    # what the stepped counts add up to, for all words and behind each word of a pair (at most 1 / pair_share rows)
-    step = (1 + F.floor(F.log(F.greatest(F.col("n"), F.lit(1)).cast("double")) / math.log(lm.base) + 1e-9)).cast("int")
-    stands = F.when(step < lm.least, 0.0).when(step == 1, 1.0).otherwise(F.pow(F.lit(lm.base), step - 0.5))
-    mass = counts.agg(F.coalesce(F.sum(stands), F.lit(0.0))).first()[0]
-    behind = pair_counts.groupBy("before").agg(F.sum(stands).alias("mass")).toPandas()
-    behind_key = behind["before"].to_numpy(np.int64).view(np.uint64)
-    order = np.argsort(behind_key)
-    model = spark.sparkContext.broadcast((lm, behind_key[order], behind["mass"].to_numpy(np.float64)[order]))
+            word, before, _ = with_before(part.column("text"))
+            key, first, n = np.unique(_pair(before, word), return_index=True, return_counts=True)
+            before = before[first]
+            known = _lookup(*words_.value, before) > 0
+            yield packed(_PAIRS, _place(np.where(known, key, before), places), key, before, n.astype(np.int32))
+
+    def paired_once(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for place, held in places_of(batches):
+            key, before, n = _of(held, _PAIRS, np.uint64, np.uint64, np.int32)
+            order = np.argsort(key, kind="stable")
+            key, before, n = key[order], before[order], n[order].astype(np.int64)
+            new = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
+            key, before, n = key[new], before[new], np.add.reduceat(n, new)
+            hot = n >= least
+            here = np.full(len(key), place)
+            yield packed(_COMMON_PAIRS, here[hot], key[hot], n[hot])
+            behind, part = _summed(before, steps_of.count_of(steps_of.step_of(n)))
+            known = _lookup(*words_.value, behind) > 0
+            for kind, these in ((_BEHIND_COMMON, known), (_BEHIND, ~known)):
+                yield packed(kind, _place(behind[these], places), behind[these], part[these])
+            give_back()
 
-    def rare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    # of the pairs' shuffle only this table is needed any more: its files are deleted when it is written
+    clean = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before_ = spark.conf.get(clean, None)
+    spark.conf.set(clean, "true")
+    try:
+        pair_rows = written(sorted_places(train.mapInArrow(paired, _PACKED)).mapInArrow(paired_once, _PACKED), "pair-counts")
+    finally:
+        spark.conf.unset(clean) if before_ is None else spark.conf.set(clean, before_)
+
+    def behind_once(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for _, held in places_of(batches):
+            behind, part = _summed(*_of(held, _BEHIND_COMMON, np.uint64, np.float64))
+            yield pa.RecordBatch.from_arrays([pa.array(behind.view(np.int64)), pa.array(part)], ["key", "mass"])
+
+    # at most 1 / common_share rows each
+    behind = sorted_places(pair_rows.filter(F.col("kind") == _BEHIND_COMMON)).mapInArrow(behind_once, "key bigint, mass double").toPandas()
+    behind_key = behind["key"].to_numpy(np.int64).view(np.uint64)
+    order = np.argsort(behind_key)
+    common_mass = _lookup(behind_key[order], behind["mass"].to_numpy(np.float64)[order], common_key)
+    hot = pair_rows.filter(F.col("kind") == _COMMON_PAIRS).select("a", "b").toPandas()
+    hot_key, hot_n = (np.frombuffer(b"".join(hot[c]), t) for c, t in (("a", np.uint64), ("b", np.int64)))
+    order = np.argsort(hot_key)
+    model = spark.sparkContext.broadcast((common_mass, hot_key[order], hot_n[order]))
+
+    def probes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        common_key, common_n = words_.value
         for part in slices(batches, "text", budget):
             give_back()
-            hashes, bounds = tokens(part.column("text"))
-            text = np.repeat(np.arange(part.num_rows), np.diff(bounds))
-            left = np.flatnonzero(_lookup(words_.value[0], words_.value[1], hashes) == 0)
-            hashes, text = hashes[left], text[left]
-            order = np.lexsort((text, hashes))
-            hashes, text = hashes[order], text[order]
-            new = np.flatnonzero(np.concatenate([[True], (hashes[1:] != hashes[:-1]) | (text[1:] != text[:-1])])) if len(hashes) else np.zeros(0, np.int64)
-            n = np.diff(np.append(new, len(hashes)))
-            held = np.asarray(part.column("held").to_numpy(zero_copy_only=False), bool)[text[new]]
-            row = part.column("row").to_numpy()[text[new]]
-            # held-out occurrences are negative: they do not count
-            yield pa.RecordBatch.from_arrays([pa.array(hashes[new].view(np.int64)), pa.array(row), pa.array(np.where(held, -n, n).astype(np.int32))], ["key", "row", "n"])
+            word, before, bounds = with_before(part.column("text"))
+            row = np.repeat(part.column("row").to_numpy().view(np.uint64), np.diff(bounds))
+            n = _lookup(common_key, common_n, word)
+            rare = n == 0
+            key = _pair(before, word)
+            left = ~rare & (_lookup(*model.value[1:], key) == 0)
+            held = np.repeat(np.asarray(part.column("held").to_numpy(zero_copy_only=False), bool), np.diff(bounds))
+            for kinds_, those in (((_KNOWN, _RARE), ~held), ((_KNOWN_HELD, _RARE_HELD), held)):
+                at = np.flatnonzero(left & those)
+                yield packed(kinds_[0], _place(key[at], places), key[at], row[at], steps_of.step_of(n[at]).astype(np.uint8))
+                at = np.flatnonzero(rare & those)
+                yield packed(kinds_[1], _place(word[at], places), key[at], row[at], word[at])
+
+    def alone(count: np.ndarray) -> np.ndarray:
+        return (count + 1.0) / (mass + kinds + 1.0)
 
     def met(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        parts = [(b.column("key").to_numpy(), b.column("row").to_numpy(), b.column("n").to_numpy()) for b in batches if b.num_rows]
-        if parts:
-            key, row, n = (np.concatenate(c) for c in zip(*parts, strict=True))
-            parts.clear()
-            order = np.argsort(key, kind="stable")
-            key, row, n = key[order], row[order], n[order].astype(np.int64)
-            new = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
-            count = np.repeat(np.add.reduceat(np.maximum(n, 0), new), np.diff(np.append(new, len(key))))
-            rows, of = np.unique(row, return_inverse=True)
-            n = np.abs(n)
-            part, known = np.bincount(of, n * np.log10(count + 1.0)), np.bincount(of, n * (count > 0)).astype(np.int64)
-            # the sums of many texts in one row for each place they go to
-            place = rows % places
-            order = np.argsort(place, kind="stable")
-            for a, b in zip(*(np.searchsorted(place[order], np.arange(places), side) for side in ("left", "right")), strict=True):
-                if a < b:
-                    at = order[a:b]
-                    yield pa.RecordBatch.from_arrays([pa.array([int(place[at[0]])], pa.int32()), *(pa.array([c[at].tobytes()], pa.binary()) for c in (rows, part, known))], ["place", "row", "part", "known"])
+        for _, held in places_of(batches):
+            give_back()
+            behind, behind_mass = _summed(*_of(held, _BEHIND, np.uint64, np.float64))
+            (key, row, q), (key2, row2, word2) = (_of(held, kind, np.uint64, np.uint64, last) for kind, last in ((_KNOWN, np.uint8), (_RARE, np.uint64)))
+            # the training texts' occurrences are the counts
+            word, word_n = np.unique(word2, return_counts=True)
+            ngrams, n = np.unique(np.concatenate([key, key2]), return_counts=True)
+            lm = filled(np.concatenate([word, ngrams]), np.concatenate([word_n, n]), base, bits_an_entry)
+            del ngrams, n
+
+            def found(key: np.ndarray, lm: LogFilter = lm) -> np.ndarray:
+                unique, of = np.unique(key, return_inverse=True)
+                return lm.count_of(lm.steps(unique))[of]
+
+            out = []
+            for (key, row, q), (key2, row2, word2) in (((key, row, q), (key2, row2, word2)), (_of(held, _KNOWN_HELD, np.uint64, np.uint64, np.uint8), _of(held, _RARE_HELD, np.uint64, np.uint64, np.uint64))):
+                out.append((row, np.zeros(len(row)), np.zeros(len(row), bool), np.log10(found(key) + prior * alone(lm.count_of(q.astype(np.int64))))))
+                n = _lookup(word, word_n, word2)
+                out.append((row2, np.log10(n + 1.0), n > 0, np.log10(found(key2) + prior * alone(found(word2))) - np.log10(_lookup(behind, behind_mass, word2) + prior)))
+            row, part, known, model_part = (np.concatenate(c) for c in zip(*out, strict=True))
+            out.clear()
+            row, part, known, model_part = _summed(row, part, known.astype(np.int32), model_part)
+            if len(row):
+                sums = np.zeros(len(row), [("part", np.float64), ("known", np.int32)])
+                sums["part"], sums["known"] = part, known
+                yield packed(0, _place(row, places), row, sums, model_part)
 
     def summed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        parts = [[np.frombuffer(b"".join(b.column(c).to_pylist()), t) for c, t in (("row", np.int64), ("part", np.float64), ("known", np.int64))] for b in batches if b.num_rows]
-        if parts:
-            row, part, known = (np.concatenate(c) for c in zip(*parts, strict=True))
-            rows, of = np.unique(row, return_inverse=True)
-            yield pa.RecordBatch.from_arrays([pa.array(rows), pa.array(np.bincount(of, part)), pa.array(np.bincount(of, known).astype(np.int64))], ["row", "part", "known"])
-
-    places = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    met_rows = source.select("text", "held", "row").mapInArrow(rare, "key bigint, row bigint, n int").repartition("key").mapInArrow(met, "place int, row binary, part binary, known binary")
-    sums = met_rows.repartition("place").mapInArrow(summed, "row bigint, part double, known bigint")
+        for _, held in places_of(batches):
+            row, sums, model_part = _of(held, 0, np.uint64, np.dtype([("part", np.float64), ("known", np.int32)]), np.float64)
+            row, part, known, model_part = _summed(row, sums["part"], sums["known"].astype(np.int64), model_part)
+            give_back()
+            yield pa.RecordBatch.from_arrays([pa.array(row.view(np.int64)), pa.array(part), pa.array(known), pa.array(model_part)], ["row", "part", "known", "model_part"])
+
+    meeting = pair_rows.filter(F.col("kind") == _BEHIND).unionByName(source.select("text", "held", "row").mapInArrow(probes, _PACKED))
+    sums = sorted_places(sorted_places(meeting).mapInArrow(met, _PACKED)).mapInArrow(summed, "row bigint, part double, known bigint, model_part double")
     unseen = math.log10(total + kinds + 1.0)
 
     def scored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        lm, behind_key, behind_mass = model.value
-        common_key, common_n, vocabulary = words_.value
+        (common_key, common_n), (common_mass, hot_key, hot_n) = words_.value, model.value
         for part in slices(batches, "text", budget // 2):
             give_back()
-            hashes, bounds = tokens(part.column("text"))
-            n = np.diff(bounds)
-            exact = _lookup(common_key, common_n, hashes)
-            first = bounds[:-1]
-            base = np.add.reduceat(np.log10(exact + 1.0), first) if len(n) else np.zeros(0)
-            known = np.add.reduceat((exact > 0).astype(np.int64), first) if len(n) else np.zeros(0, np.int64)
-            unique, of = np.unique(hashes, return_inverse=True)
-            single = ((lm.count_of(lm.steps(unique)) + 1.0) / (mass + kinds + 1.0))[of]
-            at, before = pairs(hashes, bounds, vocabulary)
-            if len(at):
-                unique, of = np.unique(_pair(before[at], hashes[at]), return_inverse=True)
-                joint = lm.count_of(lm.steps(unique))[of]
-                single[at] = (joint + prior * single[at]) / (np.maximum(_lookup(behind_key, behind_mass, before[at]), joint) + prior)
-            model_score = np.add.reduceat(np.log10(single), first) if len(n) else np.zeros(0)
-            yield pa.RecordBatch.from_arrays([part.column("id"), part.column("held"), part.column("row"), pa.array(n), pa.array(known), pa.array(base), pa.array(model_score)], ["id", "held", "row", "n_tokens", "known_common", "base_common", "score"])
+            word, before, bounds = with_before(part.column("text"))
+            n, first = np.diff(bounds), bounds[:-1]
+            exact = _lookup(common_key, common_n, word)
+            # a text's tokens are the words before its tokens as well, in another order
+            own = np.where(exact > 0, -np.log10(_lookup(common_key, common_mass, word) + prior), 0.0)
+            joint = _lookup(hot_key, hot_n, _pair(before, word))
+            at = np.flatnonzero(joint)
+            own[at] += np.log10(steps_of.count_of(steps_of.step_of(joint[at])) + prior * alone(steps_of.count_of(steps_of.step_of(exact[at]))))
+            known, common_base, model_score = (np.add.reduceat(v, first) for v in ((exact > 0).astype(np.int64), np.log10(exact + 1.0), own))
+            yield pa.RecordBatch.from_arrays([part.column("id"), part.column("held"), part.column("row"), pa.array(n), pa.array(known), pa.array(common_base), pa.array(model_score)], ["id", "held", "row", "n_tokens", "known_common", "base_common", "score_common"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    scores = source.mapInArrow(scored, f"id {kind}, held boolean, row bigint, n_tokens bigint, known_common bigint, base_common double, score double")
+    scores = source.mapInArrow(scored, f"id {kind}, held boolean, row bigint, n_tokens bigint, known_common bigint, base_common double, score_common double")
     # rows that repeat have one key and share their sums equally
-    copies = scores.groupBy("row").agg(F.count("*").alias("copies"), *(F.first(c).alias(c) for c in ("held", "n_tokens", "known_common", "base_common", "score")), F.collect_list("id").alias("ids"), F.count(F.when(F.col("id").isNull(), 1)).alias("nulls"))
+    copies = scores.groupBy("row").agg(F.count("*").alias("copies"), *(F.first(c).alias(c) for c in ("held", "n_tokens", "known_common", "base_common", "score_common")), F.collect_list("id").alias("ids"), F.count(F.when(F.col("id").isNull(), 1)).alias("nulls"))
     joined = copies.join(sums, "row", "left")
     ids = F.concat("ids", F.expr(f"array_repeat(cast(null as {kind}), cast(nulls as int))"))
     return joined.withColumn("id", F.explode(ids)).select(
         F.col("id").alias(id_col), F.col("held").alias("held_out"), "n_tokens", (F.col("known_common") + F.coalesce(F.col("known") / F.col("copies"), F.lit(0)).cast("bigint")).alias("n_known"), F.lit(int(total)).cast("bigint").alias("train_tokens"),
-        (F.col("base_common") + F.coalesce(F.col("part") / F.col("copies"), F.lit(0.0)) - F.col("n_tokens") * F.lit(unseen)).alias("base_score"), "score",
+        (F.col("base_common") + F.coalesce(F.col("part") / F.col("copies"), F.lit(0.0)) - F.col("n_tokens") * F.lit(unseen)).alias("base_score"),
+        (F.col("score_common") + F.coalesce(F.col("model_part") / F.col("copies"), F.lit(0.0))).alias("score"),
     )

@@ -216,6 +216,35 @@ def test_filter_holds_every_count_and_few_others(spark):
     assert small.least > 1 and len(small.bits) * 8 <= 1 << 18
 
 
+def modelled(texts: dict[int, str], held: set[int], prior: float = 2000.0, base: float = 1.6) -> dict[int, float]:
+    """Scores by plain dictionaries: every word and every pair of adjacent words counts."""
+    stands = lambda n: 0.0 if not n else 1.0 if (q := 1 + int(np.log(n) / np.log(base) + 1e-9)) == 1 else base ** (q - 0.5)
+    tokens = {k: [*WORD.findall(t), "\n"] for k, t in texts.items()}
+    words, pairs = {}, {}
+    for k, ws in tokens.items():
+        for a, b in zip(["\n", *ws], ws) if k not in held else ():
+            words[b], pairs[a, b] = words.get(b, 0) + 1, pairs.get((a, b), 0) + 1
+    behind: dict = {}
+    for (a, _), n in pairs.items():
+        behind[a] = behind.get(a, 0.0) + stands(n)
+    size = sum(map(stands, words.values())) + len(words) + 1
+    one = lambda a, b: (stands(pairs.get((a, b), 0)) + prior * (stands(words.get(b, 0)) + 1) / size) / (behind.get(a, 0.0) + prior)
+    return {k: sum(np.log10(one(a, b)) for a, b in zip(["\n", *ws], ws)) for k, ws in tokens.items()}
+
+
+@pytest.mark.parametrize("share", [1e-9, 2e-3, 1.0])
+def test_every_word_and_pair_is_in_the_model_wherever_it_lies(spark, share):
+    rng = random.Random(4)
+    rare = [f"w{k}" for k in range(3000)]
+    texts = {k: " ".join(rng.choice(rare if rng.random() < 0.4 else rare[:20]) for _ in range(100)) for k in range(100)}
+    texts[100] = texts[3]  # its rare pairs were seen twice
+    rows = spark.createDataFrame([(k, t, "x", 0) for k, t in texts.items()], DOCS).repartition(3)
+    got = {r["doc_id"]: r["score"] for r in langmodel.score(rows, F.col("doc_id") % 5 == 1, common_share=share, prior=5.0, place_tokens=900, bits_an_entry=40).collect()}
+    want = modelled(texts, {k for k in texts if k % 5 == 1}, 5.0)
+    assert set(got) == set(want)
+    assert all(got[k] == pytest.approx(want[k], rel=2e-3) for k in want) and np.median([abs(got[k] / want[k] - 1) for k in want]) < 1e-6
+
+
 # ---- top-k
 
 
