@@ -245,6 +245,13 @@ def test_every_word_and_pair_is_in_the_model_wherever_it_lies(spark, share):
     assert all(got[k] == pytest.approx(want[k], rel=2e-3) for k in want) and np.median([abs(got[k] / want[k] - 1) for k in want]) < 1e-6
 
 
+def test_pairs_of_rare_words_count(spark):
+    texts = {0: "common " * 300_000, 1: "seldom seen", 2: "seen seldom", 3: "seldom seen"}
+    rows = spark.createDataFrame([(k, t, "x", 0) for k, t in texts.items()], DOCS)
+    got = {r["doc_id"]: r["score"] for r in langmodel.score(rows, F.col("doc_id") >= 2, prior=5.0).collect()}
+    assert got[3] > got[2] + 1e-9 and got[3] == pytest.approx(modelled(texts, {2, 3}, 5.0)[3], rel=1e-6)
+
+
 # ---- top-k
 
 
