@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.geometry import PointSpec
-from ..operators import cdt, mmd, msd
+from ..operators import baselines, cdt, mmd, msd
 from . import pyramid, ranges
 
 LOCAL_CAP = 20_000
@@ -55,6 +55,13 @@ def diverse(points: DataFrame, problem: str, k: int, lam: float = 1.0, delta: fl
         out = cdt.cdt_soft(rows, k, delta, eps, ps)
     elif plan.method == "msd_offline":
         out = msd.msd_offline(rows, k, lam, min(eps, 0.49), ps, plan.engine)
+    elif plan.method == "swap":
+        # a direction net is for few dimensions: the rounds begin with the insertion greedy, as the local search does
+        out = msd.msd_local_search(rows, k, lam, eps, ps) if plan.engine == "local" else msd.msd_swap_rounds(rows, k, lam, eps, ps, baselines.greedy_insert(rows, k, lam, ps))
+    elif plan.method == "farthest_first":
+        out = baselines.farthest_first(rows, k, ps)
+    elif plan.method != "mmd_offline":
+        raise ValueError(f"no way to run {plan.method}")
     else:
         out = mmd.mmd_offline(rows, k, lam, min(eps, 0.49), ps, "stream" if plan.engine == "stream" else "coreset")
     return out.withColumn("method", F.lit(plan.method)).withColumn("guarantee", F.lit(plan.guarantee))

@@ -80,3 +80,26 @@ names = e.queries()
 assert names and not any(n.startswith("op") or n == "pipeline" for n in names)
 """
     subprocess.run([sys.executable, "-c", code], cwd=REPO, check=True, timeout=120)
+
+
+def test_every_method_that_is_named_is_run(spark, monkeypatch):
+    import numpy as np
+
+    from diversek.functions.geometry import PointSpec
+    from diversek.operators import baselines, msd
+
+    rng = np.random.default_rng(5)
+    x, w = rng.random((60, 5)), rng.random(60)
+    ps = PointSpec(tuple(f"x{q}" for q in range(5)))
+    points = spark.createDataFrame([(i, *map(float, x[i]), float(w[i])) for i in range(60)], "pid bigint, " + ", ".join(f"x{q} double" for q in range(5)) + ", w double")
+    rows = planner.diverse(points, "msd", 4, 1.0, ps=ps).collect()
+    assert {r["method"] for r in rows} == {"swap"}
+    assert {r["pid"] for r in rows} == set(msd.swap_search(np.arange(60), x, w, 4, 1.0, 0.2))
+    rows = planner.diverse(points, "mmd", 4, 1.0, ps=ps).collect()
+    assert {r["method"] for r in rows} == {"farthest_first"} and {r["pid"] for r in rows} == set(baselines.farthest_first_order(np.arange(60), x, 4)[0])
+    monkeypatch.setattr(planner, "LOCAL_CAP", 10)
+    far = planner.diverse(points, "msd", 4, 1.0, ps=ps).collect()
+    assert {r["guarantee"] for r in far} == {"metric only"} and len(far) == 4
+    monkeypatch.setattr(planner, "choose", lambda *_: planner.DiversePlan("unheard of", "", ""))
+    with pytest.raises(ValueError):
+        planner.diverse(points, "msd", 4, 1.0, ps=ps)
