@@ -313,12 +313,12 @@ _SUPP3 = f"WITH s AS ({src.SQL['supp']}), t AS (SELECT a.w AS wa, b.w AS wb, c.w
 
 
 def _exact3(spark, d, kind: str, **options) -> DataFrame:
-    """The best of three suppliers by enumeration, of at most 100 (the least ids)."""
+    """The best of three of all suppliers."""
 
     def choose(ids, x, w):
-        return baselines.exact(ids, x, w, 3, kind, **options)[1]
+        return baselines.exact_three_1d(ids, x[:, 0], w, kind, **options)[1]
 
-    return picks(src.p_supp(spark, d).filter("pid <= 100"), LINE, choose)
+    return picks(src.p_supp(spark, d), LINE, choose)
 
 
 @query(_SUPP3 + f"SELECT round(max(least(ab, ac, bc) + {LAM} * least(wa, wb, wc)), 6) AS value FROM t")
@@ -485,12 +485,12 @@ def overshoot_shift1d(spark, d):
 
 @query()
 def shift1d_geometric_query(spark, d):
-    return shift_index.ShiftIndex.build(src.p_supp(spark, d).filter("pid <= 100"), 4, 5.0, 1 / 3, LINE, geometric=True).query([(10.0, 80.0)], k=5)
+    return shift_index.ShiftIndex.build(src.p_supp(spark, d), 4, 5.0, 1 / 3, LINE, geometric=True).query([(10.0, 80.0)], k=5)
 
 
 @query()
 def size_ratio_geometric(spark, d):
-    found = shift_index.ShiftIndex.build(src.p_supp(spark, d).filter("pid <= 100"), 4, 5.0, 1 / 3, LINE, geometric=True).query([(10.0, 80.0)], k=5)
+    found = shift_index.ShiftIndex.build(src.p_supp(spark, d), 4, 5.0, 1 / 3, LINE, geometric=True).query([(10.0, 80.0)], k=5)
     return measures.size_ratio(found.select(F.explode("picks").alias("pid")), 5).select((F.col("size_ratio") <= 1 + 1 / 3).alias("within"), "size_ratio")
 
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+from bisect import bisect, insort
 from itertools import combinations
 
 import numpy as np
@@ -113,6 +115,34 @@ def exact(ids: np.ndarray, x: np.ndarray, w: np.ndarray, k: int, kind: str, lam:
     return best
 
 
+def exact_three_1d(ids: np.ndarray, x: np.ndarray, w: np.ndarray, kind: str, lam: float) -> tuple[float, list[int]]:
+    """The optimum of three points on a line, "msd" or "mmd", among any number of them.
+
+    The sum of the three distances is twice the outer one, so max-sum is one pass in order of place. For max-min the
+    points come by falling weight: the last one has the least weight, and the outermost two with the point nearest to
+    their middle are the farthest apart of those that came."""
+    if len(ids) < 3:
+        return exact(ids, x[:, None], w, 3, kind, lam)
+    if kind == "msd":
+        best = [(0.0, ()), (-math.inf, ()), (-math.inf, ()), (-math.inf, ())]
+        for i in np.lexsort((ids, x)).tolist():
+            for j, side in ((3, 2.0), (2, 0.0), (1, -2.0)):
+                best[j] = max(best[j], (best[j - 1][0] + side * x[i] + lam * w[i], (*best[j - 1][1], i)), key=lambda e: e[0])
+        return float(best[3][0]), list(best[3][1])
+    places: list[tuple[float, int]] = []
+    top = (-math.inf, [])
+    for i in np.lexsort((ids, -w)).tolist():
+        insort(places, (float(x[i]), i))
+        if len(places) < 3:
+            continue
+        (low, a), (high, b) = places[0], places[-1]
+        at = bisect(places, ((low + high) / 2, -1), 1, len(places) - 1)
+        gap, mid = max((min(p - low, high - p), m) for p, m in places[max(1, at - 1) : min(len(places) - 1, at + 1)])
+        if gap + lam * w[i] > top[0]:
+            top = (float(gap + lam * w[i]), [a, mid, b])
+    return top
+
+
 def exact_cdt_1d(ids: np.ndarray, x: np.ndarray, w: np.ndarray, k: int, delta: float) -> tuple[float, list[int]]:
     """The optimum on a line: sorted points, best[j] over those that end at or before each, a step back of delta."""
     order = np.lexsort((ids, x))

@@ -6,7 +6,7 @@ import numpy as np
 import pytest
 
 from diversek.operators import mmd
-from diversek.operators.baselines import exact
+from diversek.operators.baselines import exact, exact_three_1d
 from diversek.operators.remote_edge import DoublingCenters, RemoteEdge
 
 
@@ -105,3 +105,26 @@ def test_coreset_and_stream_hold_the_bound(spark):
         got = mmd.mmd_offline(points, 3, 0.1, 0.4, mode=mode, side=0.5 if mode == "coreset" else None).toPandas()
         assert len(got) == 3
         assert value(got[["x0", "x1"]].to_numpy(), got["w"].to_numpy(), [0, 1, 2], 0.1) >= (0.5 - 0.4) * best
+
+
+@pytest.mark.parametrize("kind", ["msd", "mmd"])
+def test_best_three_on_a_line_without_enumeration(kind):
+    for seed in range(60):
+        rng = np.random.default_rng(seed)
+        n, lam = int(rng.integers(2, 14)), float(rng.choice([0.0, 0.1, 3.0]))
+        x, w = rng.integers(0, 12, (n, 1)).astype(float), rng.random(n) * 5
+        value, s = exact_three_1d(np.arange(n), x[:, 0], w, kind, lam)
+        assert value == pytest.approx(exact(np.arange(n), x, w, 3, kind, lam)[0]) and len(set(s)) == min(n, 3)
+
+
+def test_best_three_of_more_than_a_hundred_suppliers(spark):
+    from diversek import catalog
+    from diversek.sources import points as src
+
+    p = src.p_supp(spark, "/root/testdata/sf0.1").toPandas().sort_values("pid")
+    assert len(p) > 100
+    x, w = p["x0"].to_numpy(float), p["w"].to_numpy(float)
+    a, c = np.triu_indices(len(p), 1)
+    best = max(float((np.minimum(np.minimum(abs(x[a] - x[b]), abs(x[c] - x[b])), abs(x[a] - x[c])) + catalog.LAM * np.minimum(np.minimum(w[a], w[c]), w[b]))[(a != b) & (c != b)].max()) for b in range(0, len(p), 9))
+    found = catalog.QUERIES["mmd_exact_k3_supplier"](spark, "/root/testdata/sf0.1").first()["value"]
+    assert found >= best - 1e-6 and found == pytest.approx(exact_three_1d(p["pid"].to_numpy(), x, w, "mmd", catalog.LAM)[0], abs=1e-6)
