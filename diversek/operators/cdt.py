@@ -71,7 +71,8 @@ def cdt_greedy(points: DataFrame, k: int, delta: float, ps: PointSpec = XY, boun
 
 def cdt_greedy_rounds(points: DataFrame, k: int, delta: float, ps: PointSpec = XY, most_rounds: int = 60) -> DataFrame:
     """The same picks for a large k: in each round every undecided point that is the heaviest of its delta-neighbourhood
-    is kept and its neighbours fall; neighbours meet by cells of side delta, in the 3^d around each."""
+    is kept and its neighbours fall; neighbours meet by cells of side delta, in the 3^d around each. What is
+    undecided after most_rounds, as when weights rise along an axis, is left to the paged greedy, whose picks are the same."""
     if delta <= 0:
         return heaviest(points, ps, k).withColumn("rank", F.row_number().over(Window.orderBy(F.desc(ps.weight), F.asc(ps.id)))).select("rank", *ps.columns)
     spark = points.sparkSession
@@ -98,7 +99,10 @@ def cdt_greedy_rounds(points: DataFrame, k: int, delta: float, ps: PointSpec = X
         kept = lead if kept is None else kept.unionByName(lead)
         fallen = a.join(around(lead).alias("b"), [*same, near]).select(F.col(f"a.{ps.id}").alias(ps.id)).distinct()
         open_ = cut(open_.join(fallen, ps.id, "left_anti").join(lead.select(ps.id), ps.id, "left_anti"), "open")
-    if kept is None:
+    # no undecided point is near a kept one
+    rest = cdt_greedy(open_, k, delta, ps).select(*ps.columns)
+    kept = rest if kept is None else kept.select(*ps.columns).unionByName(rest)
+    if not kept.take(1):
         return spark.createDataFrame([], "rank int, " + ", ".join(f"{q} {dict(points.dtypes)[q]}" for q in ps.columns))
     return heaviest(kept, ps, k).withColumn("rank", F.row_number().over(Window.orderBy(F.desc(ps.weight), F.asc(ps.id)))).select("rank", *ps.columns)
 

@@ -218,16 +218,17 @@ def msd_local_search(points: DataFrame, k: int, lam: float, eps: float = 0.1, ps
     return picks(points, ps, lambda i, x, w: swap_search(i, x, w, k, lam, eps, rule=rule), by)
 
 
-def msd_swap_rounds(points: DataFrame, k: int, lam: float, eps: float = 0.1, ps: PointSpec = XY, most_rounds: int = 8) -> DataFrame:
+def msd_swap_rounds(points: DataFrame, k: int, lam: float, eps: float = 0.1, ps: PointSpec = XY, start: DataFrame | None = None) -> DataFrame:
     """Swap search over a set of any size: each round is one pass that compares all points with the k chosen ones, held
-    in the plan as literals, and brings back the best exchange, one row."""
-    start = [r.asDict() for r in msd_offline(points, k, lam, min(eps, 0.4), ps).select(*ps.columns).collect()]  # k rows
+    in the plan as literals, and brings back the best exchange, one row. It ends when none improves, or after
+    k ln(2 / eps) exchanges. start: the k points to begin with, those of the direction net by default."""
+    start = [r.asDict() for r in (msd_offline(points, k, lam, min(eps, 0.4), ps) if start is None else start).select(*ps.columns).collect()]  # k rows
     c, coords = share(lam, k), ps.coords
 
     def far(a: dict, b: dict) -> float:
         return math.sqrt(sum((a[q] - b[q]) ** 2 for q in coords))
 
-    for _ in range(min(most_rounds, math.ceil(k * math.log(2 / eps)))):
+    for _ in range(math.ceil(k * math.log(2 / eps))):
         if len(start) < k or k < 2:
             break
         own = {s[ps.id]: sum(far(s, t) + c * (s[ps.weight] + t[ps.weight]) for t in start if t is not s) for s in start}

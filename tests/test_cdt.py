@@ -153,3 +153,11 @@ def test_plane_index(spark):
     got = index.query(box).first()
     s = [p - 1 for p in got["picks"]]
     assert w[s].sum() >= (1 - 0.67) * best and apart(x, s, 1.0) and len(s) <= 3
+
+
+def test_rounds_leave_no_point_undecided(spark):
+    # each round decides one pick only
+    points = spark.createDataFrame([(i, 0.6 * i, float(i)) for i in range(24)], "pid bigint, x0 double, w double")
+    for k in (5, 12, 40):
+        got = [r["pid"] for r in cdt.cdt_greedy_rounds(points, k, 1.0, PointSpec(("x0",)), most_rounds=2).collect()]
+        assert got == list(range(23, 0, -2))[:k]

@@ -127,3 +127,10 @@ def test_farthest_first_halves_the_remote_edge():
         got = baselines.farthest_first_order(ids, x, 4)[0]
         pair = lambda s: min(np.linalg.norm(x[i] - x[j]) for a, i in enumerate(s) for j in s[:a])
         assert pair(got) >= 0.5 * pair(exact(ids, x, w, 4, "mmd", 0.0)[1]) - 1e-9
+
+
+def test_swap_rounds_go_on_until_none_improves(spark):
+    points = spark.createDataFrame([(i, float(i), 0.0, 0.0) for i in range(40)], "pid bigint, x0 double, x1 double, w double")
+    # in the middle, all ten must go
+    got = msd.msd_swap_rounds(points, 10, 0.1, start=points.filter("pid between 15 and 24"))
+    assert {r["pid"] for r in got.collect()} == {*range(5), *range(35, 40)}
