@@ -68,23 +68,41 @@ def test_substrings_in_any_number_of_batches(docs, batches):
     assert got == kept_by_brute_force(corpus())
 
 
-def test_substring_runs_are_compacted_and_rest_keeps_white_space(spark):
+def test_substring_batches_are_compacted_and_rest_keeps_white_space(spark):
     rows = corpus(2)
     index = substring.FingerprintIndex(spark, 2, most_runs=2)
     frame = spark.createDataFrame(rows, DOCS)
-    for a in range(0, 60, 15):
-        index.ingest(frame.filter((F.col("doc_id") >= a) & (F.col("doc_id") < a + 15)))
-        assert len(index.runs) <= 2
-    found = substring.removed(frame, index).collect()
+    # each batch's result is complete when it is taken in: it is read before the next one comes
+    found = [r for a in range(0, 60, 12) for r in index.ingest(frame.filter((F.col("doc_id") >= a) & (F.col("doc_id") < a + 12)), keep=("sub_id",)).collect()]
+    assert index.compactions == 3 and len(index.gram_runs) == len(index.window_runs) == 2
+    index.vacuum()
+    assert not index.retired
     for r in found:
-        text = dict((k, t) for k, t, *_ in rows)[r["doc_id"]] or ""
-        assert WORD.findall(r["rest"]) == WORD.findall(r["kept"])
+        text = dict((k, t) for k, t, *_ in rows)[r["doc_id"]]
+        assert r["sub_id"] == r["doc_id"] % 3 and (r["rest"] is None) == (text is None)
+        assert WORD.findall(r["rest"] or "") == WORD.findall(r["kept"])
         if not r["n_removed"]:
             assert r["rest"] == text
         assert sum(s["end"] - s["start"] for s in r["spans"]) == r["n_removed"]
     assert {r["doc_id"]: r["kept"] for r in found} == {k: v[2] for k, v in kept_by_brute_force(rows).items()}
 
 
+def test_the_querys_index_is_compacted(docs):
+    made = []
+    plain = substring.FingerprintIndex.compact
+    with pytest.MonkeyPatch.context() as patch:
+        patch.setattr(substring.FingerprintIndex, "compact", lambda self: made.append(plain(self)))
+        substring.deduplicate(docs)
+    assert made
+
+
+@pytest.mark.parametrize("bucket_hash", [0, 1, 7, 123_456, 2**31 - 1])
+def test_row_keys_have_the_bucket_hash(spark, bucket_hash):
+    keys = substring.row_keys(bucket_hash, 500).tolist()
+    got = spark.createDataFrame([(k,) for k in keys], "r bigint").select(F.hash("r").alias("h")).distinct().collect()
+    assert len(set(keys)) == 500 and [r["h"] for r in got] == [bucket_hash]
+
+
 def test_substring_edges(spark):
     assert substring.deduplicate(empty(spark)).count() == 0
     twice = spark.createDataFrame([(1, "a b c", "x", 1), (1, "a b c", "x", 1), (None, "a " * 40, "x", 1)], DOCS)
@@ -92,6 +110,22 @@ def test_substring_edges(spark):
     assert got == [(False, 0), (False, 0), (True, 39)]  # every window but the first; they cover all words but one
 
 
+@pytest.mark.parametrize("batches", [1, 3])
+def test_substrings_of_repeated_and_null_ids(spark, batches):
+    """Rows that share an id are documents of their own: of what they share one keeps it, and a later id never does."""
+    rng = random.Random(11)
+    passages = [" ".join(f"p{k}w{rng.randrange(9)}" for _ in range(20)) for k in range(40)]
+    own = lambda k: " ".join(f"own{k}x{n}" for n in range(25))
+    rows = [(None if k % 4 == 3 else k // 4, f"{own(j)} {p} {own(-1 - j)}", "x", 0) for j, (k, p) in enumerate((k, p) for k, p in enumerate(passages) for _ in range(2))]
+    rows += [(100 + k, p, "x", 0) for k, p in enumerate(passages)] + [(100, passages[0], "x", 0)] * 2
+    got = substring.deduplicate(spark.createDataFrame(rows, DOCS).repartition(3), batches, 2).collect()
+    assert len(got) == len(rows)
+    for p in passages:
+        holders = [r for r in got if p in r["kept"]]
+        assert len(holders) == 1 and (holders[0]["doc_id"] is None or holders[0]["doc_id"] < 100)
+    assert sum(r["n_removed"] for r in got) == 20 * (40 + 40 + 2)
+
+
 # ---- packing
 
 

@@ -36,7 +36,7 @@ def test_run(spark):
 
 def test_columns_with_clashing_names_and_empty_tables(spark):
     docs = spark.read.parquet(f"{SMALL}/documents.parquet").limit(40)
-    extra = {c: F.lit(k) for k, c in enumerate(("score", "lang_pred", "rest", "kept", "kinds", "k", "h", "node", "fp", "row", "held", "n_entities"))}
+    extra = {c: F.lit(k) for k, c in enumerate(("score", "lang_pred", "rest", "kept", "kinds", "k", "h", "node", "fp", "row", "held", "n_entities", "_id", "_rest", "_null", "_lang", "_sure", "_parts", "_found", "_row", "_turns", "_gone", "r", "z", "c0", "places"))}
     docs = docs.withColumns(extra)
     columns = docs.columns
     for _, stage in corpus_pipeline.STAGES[:-1]:
@@ -45,3 +45,17 @@ def test_columns_with_clashing_names_and_empty_tables(spark):
         assert all(docs.filter(F.col(c) != v).count() == 0 for c, v in extra.items())
         assert stage(spark, docs.limit(0), SMALL).count() == 0
     assert corpus_pipeline.STAGES[-1][1](spark, docs, SMALL).count() > 0
+
+
+def test_rows_with_repeated_and_null_ids_stay_as_many(spark):
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet").limit(30)
+    clean = "the old harbour keeps its boats in a quiet row and nobody counts them twice before the evening bell has rung over number "
+    extra = spark.createDataFrame([(k, clean + " ".join(f"{w}{j}" for w in ("one", "two", "three", "four")), "en", "s", 9) for j, k in enumerate((10**6, 10**6, None, None, None))], docs.schema)
+    docs = docs.unionByName(extra)
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        before = sorted(str(r["doc_id"]) for r in docs.collect())
+        docs = stage(spark, docs, SMALL)
+        after = [str(r["doc_id"]) for r in docs.collect()]
+        assert len(after) <= len(before) and all(after.count(k) <= before.count(k) for k in set(after))
+        if name != "near_copies":
+            assert after.count("1000000") == 2 and after.count("None") == 3
