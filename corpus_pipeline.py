@@ -16,8 +16,9 @@ from diversek.llm.common import written
 
 def of_a_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents with a recognisable language, by a model of the labelled ones; a missing label is filled in."""
-    found = language.identify(docs, language.train(docs), docs.columns, names=("_lang", "_sure")).filter(F.col("_lang") != language.UNDECIDED)
-    return found.withColumn("lang", F.coalesce("lang", "_lang")).select(*docs.columns)
+    own = docs.select(*(F.col(c).alias(f"own_{c}") for c in docs.columns))
+    found = language.identify(own, language.train(docs), own.columns, text_col="own_text").filter(F.col("lang_pred") != language.UNDECIDED)
+    return found.withColumn("own_lang", F.coalesce("own_lang", "lang_pred")).select(*(F.col(f"own_{c}").alias(c) for c in docs.columns))
 
 
 def one_of_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -27,10 +28,10 @@ def one_of_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 def without_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts without the stretches of 20 words and more that an earlier place has as well."""
-    rest = substring.deduplicate(docs).select(F.col("doc_id").alias("_id"), F.col("rest").alias("_rest"))
-    others = docs.withColumn("_null", F.col("text").isNull()).drop("text")
-    text = F.when(F.col("_null"), F.lit(None).cast("string")).otherwise(F.col("_rest"))
-    return others.join(rest, F.col("doc_id").eqNullSafe(F.col("_id"))).withColumn("text", text).withColumn("n_chars", F.length("text").cast("bigint")).select(*docs.columns)
+    own = docs.select(*(F.col(c).alias(f"own_{c}") for c in docs.columns))
+    others = [c for c in own.columns if c not in ("own_doc_id", "own_text")]
+    found = substring.deduplicate(own, id_col="own_doc_id", text_col="own_text", keep=tuple(others)).withColumn("own_text", F.col("rest"))
+    return found.select(*(F.col(f"own_{c}").alias(c) for c in docs.columns)).withColumn("n_chars", F.length("text").cast("bigint"))
 
 
 def with_surrogates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
