@@ -5,8 +5,9 @@ validator for each format then reads the header there and the lengths that it st
 counts. The one at byte 0 is the true type of the value, whatever was declared; the others are embedded media and are
 carved, those inside an accepted span (a picture's own parts) excepted.
 
-A null value has no type (null), an empty one neither; both carve nothing. Very long values are read once, in linear
-time. Columns other than the named ones are not read.
+A null value has no type (null), an empty one neither; both carve nothing. Very long values take linear time: an end
+mark is looked for once for all places that lack one, and a chain of blocks that leads nowhere is followed once, however
+many headers lead into it. Columns other than the named ones are not read.
 """
 
 from __future__ import annotations
@@ -50,6 +51,19 @@ def graymap(samples: bytes, width: int = 24) -> bytes:
     return b"P5\n%d %d\n255\n" % (width, len(samples) // width) + samples
 
 
+class Held:
+    """A value under inspection, with what failed places have in common."""
+
+    def __init__(self, value: bytes):
+        self.value, self.data, self.last, self.dead = value, memoryview(value), {}, set()
+
+    def find(self, mark: bytes, at: int) -> int:
+        """The first place of the mark from there on, or -1; no search where the last one lies before."""
+        if mark not in self.last:
+            self.last[mark] = self.value.rfind(mark)
+        return self.value.find(mark, at) if at <= self.last[mark] else -1
+
+
 def _chunks(data: memoryview, at: int, end: int):
     while at + 8 <= end:
         kind, size = bytes(data[at : at + 4]), struct.unpack_from("<I", data, at + 4)[0]
@@ -83,50 +97,68 @@ def wav_samples(data: memoryview, at: int = 0) -> memoryview | None:
     return None
 
 
-def _wav(data: memoryview, at: int) -> int:
+def _wav(held: Held, at: int) -> int:
+    data = held.data
     return _riff(data, at) if wav_samples(data, at) is not None else 0
 
 
-def _webp(data: memoryview, at: int) -> int:
+def _webp(held: Held, at: int) -> int:
+    data = held.data
     size = _riff(data, at)
     return size if size and data[at + 8 : at + 12] == b"WEBP" and all(begin + n <= at + size for _, begin, n in _chunks(data, at + 12, at + size)) else 0
 
 
-def _png(data: memoryview, at: int) -> int:
-    p, first = at + 8, True
-    while p + 12 <= len(data):
+def _png(held: Held, at: int) -> int:
+    data, p, chunks = held.data, at + 8, []
+    # the chain of lengths first, the checksums only where it ends as it should
+    while True:
+        if p + 12 > len(data) or ("png", p) in held.dead:
+            break
         n, kind = struct.unpack_from(">I4s", data, p)
-        if p + 12 + n > len(data) or (first and (kind != b"IHDR" or n != 13)):
-            return 0
-        if zlib.crc32(data[p + 4 : p + 8 + n]) != struct.unpack_from(">I", data, p + 8 + n)[0]:
-            return 0
-        p, first = p + 12 + n, False
+        if p + 12 + n > len(data) or not kind.isalpha() or (not chunks and (kind != b"IHDR" or n != 13)):
+            break
+        chunks.append(p)
+        p += 12 + n
         if kind == b"IEND":
-            return p - at
+            ends = [*chunks[1:], p]
+            bad = next((k for k, (a, b) in enumerate(zip(chunks, ends, strict=True)) if zlib.crc32(data[a + 4 : b - 4]) != struct.unpack_from(">I", data, b - 4)[0]), None)
+            if bad is None:
+                return p - at
+            chunks = chunks[: bad + 1]  # the sound ones behind it may be another picture's
+            break
+    held.dead.update(("png", c) for c in chunks[1:])
     return 0
 
 
-def _jpeg(data: memoryview, at: int) -> int:
-    p, frame = at + 2, False
-    while p + 4 <= len(data) and data[p] == 0xFF:
+def _jpeg(held: Held, at: int) -> int:
+    data, p, frame, passed = held.data, at + 2, False, []
+    while p + 4 <= len(data) and data[p] == 0xFF and ("jpeg", p, frame) not in held.dead:
+        passed.append(("jpeg", p, frame))
         mark = data[p + 1]
         if mark == 0xFF:
             p += 1
             continue
         n = struct.unpack_from(">H", data, p + 2)[0]
         if n < 2 or p + 2 + n > len(data):
-            return 0
+            break
         frame |= 0xC0 <= mark <= 0xCF and mark not in (0xC4, 0xC8, 0xCC)
         p += 2 + n
         if mark == 0xDA:
-            end = bytes(data[p:]).find(b"\xff\xd9")
-            return p + end + 2 - at if frame and end >= 0 else 0
+            if frame and (end := held.find(b"\xff\xd9", p)) >= 0:
+                return end + 2 - at
+            break
+    held.dead.update(passed)
     return 0
 
 
-def _gif(data: memoryview, at: int) -> int:
+def _gif(held: Held, at: int) -> int:
+    data, passed = held.data, []
+
     def blocks(p: int) -> int:
         while p < len(data) and data[p]:
+            if ("gif block", p) in held.dead:
+                return len(data)
+            passed.append(("gif block", p))
             p += 1 + data[p]
         return p + 1
 
@@ -135,9 +167,12 @@ def _gif(data: memoryview, at: int) -> int:
     flags, p = data[at + 10], at + 13
     p += 3 << (flags & 7) + 1 if flags & 0x80 else 0
     pictures = 0
-    while p < len(data):
+    while p < len(data) and ("gif", p, pictures > 0) not in held.dead:
         if data[p] == 0x3B:
-            return p + 1 - at if pictures else 0
+            if pictures:
+                return p + 1 - at
+            break
+        passed.append(("gif", p, pictures > 0))
         if data[p] == 0x21:
             p = blocks(p + 2)
         elif data[p] == 0x2C and p + 10 < len(data):
@@ -145,11 +180,16 @@ def _gif(data: memoryview, at: int) -> int:
             p = blocks(p + 11 + (3 << (flags & 7) + 1 if flags & 0x80 else 0))
             pictures += 1
         else:
-            return 0
+            break
+    # sub-blocks are dead only where they run off the end, or else another picture may end in them
+    if p < len(data):
+        passed = [x for x in passed if x[0] == "gif"]
+    held.dead.update(passed)
     return 0
 
 
-def _bmp(data: memoryview, at: int) -> int:
+def _bmp(held: Held, at: int) -> int:
+    data = held.data
     if len(data) - at < 30:
         return 0
     size, reserved, pixels, header, width, height, planes, bits = struct.unpack_from("<IIIIiiHH", data, at + 2)
@@ -169,40 +209,47 @@ def graymap_samples(data: memoryview, at: int = 0) -> memoryview | None:
     return data[begin : begin + n] if n and begin + n <= len(data) else None
 
 
-def _graymap(data: memoryview, at: int) -> int:
+def _graymap(held: Held, at: int) -> int:
+    data = held.data
     got = graymap_samples(data, at)
     return 0 if got is None else bytes(data[at : at + 40]).split(b"\n255\n")[0].__len__() + 5 + len(got)
 
 
-def _basic(data: memoryview, at: int) -> int:
+def _basic(held: Held, at: int) -> int:
+    data = held.data
     if len(data) - at < 24:
         return 0
     head, n, code, rate, channels = struct.unpack_from(">5I", data, at + 4)
     return head + n if 24 <= head < 1 << 16 and 0 < n < 0xFFFFFFFF and 1 <= code <= 27 and rate and channels and at + head + n <= len(data) else 0
 
 
-def _pdf(data: memoryview, at: int) -> int:
-    end = bytes(data[at:]).find(b"%%EOF")
-    return end + 5 if end > 0 else 0
+def _pdf(held: Held, at: int) -> int:
+    end = held.find(b"%%EOF", at)
+    return end + 5 - at if end > at else 0
 
 
-def _zip(data: memoryview, at: int) -> int:
-    p = at
-    while p + 30 <= len(data) and data[p : p + 4] == b"PK\x03\x04":
+def _zip(held: Held, at: int) -> int:
+    data, p, passed = held.data, at, []
+    while p + 30 <= len(data) and data[p : p + 4] == b"PK\x03\x04" and ("zip", p) not in held.dead:
+        passed.append(("zip", p))
         flags, packed, name, extra = struct.unpack_from("<H", data, p + 6)[0], *struct.unpack_from("<I", data, p + 18), *struct.unpack_from("<HH", data, p + 26)
         if flags & 8:
-            return 0
+            break
         p += 30 + name + extra + packed
     files = p > at
-    while p + 46 <= len(data) and data[p : p + 4] == b"PK\x01\x02":
+    while p + 46 <= len(data) and data[p : p + 4] == b"PK\x01\x02" and ("zip", p) not in held.dead:
+        passed.append(("zip", p))
         p += 46 + sum(struct.unpack_from("<HHH", data, p + 28))
-    return p + 22 + struct.unpack_from("<H", data, p + 20)[0] - at if files and p + 22 <= len(data) and data[p : p + 4] == b"PK\x05\x06" else 0
+    if files and p + 22 <= len(data) and data[p : p + 4] == b"PK\x05\x06":
+        return p + 22 + struct.unpack_from("<H", data, p + 20)[0] - at
+    held.dead.update(passed)
+    return 0
 
 
-def _gzip(data: memoryview, at: int) -> int:
+def _gzip(held: Held, at: int) -> int:
+    data = held.data
     try:
-        stream = zlib.decompressobj(31)
-        p = at
+        stream, p = zlib.decompressobj(31), at
         while not stream.eof and p < len(data):
             stream.decompress(data[p : p + 65536])
             p = min(len(data), p + 65536)
@@ -227,10 +274,10 @@ def _automaton():
 
 def sniff(value: bytes) -> list[tuple[str, int, int]]:
     """(type, start, length) of every well-formed object that lies in no other, by start."""
-    data, found, reach = memoryview(value), [], 0
+    held, found, reach = Held(value), [], 0
     hits = [(end - back, kind) for end, (kind, back) in _automaton().iter(value.decode("latin-1")) if end >= back]
     for at, kind in sorted(hits):
-        if at >= reach and (n := VALIDATORS[kind](data, at)):
+        if at >= reach and (n := VALIDATORS[kind](held, at)):
             found.append((kind, at, n))
             reach = at + n
     return found
@@ -274,20 +321,25 @@ def as_samples(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
 def read_samples(media: DataFrame, keep: list[str], value_col: str = "media", declared: str = "application/octet-stream", budget: int = 1 << 20) -> DataFrame:
     """The columns of keep and payload (binary; null where no sample format is found), feature: what sniffing says of
-    the value, as the corrected type, its span, the bytes behind it and the carved spans."""
+    the value, as the corrected type, its span, the bytes behind it and the carved spans; and carved, an array of the
+    kind, start, length and bytes of what lies within the samples."""
+
+    pieces = pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int64()), ("length", pa.int64()), ("bytes", pa.binary())]))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches, value_col, budget):
-            payloads, features = [], []
+            payloads, features, carved = [], [], []
             for value in part.column(value_col).to_pylist():
                 found = sniff(value) if value else []
                 own = found[0] if found and found[0][1] == 0 else (None, 0, 0)
                 reader = {"audio/wav": wav_samples, "image/x-portable-graymap": graymap_samples}.get(own[0])
                 payloads.append(reader(memoryview(value)) if reader else None)
                 # what lies within the samples is looked for as well: the object at byte 0 hides it otherwise
-                inner = [(k, a, n) for k, a, n in (sniff(bytes(payloads[-1])) if payloads[-1] is not None else found[1:])]
+                within = value if payloads[-1] is None else bytes(payloads[-1])
+                inner = found[1:] if payloads[-1] is None else sniff(within)
+                carved.append([{"kind": k, "start": a, "length": n, "bytes": within[a : a + n]} for k, a, n in inner])
                 features.append(f"{declared}>{own[0]};length={own[2]};trailing={len(value or b'') - own[2]};carved=" + ",".join(f"{k}@{a}+{n}" for k, a, n in inner))
-            yield pa.RecordBatch.from_arrays([*(part.column(c) for c in keep), pa.array(payloads, pa.binary()), pa.array(features, pa.string())], [*keep, "payload", "feature"])
+            yield pa.RecordBatch.from_arrays([*(part.column(c) for c in keep), pa.array(payloads, pa.binary()), pa.array(features, pa.string()), pa.array(carved, pieces)], [*keep, "payload", "feature", "carved"])
 
     shape = ", ".join(f"`{c}` {media.schema[c].dataType.simpleString()}" for c in keep)
-    return media.select(*dict.fromkeys([*keep, value_col])).mapInArrow(run, f"{shape}, payload binary, feature string")
+    return media.select(*dict.fromkeys([*keep, value_col])).mapInArrow(run, f"{shape}, payload binary, feature string, carved array<struct<kind:string,start:bigint,length:bigint,bytes:binary>>")
