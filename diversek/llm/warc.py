@@ -51,8 +51,10 @@ def record(kind: str, page: int | None, refers: int | None, url: str, date: str,
     return "\r\n".join([*lines, f"Content-Length: {len(block)}", "", ""]).encode() + block
 
 
-def write_archives(pages: DataFrame, path: str, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", date: str = "2024-01-01T00:00:00Z", records_per_file: int = 8000, budget: int = 4 << 20) -> None:
-    """Writes the records as .warc text files below path, which may be in any store that Spark reaches."""
+def write_archives(pages: DataFrame, path: str, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", date: str = "2024-01-01T00:00:00Z", file_bytes: int = 16 << 20, budget: int = 4 << 20) -> None:
+    """Writes the records as .warc text files below path, which may be in any store that Spark reaches.
+
+    A file has file_bytes at most, or one record, so a reader's memory is bounded by the longest record."""
     spark = pages.sparkSession
     html = F.coalesce(F.col(html_col), F.lit(""))
     rows = pages.select(F.col(id_col).alias("page"), F.col(url_col).alias("url"), html.alias("html"), F.sha1(html).alias("digest"))
@@ -61,17 +63,22 @@ def write_archives(pages: DataFrame, path: str, id_col: str = "page_id", url_col
     joined = rows.join(F.broadcast(shared) if shared.count() <= BROADCAST_ROWS else shared, F.col("digest") == F.col("same"), "left").drop("same", "digest")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        volume, filled = 0, 0
         for part in slices(batches, "html", budget):
-            out = []
+            out, volumes = [], []
             for row in part.to_pylist():
                 payload = row["html"].encode()
                 again = row["first"] is not None and row["page"] != row["first"]
                 url = re.sub(r"[\x00-\x20]", "", row["url"] or "")
                 out.append(record("revisit" if again else "response", row["page"], row["first"], url, date, payload, bare(hashlib.sha1(payload).digest())))
-            yield pa.RecordBatch.from_arrays([pa.array(out, pa.binary())], ["value"])
+                if filled and filled + len(out[-1]) > file_bytes:
+                    volume, filled = volume + 1, 0
+                filled += len(out[-1]) + 4
+                volumes.append(volume)
+            yield pa.RecordBatch.from_arrays([pa.array(volumes, pa.int32()), pa.array(out, pa.binary())], ["volume", "value"])
 
-    # the closing line ends are the writer's line separator
-    joined.mapInArrow(run, "value binary").select(F.col("value").cast("string")).write.option("lineSep", "\r\n\r\n").option("maxRecordsPerFile", records_per_file).mode("overwrite").text(path)
+    # the closing line ends are the writer's line separator; each task writes a file for each of its volumes
+    joined.mapInArrow(run, "volume int, value binary").select("volume", F.col("value").cast("string")).write.option("lineSep", "\r\n\r\n").partitionBy("volume").mode("overwrite").text(path)
 
 
 _HEAD = re.compile(rb"WARC/1\.[01]\r\n((?:[!#$%&'*+.^_`|~0-9A-Za-z-]+:[^\r\n]*\r\n)+)\r\n")
@@ -157,7 +164,7 @@ def salvage(data: bytes) -> tuple[list[tuple[int, dict, bytes]], list[tuple[int,
 def read_archives(spark: SparkSession, path: str, payloads: bool = True) -> DataFrame:
     """One row for each record and for each gap below path: file, offset, kind (record type, or gap), page_id,
     refers_to, url, payload_bytes, payload_digest (bare), payload (null for revisits, or unless asked for), gap_bytes,
-    reason. A file is read by one task as a whole; write_archives bounds its records."""
+    reason. A file is read by one task as a whole; write_archives bounds its bytes."""
     shape = "file string, offset bigint, kind string, page_id bigint, refers_to bigint, url string, payload_bytes bigint, payload_digest string, payload binary, gap_bytes bigint, reason string"
 
     def number(field: str | None) -> int | None:
@@ -182,7 +189,7 @@ def read_archives(spark: SparkSession, path: str, payloads: bool = True) -> Data
                 for k in range(0, len(rows), 2000):
                     yield pa.RecordBatch.from_pylist(rows[k : k + 2000], schema=schema)
 
-    return spark.read.format("binaryFile").load(path).select("path", "content").mapInArrow(run, shape)
+    return spark.read.format("binaryFile").option("recursiveFileLookup", "true").load(path).select("path", "content").mapInArrow(run, shape)
 
 
 def archived(pages: DataFrame, **options) -> DataFrame:
