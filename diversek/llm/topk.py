@@ -91,9 +91,12 @@ def retrieve(query: np.ndarray, query_length: np.ndarray, floor: np.ndarray, vec
             yield row, keep, _products(query[row : row + 1], vectors[keep])[0]
 
 
-def top_k(vectors: DataFrame, is_query: Column, k: int = 5, scale: float = 256.0, id_col: str = "vec_id", vector_col: str = "embedding", bucket_rows: int = 2048, block_rows: int = 256, groups: int = 64) -> DataFrame:
+def top_k(vectors: DataFrame, is_query: Column, k: int = 5, scale: float = 256.0, id_col: str = "vec_id", vector_col: str = "embedding", bucket_rows: int = 2048, block_rows: int = 256, groups: int = 64, bucket_bytes: int = 32 << 20) -> DataFrame:
     """query_id, rank (from 1), id, score: the k best inner products of floor(scale * x) of every query row with the
-    other rows."""
+    other rows.
+
+    A bucket has bucket_rows rows, and more where there are many (the fewer buckets, the fewer copies of the queries), up
+    to bucket_bytes of a task's memory."""
     spark = vectors.sparkSession
     ints = F.transform(F.col(vector_col), lambda x: F.floor(F.lit(scale) * x.cast("double")).cast("double"))
     fit = F.col(vector_col).isNotNull() & (F.size(vector_col) > 0) & F.forall(F.col(vector_col), lambda x: x.isNotNull() & ~F.isnan(x.cast("double")) & (F.abs(x.cast("double")) < float("inf")))
@@ -106,22 +109,23 @@ def top_k(vectors: DataFrame, is_query: Column, k: int = 5, scale: float = 256.0
         return spark.createDataFrame([], shape).select("query_id", "rank", F.col("id").alias(id_col), "score")
     # groups of lengths, long ones first, and within each as many buckets as its rows need
     parts = min(groups, -(-total // bucket_rows))
+    rows_of = lambda d: max(bucket_rows, min(total // 512, bucket_bytes // (8 * d)))
     edges = sorted(set(rows.agg(F.percentile_approx("length", [k_ / parts for k_ in range(1, parts)] or [0.5], 10_000)).first()[0]), reverse=True)
     group = F.lit(0)
     for edge in edges if parts > 1 else []:
         group = group + F.when(F.col("length") < edge, 1).otherwise(0)
     grouped = rows.withColumn("g", group)
     sizes = grouped.groupBy("d", "g").agg(F.count("*").alias("n"), F.max("length").alias("longest")).collect()  # at most groups rows a dimension
-    buckets = spark.createDataFrame([(r["d"], r["g"], -(-r["n"] // bucket_rows), float(r["longest"])) for r in sizes], "d int, g int, c int, longest double")
+    buckets = spark.createDataFrame([(r["d"], r["g"], -(-r["n"] // rows_of(r["d"])), float(r["longest"])) for r in sizes], "d int, g int, c int, longest double")
     member = grouped.join(F.broadcast(buckets.drop("longest")), ["d", "g"]).withColumn("s", F.pmod(F.xxhash64("id", "v"), F.col("c")).cast("int"))
     # the group of each dimension that the first thresholds come from
     first = {d: min(r["g"] for r in sizes if r["d"] == d) for d in {r["d"] for r in sizes}}
-    firsts = spark.createDataFrame(list(first.items()), "d int, g int")
+    firsts = spark.createDataFrame([(r["d"], r["g"], -(-r["n"] // rows_of(r["d"]))) for r in sizes if first[r["d"]] == r["g"]], "d int, g int, c int")
     blocks = max(1, asked // block_rows)
     query = rows.filter("asks").groupBy("id", "d").agg(F.min("v").alias("v")).withColumn("length", F.sqrt(F.aggregate("v", F.lit(0.0), lambda s, x: s + x * x)))
     query = written(query.withColumn("block", F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int")), "asked")
 
-    def answered(sent: DataFrame) -> DataFrame:
+    def answered(sent: DataFrame, member: DataFrame) -> DataFrame:
         """The k best of each query in each bucket that it is sent to."""
         left = sent.select("d", "g", "s", "block", "id", "v", "length", "floor")
         right = member.select("d", "g", "s", F.lit(-1).alias("block"), "id", "v", "length", F.lit(None).cast("double").alias("floor"))
@@ -180,11 +184,13 @@ def top_k(vectors: DataFrame, is_query: Column, k: int = 5, scale: float = 256.0
     def ranked(found: DataFrame) -> DataFrame:
         return found.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= k)
 
-    lead = firsts.withColumn("s", F.lit(0))
-    seeds = ranked(answered(query.withColumn("floor", F.lit(None).cast("double")).join(F.broadcast(lead), "d")))
+    # each block of queries asks one bucket of that group, so all of its buckets share the work; no other rows are sent
+    asking = query.withColumn("floor", F.lit(None).cast("double")).join(F.broadcast(firsts), "d").withColumn("s", F.pmod(F.xxhash64("block"), F.col("c")).cast("int"))
+    leading = member.join(F.broadcast(firsts.select("d", "g")), ["d", "g"], "left_semi")
+    seeds = ranked(answered(asking, leading))
     floors = written(seeds.groupBy("query_id").agg(F.when(F.count("*") >= k, F.min("score")).cast("double").alias("floor")), "floors")
     with_floor = query.join(floors, F.col("id") == F.col("query_id"), "left").drop("query_id")
     # a group too short to reach the floor is not sent the query; the others' buckets all are
     able = F.col("floor").isNull() | (F.col("floor") <= 0) | (F.col("floor") <= F.col("length") * F.col("longest") * (1 + 1e-9))
     sent = with_floor.join(F.broadcast(buckets), "d").filter(able).withColumn("s", F.explode(F.sequence(F.lit(0), F.col("c") - 1)))
-    return ranked(answered(sent)).select("query_id", "rank", F.col("id").alias(id_col), "score")
+    return ranked(answered(sent, member)).select("query_id", "rank", F.col("id").alias(id_col), "score")
