@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import bpe, langmodel, language, media, packing, pii, simhash, substring, topk, warc
-from .common import table
+from .common import table, written
 
 
 def op1_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -43,7 +43,7 @@ def op6_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_pii_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = pii.surrogates(table(spark, sf_dir, "documents"))
+    found = pii.surrogates(table(spark, sf_dir, "documents"), key="the query's own key")
     return found.select("doc_id", "text", "n_entities", F.array_join("kinds", ",").alias("kinds"))
 
 
@@ -54,12 +54,13 @@ def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_media_sniffing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    stored = media.as_samples(table(spark, sf_dir, "documents"))
+    stored = written(media.as_samples(table(spark, sf_dir, "documents")), "media")
     stored = stored.withColumn("media_bytes", F.octet_length("media").cast("bigint")).withColumn("media_sha256", F.sha2("media", 256))
     read = media.read_samples(stored, ["doc_id", "n_bytes", "media_bytes", "media_sha256"])
     return read.select(
         "doc_id", "n_bytes", F.octet_length("payload").cast("bigint").alias("payload_bytes"), F.sha2("payload", 256).alias("payload_sha256"),
         F.crc32(F.expr("substring(payload, greatest(octet_length(payload) - 31, 1), 32)")).alias("tail_crc32"), "media_bytes", "media_sha256", "feature",
+        F.size("carved").alias("n_carved"), F.transform("carved", lambda c: F.sha2(c["bytes"], 256)).alias("carved_sha256"),
     )
 
 
