@@ -11,6 +11,11 @@ start so that they overflow beyond the radius; columns are abandoned as soon as
 A block gives a spanning star of each linked group, never its pairs, and the stars are joined into components by
 contraction rounds on tables in the shared folder. Hot buckets are split into sub-blocks that meet pairwise.
 
+For near copies at a stated similarity the fingerprints only propose: a block gives a spanning forest of least distances
+instead, whose edges are the likeliest to hold up, and each edge is verified on the two sets of shingles. The text of an
+edge's node of lower degree goes to the other one, which holds its own set once for some hundreds of edges; so a group
+of thousands costs as many comparisons as it has members, and no task gets all of them.
+
 Null and empty texts have fingerprint zero, linked like any other. Rows of one id and equal text are one document;
 rows with a null id keep their fingerprint and get the component of an equal one, or null. Columns other than the id
 and the text are not read. An empty table gives an empty result.
@@ -27,7 +32,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import binaries, give_back, slices, written
+from .common import binaries, give_back, mixed, raw, slices, word_hashes, words, written
 
 
 def shingle_bits(text: bytes, words: int, bits: int) -> np.ndarray:
@@ -118,6 +123,31 @@ def stars(block: np.ndarray, radius: int) -> np.ndarray:
     return label
 
 
+def forest(block: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
+    """Edges (two arrays of numbers) of a spanning forest of least distances over the block's linked fingerprints."""
+    pairs = [np.concatenate(p) for p in linked(block, radius)]
+    if not pairs:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    nodes = np.unique(np.concatenate(pairs))
+    lanes, far = np.ascontiguousarray(block[nodes]).view(np.uint64), np.uint16(0xFFFF)
+    best, parent, todo = np.full(len(nodes), far), np.zeros(len(nodes), np.int64), np.ones(len(nodes), bool)
+    edges = []
+    for _ in range(len(nodes)):
+        at = int(np.where(todo, best, far).argmin())
+        if not todo[at]:  # what is left hangs on nothing so far
+            at = int(todo.argmax())
+        if best[at] < far:
+            edges.append((parent[at], at))
+        todo[at] = False
+        distance = np.bitwise_count(lanes ^ lanes[at]).sum(axis=1, dtype=np.uint16)
+        nearer = todo & (distance <= radius) & (distance < best)
+        best[nearer], parent[nearer] = distance[nearer], at
+    if not edges:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    a, b = np.array(edges).T
+    return nodes[np.minimum(a, b)], nodes[np.maximum(a, b)]
+
+
 def exact_tables(radius: int, bits: int, classes: int) -> list[list[int]]:
     """Bit positions of each table such that a pair within the radius agrees in one at least."""
     blocks = radius + 1
@@ -138,8 +168,9 @@ def sampled_tables(share: float, bits: int, classes: int, miss: float = 0.01, le
     return [draw.choice(bits, width, replace=False).tolist() for _ in range(tables)]
 
 
-def class_links(classes: DataFrame, radius: int, tables: list[list[int]], bits: int, split: int = 1024) -> DataFrame:
-    """a, b: spanning stars of what is linked among the classes (columns node bigint, fp binary)."""
+def class_links(classes: DataFrame, radius: int, tables: list[list[int]], bits: int, split: int = 1024, nearest: bool = False) -> DataFrame:
+    """a, b: spanning stars of what is linked among the classes (columns node bigint, fp binary); or, with nearest,
+    spanning forests of least distances."""
 
     def keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         weights = [1 << np.arange(len(t), dtype=np.int64) for t in tables]
@@ -156,6 +187,9 @@ def class_links(classes: DataFrame, radius: int, tables: list[list[int]], bits:
             node, fp = np.concatenate(nodes), np.concatenate(fps)
             order = np.argsort(node, kind="stable")
             node, fp = node[order], fp[order]
+            if nearest:
+                a, b = forest(fp, radius)
+                return pa.RecordBatch.from_arrays([pa.array(node[a]), pa.array(node[b])], ["a", "b"])
             label = stars(fp, radius)
             far = np.flatnonzero(label != np.arange(len(label)))
             return pa.RecordBatch.from_arrays([pa.array(node[label[far]]), pa.array(node[far])], ["a", "b"])
@@ -235,15 +269,114 @@ def near_duplicates(docs: DataFrame, words: int = 3, radius: int = 3, bits: int
     return prints.join(groups, F.col("fp") == F.col("of"), "left").select(id_col, "fp", "component_id")
 
 
-#: For five-word shingles at a Jaccard similarity of 0.8: cosine 2s / (1 + s), so 0.152 of the bits differ on average.
-#: With 256 bits the radius of 44 is 39 and one standard deviation more.
-SIMILAR = {"words": 5, "bits": 256, "radius": 44, "share": math.acos(2 * 0.8 / 1.8) / math.pi}
+_LOWER = np.arange(256, dtype=np.uint8)
+_LOWER[65:91] += 32
+_FACTOR = np.uint64(0x9E3779B97F4A7C15)
+
+
+def shingle_sets(column: pa.Array, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of each text the distinct hashes of its shingles in order (one array, and where each text begins, with the total
+    at the end), and the hashes of all its words in turn (two numbers a text). Fewer words than width are one shingle."""
+    data, offsets = raw(column)
+    data = _LOWER[data]
+    begin, end, first = words(data, offsets)
+    hashes, n = word_hashes(data, begin, end), len(begin)
+    row = np.repeat(np.arange(len(column)), np.diff(first))
+    place, rest, grams = np.arange(n) - first[:-1][row], first[1:][row] - np.arange(n), np.zeros(n, np.uint64)
+    for k in range(min(width, n)):
+        grams[: n - k] = np.where(rest[: n - k] > k, grams[: n - k] * _FACTOR + hashes[k:], grams[: n - k])
+    lead = first[:-1][np.diff(first) > 0]
+    whole = rest >= width
+    whole[lead] = True
+    grams, row = mixed(grams[whole]), row[whole]
+    order = np.lexsort((grams, row))
+    grams, row = grams[order], row[order]
+    new = np.concatenate([[True], (grams[1:] != grams[:-1]) | (row[1:] != row[:-1])]) if len(grams) else np.zeros(0, bool)
+    grams, row = grams[new], row[new]
+    # a polynomial of the words for each of two factors: texts of equal words have equal ones
+    texts = np.zeros((len(column), 2), np.uint64)
+    for k, salt in enumerate((np.uint64(0xD6E8FEB86659FD93), np.uint64(0xC2B2AE3D27D4EB4F))):
+        if len(lead):
+            texts[np.diff(first) > 0, k] = np.add.reduceat(mixed(hashes ^ mixed(place.astype(np.uint64) * _FACTOR + salt)), lead)
+    return grams, np.searchsorted(row, np.arange(len(column) + 1)), texts.view(np.int64)
+
+
+def set_fingerprints(docs: DataFrame, width: int, bits: int, id_col: str, text_col: str, budget: int = 1 << 18) -> DataFrame:
+    """id, hi, lo (equal for equal words), fp (binary): SimHash over each text's distinct shingles, bits times."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in slices(batches, "text", budget):
+            give_back()
+            grams, first, texts = shingle_sets(part.column("text"), width)
+            out, filled = np.zeros((part.num_rows, bits), bool), np.flatnonzero(np.diff(first))
+            if len(filled):
+                lanes = np.stack([mixed(grams ^ np.uint64((k + 1) * 0xD1B54A32D192ED03 & 0xFFFFFFFFFFFFFFFF)) for k in range(bits // 64)], axis=1)
+                planes = np.unpackbits(lanes.view(np.uint8).reshape(len(grams), bits // 8), axis=1, bitorder="little")
+                out[filled] = 2 * np.add.reduceat(planes, first[:-1][filled], axis=0, dtype=np.int32) > np.diff(first)[filled, None]
+            packed = np.packbits(out, axis=1, bitorder="little")
+            yield pa.RecordBatch.from_arrays([part.column("id"), pa.array(texts[:, 0]), pa.array(texts[:, 1]), binaries([r.tobytes() for r in packed])], ["id", "hi", "lo", "fp"])
+
+    return docs.select(F.col(id_col).cast("bigint").alias("id"), F.col(text_col).cast("binary").alias("text")).mapInArrow(run, "id bigint, hi bigint, lo bigint, fp binary")
+
+
+def verified(edges: DataFrame, docs: DataFrame, similarity: float, width: int, id_col: str, text_col: str, split: int = 256, budget: int = 1 << 18) -> DataFrame:
+    """The edges (a, b: ids) whose texts share that part of all their distinct shingles, or more.
+
+    Rows of one id are one document, which is as similar as the most similar of its texts."""
+    degree = edges.select(F.col("a").alias("x")).unionByName(edges.select(F.col("b").alias("x"))).groupBy("x").agg(F.count("*").alias("n"))
+    at_a, at_b = degree.select(F.col("x").alias("a"), F.col("n").alias("na")), degree.select(F.col("x").alias("b"), F.col("n").alias("nb"))
+    met = edges.join(at_a, "a").join(at_b, "b")
+    swap = F.col("na") < F.col("nb")
+    # home has the higher degree; its edges are dealt to as many parts as they need
+    dealt = met.select(F.when(swap, F.col("b")).otherwise(F.col("a")).alias("home"), F.when(swap, F.col("a")).otherwise(F.col("b")).alias("leaf"), F.ceil(F.greatest("na", "nb") / split).cast("int").alias("parts"))
+    dealt = written(dealt.withColumn("part", F.pmod(F.xxhash64("leaf"), F.col("parts")).cast("int")), "near-edges")
+    homes = dealt.select(F.col("home").alias("node"), "home", "part", F.lit(0).alias("kind")).distinct()
+    roles = homes.unionByName(dealt.select(F.col("leaf").alias("node"), "home", "part", F.lit(1).alias("kind")))
+    texts = docs.select(F.col(id_col).cast("bigint").alias("id"), F.col(text_col).cast("binary").alias("text"))
+    sent = texts.join(roles, F.col("id") == F.col("node")).select("home", "part", "kind", "node", "text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        home, own = None, []
+        for batch in slices(batches, "text", budget):
+            give_back()
+            grams, first, _ = shingle_sets(batch.column("text"), width)
+            a, b = [], []
+            for row, (to, part, kind, node) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("home", "part", "kind", "node")), strict=True)):
+                these = grams[first[row] : first[row + 1]]
+                if home != (to, part):
+                    home, own = (to, part), []
+                if not kind:
+                    own.append(these.copy())
+                    continue
+                for other in own:
+                    small, large = sorted((len(these), len(other)))
+                    if small < similarity * large * (1 - 1e-12):
+                        continue
+                    both = len(np.intersect1d(these, other, assume_unique=True))
+                    if both >= similarity * (small + large - both) * (1 - 1e-12):
+                        a.append(min(to, node))
+                        b.append(max(to, node))
+                        break
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+
+    return sent.repartition("home", "part").sortWithinPartitions("home", "part", "kind").mapInArrow(run, "a bigint, b bigint")
 
 
-def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
+def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, similarity: float = 0.8, bits: int = 256) -> DataFrame:
     """The rows whose id is the least of its group, by default at five words and a similarity of 0.8; all columns stay.
 
-    Rows with a null id stay."""
-    marked = near_duplicates(docs, id_col=id_col, text_col=text_col, **(options or SIMILAR))
-    gone = marked.filter(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias("_gone")).distinct()
-    return docs.join(written(gone, "gone"), F.col(id_col) == F.col("_gone"), "left_anti")
+    Texts of equal words are one class. Fingerprints that differ in as many bits as the similarity makes likely (2.6
+    standard deviations more than the mean) propose pairs of classes, the shingle sets decide. Rows of one id are one
+    document and stay or go together; rows with a null id stay."""
+    share = math.acos(2 * similarity / (1 + similarity)) / math.pi
+    radius = math.ceil(bits * share + 2.6 * math.sqrt(bits * share * (1 - share)))
+    prints = written(set_fingerprints(docs, width, bits, id_col, text_col), "near-fingerprints")
+    classes = written(prints.filter("id is not null").groupBy("hi", "lo", "fp").agg(F.min("id").alias("node")), "near-classes")
+    proposed = class_links(classes, radius, sampled_tables(share, bits, classes.count()), bits, nearest=True).filter("a <> b").distinct()
+    roots = components(verified(written(proposed, "near-proposed"), docs, similarity, width, id_col, text_col))
+    # a class whose least id is its group's least keeps that id alone
+    groups = classes.join(roots, "node", "left").select(F.col("hi").alias("hi0"), F.col("lo").alias("lo0"), F.coalesce("root", "node").alias("root"))
+    gone = prints.join(groups, (F.col("hi") == F.col("hi0")) & (F.col("lo") == F.col("lo0"))).filter("id <> root").select(F.col("id").alias("gone")).distinct()
+    gone = written(gone, "near-gone")
+    gone = gone.select(F.col("gone").alias(f"gone_{'_'.join(docs.columns)}"))  # no column of docs has this name
+    return docs.join(gone, F.col(id_col).cast("bigint") == F.col(gone.columns[0]), "left_anti")
