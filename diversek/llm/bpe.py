@@ -236,6 +236,13 @@ def encode_texts(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe, pieces, pattern_ = _pieces(path, pattern)
+        try:
+            yield from coded(batches, bpe, pieces, pattern_)
+        finally:
+            pieces.clear()
+            give_back()
+
+    def coded(batches: Iterator[pa.RecordBatch], bpe: RankBpe, pieces: PieceTable, pattern_: regex.Pattern) -> Iterator[pa.RecordBatch]:
         for part in slices(batches, text_col, budget):
             rows = pieces.numbered(pattern_.findall(t) if t else [] for t in part.column(text_col).to_pylist())
             give_back()

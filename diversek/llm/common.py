@@ -152,16 +152,17 @@ def stretched(starts: np.ndarray, counts: np.ndarray) -> np.ndarray:
 
 
 class PieceTable:
-    """Numbers text pieces and keeps the token ids of each; forgets all at a slice's end once it holds most pieces.
+    """Numbers text pieces and keeps the token ids of each; forgets all at a slice's end once it holds most pieces. A task
+    that ends must clear() it, or its worker holds it on while other tasks need the memory.
 
     encode takes a list of new pieces and gives their ids, one flat array and the count of each.
     """
 
     def __init__(self, encode: Callable[[list[str]], tuple[np.ndarray, np.ndarray]], most: int = 400_000):
         self.encode, self.most = encode, most
-        self._clear()
+        self.clear()
 
-    def _clear(self) -> None:
+    def clear(self) -> None:
         outer = self
 
         class Numbers(dict):
@@ -176,7 +177,7 @@ class PieceTable:
     def numbered(self, texts: Iterator[list[str]]) -> list[np.ndarray]:
         """The numbers of each text's pieces; the ids of new pieces are found for all texts at once."""
         if len(self.numbers) > self.most:
-            self._clear()
+            self.clear()
         at = self.numbers.__getitem__
         rows = [np.fromiter(map(at, pieces), np.int32, len(pieces)) for pieces in texts]
         for k in range(0, len(self.fresh), 20_000):

@@ -122,7 +122,7 @@ def _tokens(path: str) -> PieceTable:
         source[other] = len(words) + np.arange(len(other))
         return flat[stretched(start[source], count[source])], count[source]
 
-    return PieceTable(encode, 400_000)
+    return PieceTable(encode, 200_000)
 
 
 #: The tokenizer drops white space and never joins across it, so a text's ids are those of its words in turn. Within a
@@ -132,7 +132,7 @@ _LETTERS = re.compile(r"[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+")
 _WORD = re.compile(r"(?:(?<=[ \t\n\r])|(?<=\A))[A-Za-zÀ-ÖØ-öø-ÿ]+(?=[ \t\n\r!-/:-@\[-`{-~]|\Z)|[^ \t\n\r]+")
 
 
-def pack(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, id_col: str = "doc_id", text_col: str = "text", block_windows: int = 64, budget: int = 6 << 20) -> DataFrame:
+def pack(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, id_col: str = "doc_id", text_col: str = "text", block_windows: int = 64, budget: int = 4 << 20) -> DataFrame:
     """One row for each piece of a document: id, start, length, ids (binary, little-endian unsigned 32-bit), doc_tokens,
     sequence_id, offset.
 
@@ -141,7 +141,15 @@ def pack(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, id_col: str
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table, sequence = _tokens(tokenizer), TaskContext.get().partitionId() << 32
+        table = _tokens(tokenizer)
+        try:
+            yield from laid_out(batches, table)
+        finally:
+            table.clear()
+            give_back()
+
+    def laid_out(batches: Iterator[pa.RecordBatch], table: PieceTable) -> Iterator[pa.RecordBatch]:
+        sequence = TaskContext.get().partitionId() << 32
         rows: list[tuple] = []  # id, start, ids, doc_tokens, sequence, offset
         waiting: list[tuple] = []  # id, start, ids, doc_tokens
         held = 0
