@@ -7,6 +7,7 @@ import gzip
 import hashlib
 import random
 import re
+import time
 import zlib
 
 import numpy as np
@@ -360,7 +361,7 @@ ENTITIES = [
 
 def test_surrogates(spark):
     rows = spark.createDataFrame([(k, t, "x", 0) for k, t in enumerate(ENTITIES)], DOCS)
-    got = {r["doc_id"]: r for r in pii.surrogates(rows).collect()}
+    got = {r["doc_id"]: r for r in pii.surrogates(rows, "k").collect()}
     again = {r["doc_id"]: r for r in pii.surrogates(rows, key="other").collect()}
     assert got[4]["text"] is None and got[5]["text"] == "" and got[7]["text"] == ENTITIES[7]
     for k, kinds in ((0, ["phone", "phone", "email", "email"]), (1, ["ip", "card", "card", "card"]), (2, ["access_key", "secret", "secret"]), (3, ["name", "name", "iban"]), (6, ["ip"]), (8, ["ssn"])):
@@ -378,23 +379,79 @@ def test_surrogates(spark):
     iban = re.search(r"DE[\d ]+", got[3]["text"])[0].replace(" ", "")
     assert int(iban[4:] + "1314" + iban[2:4]) % 97 == 1
     assert re.search(r"Mrs\. [A-Z][a-z]*a [A-Z][a-z]*t and Señor [A-Z]\w*z", got[3]["text"])
-    assert pii.surrogates(empty(spark)).count() == 0
+    assert pii.surrogates(empty(spark), "k").count() == 0
 
 
 def test_surrogates_are_distinct_and_no_real_entity(spark):
     many = [f"{a}.{b}.7.{c}" for a in range(10, 14) for b in range(20) for c in range(20)]
-    out = pii.surrogates(spark.createDataFrame([(k, m, "x", 0) for k, m in enumerate(many)], DOCS)).select("text").collect()
+    out = pii.surrogates(spark.createDataFrame([(k, m, "x", 0) for k, m in enumerate(many)], DOCS), "k").select("text").collect()
     new = {r["text"] for r in out}
     assert len(new) == len(many) and not new & set(many)
 
 
-def test_collisions_take_another_turn(spark):
-    # a format of one digit has ten members: every surrogate of the full set is a real one
+def test_collisions_take_another_turn_and_a_mask_in_the_end(spark):
+    # three of the ten members of a format of one digit that moves; all ten members, which leave no other
     few = spark.createDataFrame([("ssn", f"00000000{d}") for d in range(3)], "kind string, who string")
     turns = {r["who"]: r["turn"] for r in pii.collisions(few, "k").collect()}
     made = few.join(spark.createDataFrame([(w, t) for w, t in turns.items()] or [("", 1)], "who string, turn int"), "who", "left")
     new = [r["n"] for r in made.select(pii.replacement(F.col("kind"), F.col("who"), "k", F.coalesce("turn", F.lit(1))).alias("n")).collect()]
     assert len(set(new)) == 3
+    full = spark.createDataFrame([("ssn", str(d)) for d in range(10)], "kind string, who string")
+    turns = {r["who"]: r["turn"] for r in pii.collisions(full, "k").collect()}
+    assert turns == {str(d): pii.LAST_TURN + 1 for d in range(10)}
+    masks = [r["n"] for r in full.select(pii.replacement(F.col("kind"), F.col("who"), "k", F.lit(pii.LAST_TURN + 1)).alias("n")).collect()]
+    assert len(set(masks)) == 10 and all(re.fullmatch(r"\[ssn-[0-9a-f]{16}\]", m) for m in masks)
+
+
+REFUSED_ONCE = ["Password: __________", "Κύριος Άς ήρθε", "Mr Al, Mr El, Mr Il, Mr Ol, Mr Ul", "Herr Šč kam", "_@-.--", "password=________ token: ++++++++++", "Mr Ňň"]
+
+
+def test_no_input_is_refused(spark):
+    rows = spark.createDataFrame([(k, t, "x", 0) for k, t in enumerate(REFUSED_ONCE)], DOCS)
+    got = {r["doc_id"]: r for r in pii.surrogates(rows, "k").collect()}
+    assert got[0]["text"] == REFUSED_ONCE[0] and got[5]["text"] == REFUSED_ONCE[5]  # nothing to hide
+    assert "Άς" not in got[1]["text"] and "Šč" not in got[3]["text"] and "Ňň" not in got[6]["text"]
+    names = re.findall(r"Mr ([^,]+)", got[2]["text"])
+    assert len(set(names)) == 5 and not set(names) & {"Al", "El", "Il", "Ol", "Ul"}
+
+
+def test_bare_mentions_follow_the_name(spark):
+    texts = ["Mr John Smith came. John Smith left; Smith's car, Smithson and john smith stay.", "John Smith is not introduced here.", "My name is Ana López. Frau López, Ana López.", "Name: Jean-Paul O'Neil and O'Neil"]
+    got = {r["doc_id"]: r for r in pii.surrogates(spark.createDataFrame([(k, t, "x", 0) for k, t in enumerate(texts)], DOCS), "k").collect()}
+    first, last, again, surname = re.fullmatch(r"Mr (\w+) (\w+) came\. (\w+ \w+) left; (\w+)'s car, Smithson and john smith stay\.", got[0]["text"]).groups()
+    assert again == f"{first} {last}" and surname == last and "John" not in got[0]["text"] and last[-1] == "h"
+    assert got[1]["text"] == texts[1] and got[0]["n_entities"] == 3
+    whole, title, bare = re.fullmatch(r"My name is (\w+ \w+)\. Frau (\w+), (\w+ \w+)\.", got[2]["text"]).groups()
+    assert whole == bare and whole.split()[1] == title and whole.split()[0][-1] == "a"
+    assert re.fullmatch(r"Name: [A-Z][a-z]+-[A-Z][a-z]+ [A-Z]'[A-Z][a-z]+ and [A-Z]'[A-Z][a-z]+", got[3]["text"])
+
+
+def test_surrogates_of_random_entities_and_exhausted_formats(spark):
+    """Each text is one entity between marks: what comes out is compared with all that went in."""
+    rng = random.Random(12)
+    digits = lambda n: "".join(rng.choice("0123456789") for _ in range(n))
+    made = {
+        "email": [f"{a}@{b}.com" for a in "abcdefghijklmnopqrstuvwxyz" for b in "xyz"] + [f"user{digits(3)}.{digits(2)}@mail{digits(1)}.example.org" for _ in range(60)],
+        "ip": [f"{rng.randrange(256)}.{rng.randrange(256)}.{rng.randrange(256)}.{rng.randrange(256)}" for _ in range(60)],
+        "phone": [f"{digits(3)}-{digits(3)}-{digits(4)}" for _ in range(60)],
+        "ssn": [f"{digits(3)}-{digits(2)}-{digits(4)}" for _ in range(60)],
+        "card": [f"4{digits(15)}" for _ in range(60)],
+        "name": [f"Mr {a}{b}" for a in "AEIOU" for b in "lnrst"] + ["Mrs " + rng.choice("BDFK") + "".join(rng.choice("aeiounrlt") for _ in range(6)) for _ in range(60)],
+        "secret": ["password=" + digits(12) for _ in range(60)],
+    }
+    entities = [(kind, e) for kind, all_ in made.items() for e in dict.fromkeys(all_)]
+    rows = [(k, f"<{e}>", "x", 0) for k, (_, e) in enumerate(entities)] * 2  # every row twice
+    out = {}
+    for r in pii.surrogates(spark.createDataFrame(rows, DOCS).repartition(3), "k").collect():
+        kind, e = entities[r["doc_id"]]
+        assert r["text"][0] == "<" and r["text"][-1] == ">" and r["kinds"] == [kind]
+        assert out.setdefault((kind, e), r["text"][1:-1]) == r["text"][1:-1]  # equal entities, equal surrogates
+    shapes = {"ip": r"(\d{1,3}\.){3}\d{1,3}", "phone": r"\d{3}-\d{3}-\d{4}", "ssn": r"\d{3}-\d{2}-\d{4}", "card": r"\d{16}", "email": r"[\w.]+@[\w.]+\.(com|org)", "secret": r"password=\d{12}", "name": r"Mrs? [A-Z][a-z]+"}
+    for kind in made:
+        real, new = {e for k, e in out if k == kind}, [v for (k, _), v in out.items() if k == kind]
+        assert len(set(new)) == len(real) and not set(new) & real
+        assert all(re.fullmatch(shapes[kind], v) for v in new)
+    assert all(a.split()[0] == b.split()[0] and a[-1] == b[-1] for (k, a), b in out.items() if k == "name")
 
 
 # ---- SimHash
@@ -472,6 +529,73 @@ def test_near_copies_at_the_stated_similarity(spark):
     assert simhash.near_duplicates(empty(spark)).count() == 0
 
 
+def five_word_sets(rows):
+    out = {}
+    for k, t in rows:
+        ws = WORD.findall((t or "").translate({c: c + 32 for c in range(65, 91)}))
+        out[k] = {" ".join(ws[i : i + 5]) for i in range(max(1, len(ws) - 4))} if ws else set()
+    return out
+
+
+def similarity(a: set, b: set) -> float:
+    return len(a & b) / len(a | b) if a | b else 1.0
+
+
+def test_near_copies_against_all_pairs_of_the_documents(spark):
+    """Nothing is removed that hangs on no chain of similar documents; of what does, nine in ten links are found."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    sets = five_word_sets([(r["doc_id"], r["text"]) for r in docs.select("doc_id", "text").collect()])
+    holders: dict = {}
+    for k, s in sets.items():
+        for x in s or {""}:
+            holders.setdefault(x, []).append(k)
+    links = {(a, b) for own in holders.values() if len(own) > 1 for i, a in enumerate(own) for b in own[i + 1 :] if similarity(sets[a], sets[b]) >= 0.8}
+    root = {k: k for k in sets}
+
+    def find(k):
+        while root[k] != k:
+            k = root[k]
+        return k
+
+    for a, b in links:
+        a, b = sorted((find(a), find(b)))
+        root[b] = a
+    owed = {k for k in sets if find(k) != k}
+    gone = set(sets) - {r["doc_id"] for r in simhash.one_of_each(docs).select("doc_id").collect()}
+    assert gone <= owed and len(gone) >= 0.9 * len(owed) > 50
+
+
+def test_near_copies_in_a_group_of_hundreds(spark):
+    """A hub's edges are dealt to several parts; copies, repeated and null ids and odd columns don't matter."""
+    rng = random.Random(13)
+    base = [f"w{rng.randrange(500)}" for _ in range(120)]
+    texts = []
+    for k in range(700):
+        near = list(base)
+        near[k % 120] = f"x{k}"
+        texts.append(" ".join(near))
+    rows = [(k, t, "x", 0) for k, t in enumerate(texts)] + [(5, texts[5], "x", 0), (None, texts[9], "x", 0), (9000, " ".join(f"y{n}" for n in range(90)), "x", 0), (9001, "short", "x", 0)]
+    frame = spark.createDataFrame(rows, DOCS).withColumn("id", F.lit(1)).withColumn("gone", F.lit(2))
+    kept = [r["doc_id"] for r in simhash.one_of_each(frame).collect()]
+    assert sorted(map(str, kept)) == sorted(["0", "None", "9000", "9001"])
+    assert simhash.one_of_each(empty(spark)).count() == 0
+
+
+def test_least_distances_span_each_linked_group():
+    rng = np.random.default_rng(14)
+    block = rng.integers(0, 256, (120, 32), np.uint8)
+    for k in range(30, 90):
+        block[k] = block[k % 6]
+        block[k, rng.integers(0, 32, 2)] ^= np.uint8(1 << rng.integers(0, 8))
+    a, b = simhash.forest(block, 8)
+    d = np.unpackbits(block[:, None] ^ block[None], axis=2).sum(axis=2)
+    group = np.arange(120)
+    for i, j in zip(*np.nonzero(d <= 8)):
+        group[group == group[j]] = group[i]
+    linked = [int((group == g).sum()) for g in set(group.tolist())]
+    assert len(a) == sum(n - 1 for n in linked) and (d[a, b] <= 8).all()
+
+
 # ---- media
 
 
@@ -496,6 +620,16 @@ def test_sniffing_corrects_and_carves(spark):
     assert [bytes(c["bytes"]) for c in got[6]["carved"]] == [picture, sound, packed, grey]
 
 
+def test_sniffing_many_hits_takes_linear_time():
+    gif = b"GIF89a" + b"\x01\0\x01\0\0\0\0" + b"!\xf9"  # sub-blocks that run off the end
+    for unit in (b"%PDF-1.", b"\xff\xd8\xff\xe0\x00\x08abcdef", gif + b"\x04abcd" * 3, b"PK\x03\x04" + bytes(26), b"\x89PNG\r\n\x1a\n" + b"\0\0\0\x0dIHDR" + bytes(17), b"\x1f\x8b\x08\0", b"BM\0\0", b"RIFF\xff\xff\0\0WAVEfmt "):
+        value = unit * (1_000_000 // len(unit))
+        began = time.process_time()
+        assert media.sniff(value) == []
+        assert time.process_time() - began < 5, unit
+    assert [x[1:] for x in media.sniff(b"%PDF-1.%PDF-1.4 text %%EOF %PDF-1.")] == [(0, 26)]
+
+
 @pytest.mark.parametrize("encode", [media.wav, media.graymap])
 def test_texts_as_samples_and_back(docs, encode):
     stored = media.as_samples(docs, encode=encode)
@@ -527,6 +661,35 @@ def test_joined_by_shuffle_gives_the_same(spark, monkeypatch):
     assert sorted(map(str, warc.archived(pages(spark)).drop("file", "offset").collect())) == want
 
 
+@pytest.mark.parametrize("file_bytes", [1, 700, 16 << 20])
+def test_damaged_archives_lose_only_what_is_damaged(spark, tmp_path, file_bytes):
+    rows = [(k, f"http://a/{k}", f"<p>{k}</p>" * 30, 1) for k in range(40)]
+    path = str(tmp_path / "archive")
+    warc.write_archives(spark.createDataFrame(rows, "page_id bigint, url string, html string, offset int").coalesce(2), path, file_bytes=file_bytes)
+    files = sorted((tmp_path / "archive").rglob("part-*"))
+    assert file_bytes > 700 or all(f.stat().st_size < 1400 for f in files)
+    hurt, sizes = set(), 0
+    for n, f in enumerate(files):
+        data = bytearray(f.read_bytes())
+        whole = warc.salvage(bytes(data))[0]
+        lost = {0: whole[0], 1: whole[-1], 2: whole[len(whole) // 2]}.get(n % 5)  # a file's first, last or middle record
+        if lost is None:
+            continue
+        hurt.add(int(lost[1]["warc-record-id"][10:-1]))
+        if n % 5 == 0:
+            data[:4] = b"junk"
+        elif n % 5 == 1:
+            del data[-50:]
+        else:
+            data[data.index(b"<p>", lost[0])] ^= 0x80
+        sizes += 1
+        f.write_bytes(bytes(data))
+        (f.parent / f".{f.name}.crc").unlink(missing_ok=True)
+    got = warc.read_archives(spark, path).collect()
+    assert {r["page_id"] for r in got if r["kind"] != "gap"} == set(range(40)) - hurt
+    assert sum(r["kind"] == "gap" for r in got) == sizes and all(r["gap_bytes"] > 0 and r["reason"] for r in got if r["kind"] == "gap")
+
+
 def test_salvage_logs_gaps_and_goes_on():
     records = [warc.record("response", k, None, f"http://a/{k}", "2024-01-01T00:00:00Z", b"body %d" % k * 50, warc.bare(hashlib.sha1(b"body %d" % k * 50).digest())) + b"\r\n\r\n" for k in range(5)]
     whole = b"".join(records)
