@@ -36,7 +36,7 @@ def without_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def with_surrogates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts with surrogates in place of personal data and secrets."""
-    new = pii.surrogates(docs.select(*(F.col(c).alias(f"own_{c}") for c in docs.columns)), id_col="own_doc_id", text_col="own_text")
+    new = pii.surrogates(docs.select(*(F.col(c).alias(f"own_{c}") for c in docs.columns)), key="the pipeline's own key", id_col="own_doc_id", text_col="own_text")
     return new.select(*(F.col(f"own_{c}").alias(c) for c in docs.columns)).withColumn("n_chars", F.length("text").cast("bigint"))
 
 
