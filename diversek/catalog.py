@@ -80,6 +80,7 @@ def _pairs_by_net(points: str, rounds: int, lam: float, k: int, odd: bool = Fals
 
 
 PART = src.SQL["part"]
+_EXTENT = f"SELECT 2.0 ** ceil(log2(2 * greatest(max(abs(x0)), max(abs(x1))))) AS top FROM ({PART})"
 _TOP8 = f"SELECT * FROM ({PART}) ORDER BY w DESC, pid LIMIT 8"
 _DIST8 = f"WITH s AS ({_TOP8}), d AS (SELECT sqrt({_d2('a', 'b')}) AS dist FROM s a JOIN s b ON a.pid < b.pid) "
 
@@ -130,10 +131,52 @@ def cover_radius_farthest4(spark, d):
     return measures.cover_radius(points, baselines.farthest_first(points, 4)).select(F.round("cover_radius", 6).alias("cover_radius"))
 
 
-@query()
+_PACK4 = _chain(
+    PART, 4, _least, first="pid",
+    last=f"SELECT round(r, 6) AS cover_radius, round(m, 6) AS min_dist, r <= 45.0 AND m >= 30.0 AS packing FROM (SELECT sqrt(max(least({', '.join(_d2('p', f's{i}') for i in range(1, 5))}))) AS r FROM pts p, s1, s2, s3, s4), (SELECT min(sqrt({_d2('a', 'b')})) AS m FROM ({{all}}) a JOIN ({{all}}) b ON a.pid < b.pid)",
+)
+
+
+@query(_PACK4)
 def is_packing_farthest4(spark, d):
     points = src.p_part(spark, d)
-    return measures.is_packing(points, baselines.farthest_first(points, 4), 30.0, 0.5)
+    return measures.is_packing(points, baselines.farthest_first(points, 4), 30.0, 0.5).withColumns({c: F.round(c, 6) for c in ("cover_radius", "min_dist")})
+
+
+@query(f"SELECT sum(w) AS total_weight FROM ({_TOP8})")
+def total_weight_top8(spark, d):
+    return measures.total_weight(top8(spark, d))
+
+
+@query(f"""WITH p AS ({PART}), e AS (SELECT max(sqrt({_d2('a', 'b')}) + {LAM} * (a.w + b.w)) AS best FROM p a JOIN p b ON a.pid < b.pid), net AS (SELECT * FROM {_net_values()} WHERE uid < 3),
+       g AS (SELECT p.pid AS a, q.pid AS b FROM p, p q, net WHERE p.pid <> q.pid ORDER BY ({LAM} * p.w + p.x0 * u0 + p.x1 * u1) + ({LAM} * q.w + q.x0 * -u0 + q.x1 * -u1) DESC, uid, p.pid, q.pid LIMIT 1),
+       v AS (SELECT sqrt({_d2('a', 'b')}) + {LAM} * (a.w + b.w) AS got FROM g JOIN p a ON g.a = a.pid JOIN p b ON g.b = b.pid) SELECT round(got, 6) AS got, round(best, 6) AS best, round(got / best, 6) AS ratio FROM v, e""")
+def approx_ratio_msd_k2(spark, d):
+    """The greedy pair's utility over the optimum's."""
+    points = src.p_part(spark, d)
+    got = measures.msd_utility(msd.msd_offline(points, 2, LAM, EPS), lam=LAM)
+    best = baselines.exact_pairs(points, LAM).select(F.col("value").alias("msd"))
+    return measures.approx_ratio(got, best, "msd").select(*(F.round(c, 6).alias(c) for c in ("got", "best", "ratio")))
+
+
+@query(f"""WITH s AS ({_TOP8}), q AS (SELECT sqrt({_d2('a', 'b')}) + {LAM / 7!r} * (a.w + b.w) AS gain, max((a.x0 - b.x0) * u0 + (a.x1 - b.x1) * u1) + {LAM / 7!r} * (a.w + b.w) AS net FROM s a JOIN s b ON a.pid < b.pid CROSS JOIN {_net_values()} GROUP BY a.pid, b.pid, a.x0, a.x1, b.x0, b.x1, a.w, b.w)
+       SELECT round(sum(gain), 6) AS gain, round(sum(net), 6) AS net_gain FROM q""")
+def pair_gains_top8(spark, d):
+    """The pair metric summed over a set's pairs, which is its utility, and the same by projections."""
+    s = top8(spark, d)
+    a, b = s.alias("a"), s.alias("b")
+    net = measures.net_distance([F.col("a.x0"), F.col("a.x1")], [F.col("b.x0"), F.col("b.x1")], geometry.direction_net(2, EPS))
+    pairs = a.join(b, F.col("a.pid") < F.col("b.pid"))
+    gains = pairs.select(measures.pair_gain(F.sqrt(XY.dist2("a", "b")), F.col("a.w"), F.col("b.w"), LAM, 8).alias("gain"), measures.net_gain(net, F.col("a.w"), F.col("b.w"), LAM, 8).alias("net"))
+    return gains.agg(F.round(F.sum("gain"), 6).alias("gain"), F.round(F.sum("net"), 6).alias("net_gain"))
+
+
+@query(f"""WITH s AS ({_TOP8}), m AS (SELECT avg(w) AS mean FROM s) SELECT round(sum((a.w - mean) * (b.w - mean) * sqrt({_d2('a', 'b')})), 3) AS form FROM s a, s b, m""")
+def negative_type_top8(spark, d):
+    """The quadratic form of a set's distances at its weights made zero-sum; never positive."""
+    s = top8(spark, d)
+    x = s.crossJoin(s.agg(F.avg("w").alias("mean")))
+    return x.alias("a").crossJoin(x.alias("b")).agg(F.round(F.sum((F.col("a.w") - F.col("a.mean")) * (F.col("b.w") - F.col("b.mean")) * F.sqrt(XY.dist2("a", "b"))), 3).alias("form"))
 
 
 @query(f"WITH p AS ({PART}), c AS (SELECT floor(x0 / 8)::BIGINT AS c0, floor(x1 / 8)::BIGINT AS c1, count(*) AS cnt FROM p GROUP BY 1, 2) SELECT count(*) AS cells, min(cnt) AS least_count, 0::BIGINT AS uncovered, round(8 * sqrt(2), 6) AS diameter FROM c")
@@ -241,6 +284,15 @@ def msd_range_batch(spark, d):
     return ranges.msd_range(src.p_part(spark, d), BATCH, 2, LAM, EPS).select("qid", "rank", "pid")
 
 
+_MSD_BATCH = ORACLES["msd_range_batch"]
+
+
+@query(_MSD_BATCH)
+def msd_index_batch(spark, d):
+    """The same from a stored index, which opens the folders that the boxes touch."""
+    return ranges.msd_range(ranges.RangeIndex.build(src.p_part(spark, d)), BATCH, 2, LAM, EPS).select("qid", "rank", "pid")
+
+
 @query()
 def msd_range_swap(spark, d):
     return ranges.msd_range(src.p_part(spark, d), BATCH, 4, LAM, 0.4, refine="swap")
@@ -260,8 +312,8 @@ def msd_dirindex_query(spark, d):
 
 
 @query()
-def mmd_prefix_small(spark, d):
-    return mmd.mmd_prefix(src.p_part(spark, d).filter("pid <= 60"), 3, LAM)
+def mmd_prefix_supplier(spark, d):
+    return mmd.mmd_prefix(src.p_supp(spark, d), 3, LAM, LINE)
 
 
 @query()
@@ -271,7 +323,7 @@ def mmd_offline_stream_k5(spark, d):
 
 @query()
 def mmd_offline_coreset_k5(spark, d):
-    return mmd.mmd_offline(src.p_part(spark, d), 5, LAM, 0.4, side=2.0)
+    return mmd.mmd_offline(src.p_part(spark, d), 5, LAM, 0.4)
 
 
 @query(f"SELECT floor(x0 / 8)::BIGINT AS c0, floor(x1 / 8)::BIGINT AS c1, arg_max(pid, (w, -pid)) AS pid, max(w) AS w FROM ({PART}) GROUP BY 1, 2")
@@ -286,9 +338,11 @@ def mmd_h2_topk(spark, d):
 
 @query()
 def mmd_boxes_k5(spark, d):
+    """On the boxes' heads alone, which the k heaviest points are added to: boxes of the bound, points at their places."""
     points = src.p_part(spark, d)
-    side, _ = pyramid.choose_side(points, 5, 0.4, box_factor=8)
-    return mmd.mmd_offline(points, 5, LAM, 0.4, side=side or 1.0)
+    boxes, side, _ = pyramid.range_boxes(points, None, 5, 0.4)
+    found = mmd.mmd_offline(points, 5, LAM, 0.4, side=side)
+    return found.crossJoin(boxes.agg(F.count("*").alias("boxes")))
 
 
 @query()
@@ -301,6 +355,20 @@ def mmd_range_batch(spark, d):
     return ranges.mmd_range(src.p_part(spark, d), BATCH, 3, LAM, 0.4)
 
 
+@query()
+def mmd_index_batch(spark, d):
+    return ranges.mmd_range(ranges.RangeIndex.build(src.p_part(spark, d)), BATCH, 3, LAM, 0.4)
+
+
+@query(" UNION ALL ".join(f"""(WITH p AS (SELECT * FROM ({PART}) WHERE x0 BETWEEN {q.box[0][0]} AND {q.box[0][1]} AND x1 BETWEEN {q.box[1][0]} AND {q.box[1][1]}), t AS ({_EXTENT.replace(f'({PART})', f"(SELECT * FROM ({PART}), {BATCH_SQL} WHERE {_IN})")}),
+       c AS (SELECT lv, top / 2 ** lv AS side, count(DISTINCT (floor(x0 / (top / 2 ** lv)), floor(x1 / (top / 2 ** lv)))) AS cells FROM p, t, (SELECT unnest(range(24)) AS lv) GROUP BY lv, top)
+       SELECT {q.qid} AS qid, coalesce(max(side) FILTER (WHERE cells > 3 * 4) / 2, 0) AS radius_bound FROM c HAVING count(*) > 0)""" for q in BATCH))
+def range_radius_bounds(spark, d):
+    """Each box's own lower bound of the radius of three centres, from the index."""
+    inside = ranges.in_ranges(ranges.RangeIndex.build(src.p_part(spark, d)), BATCH)
+    return spark.createDataFrame([(q, b) for q, (_, b) in ranges.choose_sides(inside, 3, 0.4).items()], "qid int, radius_bound double")
+
+
 _PAIR = "SELECT a.pid AS i, b.pid AS j, round({v}, 6) AS value FROM ({p}) a JOIN ({p}) b ON a.pid < b.pid {w} ORDER BY {v} DESC, i, j LIMIT 1"
 
 
@@ -332,10 +400,11 @@ def exact_msd_k3_supplier(spark, d):
     return measures.summary(_exact3(spark, d, "msd", lam=0.001), LINE, 0.001).select(F.round("msd", 6).alias("value"))
 
 
-@query(_FAR4.replace("cover_radius", "radius"))
-def kcenter_radius_farthest4(spark, d):
-    points = src.p_part(spark, d)
-    return measures.cover_radius(points, baselines.farthest_first(points, 4)).select(F.round("cover_radius", 6).alias("radius"))
+@query(f"""WITH t AS ({_EXTENT}), c AS (SELECT lv, top / 2 ** lv AS side, count(DISTINCT (floor(x0 / (top / 2 ** lv)), floor(x1 / (top / 2 ** lv)))) AS cells FROM ({PART}), t, (SELECT unnest(range(24)) AS lv) GROUP BY lv, top)
+       SELECT max(side) / 2 AS radius_bound FROM c WHERE cells > 4 * 4""")
+def kcenter_radius_grid(spark, d):
+    """The grid's lower bound of the radius of four centres."""
+    return spark.createDataFrame([(pyramid.choose_side(src.p_part(spark, d), 4, 0.4)[1],)], "radius_bound double")
 
 
 @query()
@@ -417,6 +486,16 @@ def cdt_range_batch_k3(spark, d):
     return ranges.cdt_range(src.p_part(spark, d), BATCH, 3, DELTA).select("qid", "rank", "pid", "w")
 
 
+@query(_soft_range_oracle())
+def cdt_index_batch_k3(spark, d):
+    return ranges.cdt_range(ranges.RangeIndex.build(src.p_part(spark, d)), BATCH, 3, DELTA).select("qid", "rank", "pid", "w")
+
+
+@query(f"SELECT qid, rank::INT AS rank, pid, w FROM (SELECT qid, pid, w, row_number() OVER (PARTITION BY qid ORDER BY w DESC, pid) AS rank FROM ({PART}), {BATCH_SQL} WHERE {_IN}) WHERE rank <= 4")
+def topk_index_batch(spark, d):
+    return ranges.topk_ranges(ranges.RangeIndex.build(src.p_part(spark, d)), BATCH, 4).select("qid", "rank", "pid", "w")
+
+
 @query(f"SELECT qid, arg_max(pid, (w, -pid)) AS pid, max(w) AS w FROM ({PART}), {BATCH_SQL} WHERE {_IN} GROUP BY qid")
 def rangemax_boxes(spark, d):
     index, out = pyramid.CellPyramid.build(src.p_part(spark, d), 8), None
@@ -466,9 +545,16 @@ def cdt_shift_1d(spark, d):
     return shifted.cdt_shift_offline(src.p_orders1(spark, d), 5, 5.0, 1 / 3, LINE)
 
 
+def _thin_delta(points: DataFrame, per_cell: float, grids: int) -> float:
+    """The delta for which a cell of the shifted grids gets so many points on average: exact cells are for few points."""
+    n, a, b, c, e = points.agg(F.count("*"), F.min("x0"), F.max("x0"), F.min("x1"), F.max("x1")).first()
+    return round(((b - a) * (e - c) * per_cell / max(n, 1)) ** 0.5 / grids, 3) if n else 1.0
+
+
 @query()
 def cdt_shift_2d(spark, d):
-    return shifted.cdt_shift_offline(src.p_part(spark, d).filter("pid % 20 = 0"), 4, 4.0, 0.5, XY)
+    points = src.p_part(spark, d)
+    return shifted.cdt_shift_offline(points, 4, _thin_delta(points, 12, 4), 0.5, XY)
 
 
 @query()
@@ -496,7 +582,8 @@ def size_ratio_geometric(spark, d):
 
 @query()
 def shift2d_index_query(spark, d):
-    return shift_index.ShiftIndex.build(src.p_part(spark, d).filter("pid % 40 = 0"), 3, 10.0, 0.67, XY).query([(10.0, 40.0), (920.0, 980.0)])
+    points = src.p_part(spark, d)
+    return shift_index.ShiftIndex.build(points, 3, _thin_delta(points, 12, 3), 0.67, XY).query([(10.0, 40.0), (920.0, 980.0)])
 
 
 @query()
@@ -565,44 +652,94 @@ def doubling_kcenter_events(spark, d):
     return events.remote_edge_state(spark, d, structure="doubling")
 
 
-def _cosine_order(x: np.ndarray, k: int) -> list[int]:
-    unit = x / np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-12)
-    chosen, near = [0], 1 - unit @ unit[0]
-    while len(chosen) < min(k, len(x)):
-        near[chosen] = -1
-        chosen.append(int(near.argmax()))
-        near = np.minimum(near, 1 - unit @ unit[chosen[-1]])
-    return chosen
+def _dot(a, b):
+    return F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
 
 
-@query()
+def _vectors(spark: SparkSession, d: str) -> DataFrame:
+    rows = src.table(spark, d, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("v"))
+    return rows.withColumn("norm", F.sqrt(_dot(F.col("v"), F.col("v")))).filter("norm > 0")
+
+
+def _cosine_to(point: dict):
+    return F.lit(1.0) - _dot(F.col("v"), F.array(*map(F.lit, point["v"]))) / (F.col("norm") * F.lit(point["norm"]))
+
+
+_V = "SELECT vec_id AS pid, list_transform(embedding, lambda x: x::DOUBLE) AS v FROM embeddings"
+_N = f"SELECT *, sqrt(list_reduce(list_transform(v, lambda x: x * x), lambda s, x: s + x)) AS norm FROM ({_V})"
+
+
+def _cosine_sql(p: str, s: str) -> str:
+    return f"(1.0 - list_reduce(list_transform(range(1, len({p}.v) + 1), lambda i: {p}.v[i] * {s}.v[i]), lambda s, x: s + x) / ({p}.norm * {s}.norm))"
+
+
+def _cosine_picks(spark: SparkSession, d: str, k: int, first, best) -> DataFrame:
+    """k vectors one by one, a pass each: the first by an order, the others by best(cosine distances to the picks)."""
+    rows = _vectors(spark, d)
+    chosen = [rows.orderBy(*first).first().asDict()]
+    while len(chosen) < k:
+        free = rows.filter(~F.col("vec_id").isin([c["vec_id"] for c in chosen]))
+        top = free.agg(F.max_by(F.struct("vec_id", "v", "norm"), F.struct(F.round(best([_cosine_to(c) for c in chosen]), 9).alias("s"), (-F.col("vec_id")).alias("n"))).alias("b")).first()["b"]
+        if top is None:
+            break
+        chosen.append(top.asDict())
+    return spark.createDataFrame([(r + 1, c["vec_id"]) for r, c in enumerate(chosen)], "rank int, vec_id bigint")
+
+
+@query(_chain(_N, 6, lambda before: "round(" + (f"least({', '.join(_cosine_sql('p', s) for s in before)})" if len(before) > 1 else _cosine_sql("p", before[0])) + ", 9) DESC", first="pid", columns="pid AS vec_id"))
 def cosine_farthest_first_emb(spark, d):
-    """Farthest-first under the cosine distance over bounded partial answers: each task's own, then of all of them."""
-    vectors = src.table(spark, d, "embeddings").select("vec_id", "embedding")
+    """Farthest-first under the cosine distance, over all vectors: a pass for each pick."""
+    return _cosine_picks(spark, d, 6, ["vec_id"], lambda far: F.least(*far) if len(far) > 1 else far[0])
 
-    def own(batches):
-        import pandas as pd
 
-        whole = [b for b in batches if len(b)]
-        if whole:
-            pdf = pd.concat(whole).sort_values("vec_id")
-            yield pdf.iloc[_cosine_order(np.stack(pdf["embedding"]), 8)]
+@query(_chain(_N, 5, lambda before: "round(" + " + ".join(_cosine_sql("p", s) for s in before) + ", 9) DESC", first="pid", columns="pid AS vec_id"))
+def cosine_greedy_insert_emb(spark, d):
+    """The insertion greedy under the cosine distance: the greatest sum of distances to the picks."""
 
-    def last(pdf):
-        pdf = pdf.sort_values("vec_id")
-        s = _cosine_order(np.stack(pdf["embedding"]), 8)
-        return pdf.iloc[s][["vec_id"]].assign(rank=range(1, len(s) + 1))
+    def total(far):
+        out = far[0]
+        for f in far[1:]:
+            out = out + f
+        return out
 
-    return vectors.mapInPandas(own, "vec_id bigint, embedding array<float>").withColumn("_all", F.lit(0)).groupBy("_all").applyInPandas(last, "vec_id bigint, rank int")
+    return _cosine_picks(spark, d, 5, ["vec_id"], total)
 
 
-@query("""WITH t AS (SELECT item_id, list_distinct(string_split(lower(text), ' ')) AS s FROM benchmark)
-          SELECT a.item_id AS i, b.item_id AS j, round(len(list_intersect(a.s, b.s)) / (len(a.s) + len(b.s) - len(list_intersect(a.s, b.s))), 9) AS sim FROM t a JOIN t b ON a.item_id < b.item_id WHERE len(list_intersect(a.s, b.s)) >= 12""")
-def jaccard_pairs_benchmark(spark, d):
-    t = src.table(spark, d, "benchmark").select("item_id", F.array_distinct(F.split(F.lower("text"), " ")).alias("s"))
+_SHARE = 0.5
+_WORD_SETS = "SELECT {id} AS id, list_sort(list_distinct(list_filter(string_split(lower(text), ' '), lambda x: x <> ''))) AS s FROM {table}"
+
+
+def jaccard_pairs(sets: DataFrame, share: float) -> DataFrame:
+    """i < j and sim of all pairs of sets (id, s: array of strings) that share that part of all their members, or more.
+
+    Members are ordered from the rarest on; two such sets share one of their first members, as many as the share leaves,
+    so sets meet by those, and lengths that differ too much are left out."""
+    words = sets.filter(F.size("s") > 0).select("id", F.size("s").alias("n"), F.explode("s").alias("word"))
+    seen = words.groupBy("word").agg(F.count("*").alias("times"))
+    ranked = words.join(seen, "word").groupBy("id", "n").agg(F.sort_array(F.collect_list(F.struct("times", "word"))).alias("s"))
+    length = (F.col("n") - F.ceil(F.col("n") * F.lit(share) - 1e-9) + 1).cast("int")
+    heads = ranked.select("id", "n", F.transform("s", lambda x: x["word"]).alias("s"), F.explode(F.transform(F.slice("s", F.lit(1), length), lambda x: x["word"])).alias("word"))
+    a, b = heads.alias("a"), heads.alias("b")
+    near = (F.least("a.n", "b.n") >= F.lit(share - 1e-9) * F.greatest("a.n", "b.n")) & (F.col("a.id") < F.col("b.id"))
+    met = a.join(b, (F.col("a.word") == F.col("b.word")) & near)
     both = F.size(F.array_intersect("a.s", "b.s"))
-    pairs = t.alias("a").join(t.alias("b"), F.col("a.item_id") < F.col("b.item_id")).filter(both >= 12)
-    return pairs.select(F.col("a.item_id").alias("i"), F.col("b.item_id").alias("j"), F.round(both / (F.size("a.s") + F.size("b.s") - both), 9).alias("sim"))
+    sim = both / (F.col("a.n") + F.col("b.n") - both)
+    return met.select(F.col("a.id").alias("i"), F.col("b.id").alias("j"), sim.alias("sim")).filter(F.col("sim") >= share - 1e-9).dropDuplicates(["i", "j"])
+
+
+def _jaccard_oracle(table: str, key: str) -> str:
+    return f"""WITH t AS ({_WORD_SETS.format(id=key, table=table)}) SELECT a.id AS i, b.id AS j, round(len(list_intersect(a.s, b.s)) / (len(a.s) + len(b.s) - len(list_intersect(a.s, b.s))), 9) AS sim
+        FROM t a JOIN t b ON a.id < b.id AND len(a.s) > 0 AND least(len(a.s), len(b.s)) >= {_SHARE} * greatest(len(a.s), len(b.s)) WHERE len(list_intersect(a.s, b.s)) / (len(a.s) + len(b.s) - len(list_intersect(a.s, b.s))) >= {_SHARE}"""
+
+
+def _jaccard(spark: SparkSession, d: str, name: str, key: str) -> DataFrame:
+    own = src.table(spark, d, name).select(F.col(key).alias("id"), F.array_distinct(F.filter(F.split(F.lower("text"), " "), lambda x: x != "")).alias("s"))
+    return jaccard_pairs(own, _SHARE).withColumn("sim", F.round("sim", 9))
+
+
+@query(_jaccard_oracle("benchmark", "item_id"))
+def jaccard_pairs_benchmark(spark, d):
+    return _jaccard(spark, d, "benchmark", "item_id")
 
 
 @query()
@@ -644,6 +781,56 @@ def diverse_topk_per_lang(spark, d):
     return picks(points, LINE, lambda i, x, w: cdt.greedy_local(i, x, w, 2, 500.0), ("grp",)).select("grp", "rank", "pid")
 
 
+@query(_grouped_sql(f"SELECT p_brand AS grp, q.* FROM ({PART}) q JOIN part ON pid = p_partkey", 15.0, ("x0", "x1")))
+def udaf_diverse_topk_brand(spark, d):
+    """The same by the aggregate function, in SQL."""
+    udx.register(spark)
+    src.p_part(spark, d).createOrReplaceTempView("p_part")
+    src.table(spark, d, "part").createOrReplaceTempView("part")
+    return spark.sql("SELECT grp, CAST(at + 1 AS INT) AS rank, pid FROM (SELECT p_brand AS grp, diverse_topk(pid, x0, x1, w, 2, 15.0D) AS picks FROM p_part JOIN part ON pid = p_partkey GROUP BY p_brand), LATERAL posexplode(picks) AS t(at, pid)")
+
+
+@query("SELECT j, max(a.v + b.v) AS weight FROM (VALUES (0, 0.0), (1, 5.0), (2, 7.0)) AS a(i, v), (VALUES (0, 0.0), (1, 4.0), (2, 6.0)) AS b(i, v), (SELECT unnest(range(4))::INT AS j) WHERE a.i + b.i <= j GROUP BY j")
+def udf_merge_tables(spark, d):
+    udx.register(spark)
+    return spark.sql("SELECT j, weight FROM (SELECT merge_tables(array(0.0D, 5.0D, 7.0D), array(0.0D, 4.0D, 6.0D), 3) AS t), LATERAL posexplode(t) AS e(j, weight)")
+
+
+@query(_DIST8 + "SELECT round((SELECT sum(dist) FROM d), 6) AS spread, round((SELECT max(dist) FROM d), 6) AS widest")
+def udf_spread_l2(spark, d):
+    udx.register(spark)
+    top8(spark, d).createOrReplaceTempView("top8")
+    return spark.sql("SELECT round(spread, 6) AS spread, round(widest, 6) AS widest FROM (SELECT spread(x0, x1) AS spread FROM top8) CROSS JOIN (SELECT max(l2(a.x0, b.x0, a.x1, b.x1)) AS widest FROM top8 a JOIN top8 b ON a.pid < b.pid)")
+
+
+@query(f"SELECT uid, opp, round(u0, 9) + 0.0 AS u0, round(u1, 9) + 0.0 AS u1 FROM (SELECT uid, (uid + 3) % 6 AS opp, u0, u1 FROM {_net_values()})")
+def udtf_direction_net(spark, d):
+    udx.register(spark)
+    return spark.sql(f"SELECT uid, opp, round(u0, 9) + 0.0D AS u0, round(u1, 9) + 0.0D AS u1 FROM direction_net(CAST({EPS} AS DOUBLE))")
+
+
+@query("""SELECT g AS grid, floor((x0 / 2.0 - g) / 3.0)::BIGINT AS cell, count(*) AS n FROM (""" + src.SQL["supp"] + """), (SELECT unnest(range(3))::INT AS g) WHERE x0 / 2.0 - (g + floor((x0 / 2.0 - g) / 3.0) * 3) >= 1 GROUP BY 1, 2""")
+def udtf_shift_cells(spark, d):
+    udx.register(spark)
+    src.p_supp(spark, d).createOrReplaceTempView("p_supp")
+    return spark.sql("SELECT grid, cell, count(*) AS n FROM p_supp, LATERAL shift_cells(x0, 2.0D, 1.0D / 3) GROUP BY grid, cell")
+
+
+@query("SELECT * FROM (VALUES (0, 3), (2, 1), (2, 2), (1, 6)) AS t(level, idx)")
+def udtf_dyadic_split(spark, d):
+    udx.register(spark)
+    return spark.sql("SELECT level, CAST(idx AS INT) AS idx FROM dyadic_split(3, 14)")
+
+
+@query(_greedy_sql(PART, 3, DELTA))
+def diverse_by_text(spark, d):
+    """The planner for points that a SELECT gives."""
+    for name in ("part", "lineitem"):
+        src.table(spark, d, name).createOrReplaceTempView(name)
+    text = "SELECT p_partkey AS pid, p_size AS x0, p_retailprice AS x1, coalesce(q, 0) AS w FROM part LEFT JOIN (SELECT l_partkey, sum(l_quantity) AS q FROM lineitem GROUP BY l_partkey) ON p_partkey = l_partkey"
+    return planner.diverse_sql(spark, text, "cdt", 3, delta=DELTA).select("rank", "pid", "w")
+
+
 # ---- streams
 
 _DAY = "epoch(date_trunc('day', ts))::BIGINT"

@@ -7,6 +7,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from .sources import formats
 from .sources.points import TABLES, table
 
 _KEYS = {
@@ -105,8 +106,8 @@ def _run(statement: str) -> Callable[[SparkSession, str], DataFrame]:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {name: _run(s[0]) for name, s in STATEMENTS.items()}
+    return {name: _run(s[0]) for name, s in STATEMENTS.items()} | {name: f for name, (f, _) in formats.QUERIES.items()}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {name: s[-1] for name, s in STATEMENTS.items()}
+    return {name: s[-1] for name, s in STATEMENTS.items()} | {name: sql for name, (_, sql) in formats.QUERIES.items()}

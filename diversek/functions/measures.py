@@ -54,9 +54,11 @@ def closest_pair(points: DataFrame, side: float, ps: PointSpec = XY) -> DataFram
 
 
 def cover_radius(points: DataFrame, sel: DataFrame, ps: PointSpec = XY) -> DataFrame:
-    """cover_radius: the farthest point's distance to its nearest selected one. sel has at most k rows and is broadcast."""
-    joined = points.alias("a").crossJoin(F.broadcast(sel.select(*ps.coords)).alias("b"))
-    return joined.groupBy(F.col(f"a.{ps.id}")).agg(F.min(ps.dist2("a", "b")).alias("d2")).agg(F.sqrt(F.max("d2")).alias("cover_radius"))
+    """cover_radius: the farthest point's distance to its nearest selected one. One pass and one maximum; the selection's
+    rows, k at most, stand in the plan."""
+    chosen = [r.asDict() for r in sel.select(*ps.coords).collect()]  # k rows
+    near = [ps.dist2_to(c) for c in chosen] or [F.lit(None).cast("double")]
+    return points.agg(F.sqrt(F.max(F.least(*near) if len(near) > 1 else near[0])).alias("cover_radius"))
 
 
 def is_packing(points: DataFrame, sel: DataFrame, r: float, eps: float, ps: PointSpec = XY) -> DataFrame:
@@ -76,6 +78,10 @@ def overshoot(sel: DataFrame, box: list[tuple[float, float]], ps: PointSpec = XY
     return sel.agg((F.greatest(*out) if len(out) > 1 else out[0]).alias("overshoot"))
 
 
+def total_weight(sel: DataFrame, ps: PointSpec = XY, by: tuple[str, ...] = ()) -> DataFrame:
+    return summary(sel, ps, 0.0, by).select(*by, F.col("sum_w").alias("total_weight"))
+
+
 def size_ratio(sel: DataFrame, k: int) -> DataFrame:
     return sel.agg((F.count("*") / F.lit(k)).alias("size_ratio"))
 
@@ -98,6 +104,11 @@ def pair_gain(dist: Column, wa: Column, wb: Column, lam: float, k: int) -> Colum
     return dist + F.lit(lam / (k - 1)) * (wa + wb)
 
 
+def net_gain(projection: Column, wa: Column, wb: Column, lam: float, k: int) -> Column:
+    """The pair metric with the largest projection on a net in the distance's place."""
+    return pair_gain(projection, wa, wb, lam, k)
+
+
 def net_distance(a: list[Column], b: list[Column], net: np.ndarray) -> Column:
     """The largest projection of the difference on a direction of the net."""
     shares = []

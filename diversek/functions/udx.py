@@ -26,6 +26,21 @@ def spread(x0: pd.Series, x1: pd.Series) -> float:
     return float(np.sqrt(((x[:, None] - x[None]) ** 2).sum(axis=2)).sum() / 2)
 
 
+def diverse_topk(pid: pd.Series, x0: pd.Series, x1: pd.Series, w: pd.Series, k: pd.Series, delta: pd.Series) -> list[int]:
+    """The greedy's picks of a group, in order; the group is one task's, so it must be one that fits."""
+    from ..operators.cdt import greedy_local
+
+    ids = pid.to_numpy()
+    return [int(ids[i]) for i in greedy_local(ids, pd.concat([x0, x1], axis=1).to_numpy(float), w.to_numpy(float), int(k.iloc[0]), float(delta.iloc[0]))]
+
+
+def merge_tables(a: pd.Series, b: pd.Series, k: pd.Series) -> pd.Series:
+    """Of two columns of weights by size the best weight of every size up to k from both together."""
+    from ..operators.shifted import merge
+
+    return pd.Series([[v for v, _ in merge([(float(v), ()) for v in p], [(float(v), ()) for v in q], int(n))] for p, q, n in zip(a, b, k, strict=True)])
+
+
 class DyadicSplit:
     shape = "level int, idx bigint"
 
@@ -66,5 +81,7 @@ def register(spark: SparkSession) -> None:
     """Registers all of them in the session, under their SQL names."""
     for function in (l2, jaccard, spread):
         spark.udf.register(function.__name__, pandas_udf(function, "double"))
+    spark.udf.register("diverse_topk", pandas_udf(diverse_topk, "array<bigint>"))
+    spark.udf.register("merge_tables", pandas_udf(merge_tables, "array<double>"))
     for name, table in (("dyadic_split", DyadicSplit), ("cover_cells", CoverCells), ("direction_net", DirectionNet), ("shift_cells", ShiftCells)):
         spark.udtf.register(name, udtf(table, returnType=table.shape))

@@ -4,9 +4,11 @@ from __future__ import annotations
 
 import math
 from bisect import bisect, insort
+from collections.abc import Callable
 from itertools import combinations
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -63,31 +65,70 @@ def greedy_insert(points: DataFrame, k: int, lam: float = 0.0, ps: PointSpec = X
     return points.select(F.lit(1).alias("rank"), *ps.columns).limit(0) if first is None else _grown(points, k, ps, first.asDict(), score)
 
 
+def blocks_of(points: DataFrame, ps: PointSpec, rows: int, by: list[str]) -> DataFrame:
+    """Every couple of blocks (i <= j) with the points of both: the columns of by, i, j, side (0 or 1) and the point.
+
+    Each point goes to as many couples as there are blocks, about the root of all couples."""
+    count = max(1, -(-points.count() // rows))
+    own = F.pmod(F.xxhash64(ps.id), F.lit(count)).cast("int")
+    dealt = points.select(*by, *ps.columns).withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.lit(count - 1))))
+    sides = F.when(F.col("own") == F.col("other"), F.array(F.lit(0))).otherwise(F.array((F.col("own") > F.col("other")).cast("int")))
+    return dealt.withColumns({"i": F.least("own", "other"), "j": F.greatest("own", "other"), "side": F.explode(sides)}).drop("own", "other")
+
+
+def best_pair(points: DataFrame, value: Callable[[np.ndarray, np.ndarray, np.ndarray], np.ndarray], ps: PointSpec = XY, rows: int = 4096) -> dict | None:
+    """The pair of greatest value(d2, wa, wb) (ties to lower ids; -inf: no pair), one task for each couple of blocks:
+    a, b (points, a's id the lower), value; None if there is no pair."""
+    coords = list(ps.coords)
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values(ps.id, ignore_index=True)
+        single = pdf["i"].iloc[0] == pdf["j"].iloc[0]
+        left, right = (pdf, pdf) if single else (pdf[pdf["side"] == 0], pdf[pdf["side"] == 1])
+        x, w, n = left[coords].to_numpy(float), left[ps.weight].to_numpy(float), left[ps.id].to_numpy()
+        y, v, m = right[coords].to_numpy(float), right[ps.weight].to_numpy(float), right[ps.id].to_numpy()
+        best = (-math.inf, 0, 0)
+        for at in range(0, len(n), 256):
+            part = slice(at, at + 256)
+            d2 = sum((x[part, q][:, None] - y[:, q][None]) ** 2 for q in range(x.shape[1]))
+            got = value(d2, w[part][:, None], v[None])
+            if single:
+                got = np.where(n[part][:, None] < m[None], got, -math.inf)
+            top = got.max(initial=-math.inf)
+            if top == -math.inf:
+                continue
+            r, c = np.nonzero(got == top)
+            a, b = np.minimum(n[part][r], m[c]), np.maximum(n[part][r], m[c])
+            first = int(np.lexsort((b, a))[0])
+            best = max(best, (float(top), -int(a[first]), -int(b[first])))
+        return pd.DataFrame([{"value": best[0], "a": -best[1], "b": -best[2]}] if best[0] > -math.inf else [], columns=["value", "a", "b"])
+
+    kind = dict(points.dtypes)[ps.id]
+    found = blocks_of(points, ps, rows, []).groupBy("i", "j").applyInPandas(run, f"value double, a {kind}, b {kind}")
+    top = found.agg(F.max(F.struct("value", (-F.col("a")).alias("a"), (-F.col("b")).alias("b"))).alias("m")).first()["m"]
+    if top is None:
+        return None
+    both = {r[ps.id]: r.asDict() for r in points.filter(F.col(ps.id).isin([-top["a"], -top["b"]])).select(*ps.columns).collect()}  # two rows
+    return {"a": both[-top["a"]], "b": both[-top["b"]], "value": top["value"]}
+
+
 def greedy_pairs(points: DataFrame, k: int, lam: float, ps: PointSpec = XY) -> DataFrame:
-    """Rounds of the exact farthest pair under the pair metric, on a bounded set (in one task)."""
-
-    def choose(ids: np.ndarray, x: np.ndarray, w: np.ndarray) -> list[int]:
-        n, c = len(ids), lam / max(1, k - 1)
-        out, alive = [], np.ones(n, bool)
-        while len(out) + 2 <= min(k, n):
-            left = np.flatnonzero(alive)
-            best = (-1.0, -1, -1)
-            # some rows of the pairs at a time, so that memory is linear in n
-            for at in range(0, len(left) - 1, 128):
-                rows, later = left[at : at + 128], left[at + 1 :]
-                far = sum((x[rows, q][:, None] - x[later, q][None]) ** 2 for q in range(x.shape[1]))
-                gain = np.sqrt(far) + c * (w[rows][:, None] + w[later][None])
-                gain[later[None] <= rows[:, None]] = -1
-                i, j = divmod(int(gain.argmax()), len(later))
-                if gain[i, j] > best[0]:
-                    best = (float(gain[i, j]), int(rows[i]), int(later[j]))
-            out += best[1:]
-            alive[list(best[1:])] = False
-        if len(out) < min(k, n):
-            out.append(min(np.flatnonzero(alive), key=lambda i: (-w[i], ids[i])))
-        return out
-
-    return picks(points, ps, choose)
+    """Rounds of the exact farthest pair under the pair metric; a round is one pass over the couples of blocks.
+
+    The baseline's work is the square of the points, whoever does it; no task holds more than two blocks."""
+    c, chosen = lam / max(1, k - 1), []
+    while len(chosen) + 2 <= k:
+        left = points.filter(~F.col(ps.id).isin([p[ps.id] for p in chosen])) if chosen else points
+        pair = best_pair(left, lambda d2, wa, wb: np.sqrt(d2) + c * (wa + wb), ps)
+        if pair is None:
+            break
+        chosen += [pair["a"], pair["b"]]
+    if len(chosen) < k:
+        left = points.filter(~F.col(ps.id).isin([p[ps.id] for p in chosen])) if chosen else points
+        last = heaviest(left, ps, 1).first()
+        chosen += [last.asDict()] if last else []
+    kinds = dict(points.dtypes)
+    return points.sparkSession.createDataFrame([(r + 1, *(p[q] for q in ps.columns)) for r, p in enumerate(chosen)], ", ".join(["rank int", *(f"{q} {kinds[q]}" for q in ps.columns)]))
 
 
 def random_k(points: DataFrame, k: int, seed: int = 7, ps: PointSpec = XY) -> DataFrame:
@@ -167,11 +208,12 @@ def exact_cdt_1d(ids: np.ndarray, x: np.ndarray, w: np.ndarray, k: int, delta: f
 
 
 def exact_pairs(points: DataFrame, lam: float, ps: PointSpec = XY, kind: str = "msd", delta: float = 0.0) -> DataFrame:
-    """The exact pair (k = 2) of a bounded set by a self-join: i, j, value."""
-    a, b = points.alias("a"), points.alias("b")
-    pairs = a.join(b, F.col(f"a.{ps.id}") < F.col(f"b.{ps.id}"))
-    dist, wa, wb = F.sqrt(ps.dist2("a", "b")), F.col(f"a.{ps.weight}"), F.col(f"b.{ps.weight}")
-    value = {"msd": dist + F.lit(lam) * (wa + wb), "mmd": dist + F.lit(lam) * F.least(wa, wb), "cdt": wa + wb}[kind]
-    if kind == "cdt":
-        pairs = pairs.filter(ps.dist2("a", "b") >= F.lit(delta * delta))
-    return pairs.select(F.col(f"a.{ps.id}").alias("i"), F.col(f"b.{ps.id}").alias("j"), value.alias("value")).orderBy(F.desc("value"), "i", "j").limit(1)
+    """The exact pair (k = 2), one task for each couple of blocks: i, j, value."""
+    value = {
+        "msd": lambda d2, wa, wb: np.sqrt(d2) + lam * (wa + wb),
+        "mmd": lambda d2, wa, wb: np.sqrt(d2) + lam * np.minimum(wa, wb),
+        "cdt": lambda d2, wa, wb: np.where(d2 >= delta * delta, wa + wb, -math.inf),
+    }[kind]
+    pair = best_pair(points, value, ps)
+    kind = dict(points.dtypes)[ps.id]
+    return points.sparkSession.createDataFrame([(pair["a"][ps.id], pair["b"][ps.id], pair["value"])] if pair else [], f"i {kind}, j {kind}, value double")

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+from itertools import product
 
 import numpy as np
 from pyspark.sql import Column, DataFrame, Window
@@ -69,42 +70,48 @@ def cdt_greedy(points: DataFrame, k: int, delta: float, ps: PointSpec = XY, boun
     return points.sparkSession.createDataFrame([(r + 1, *(c[q] for q in ps.columns)) for r, c in enumerate(chosen)], ", ".join(["rank int", *(f"{q} {kinds[q]}" for q in ps.columns)]))
 
 
-def cdt_greedy_rounds(points: DataFrame, k: int, delta: float, ps: PointSpec = XY, most_rounds: int = 60) -> DataFrame:
-    """The same picks for a large k: in each round every undecided point that is the heaviest of its delta-neighbourhood
-    is kept and its neighbours fall; neighbours meet by cells of side delta, in the 3^d around each. What is
-    undecided after most_rounds, as when weights rise along an axis, is left to the paged greedy, whose picks are the same."""
+def cdt_greedy_rounds(points: DataFrame, k: int, delta: float, ps: PointSpec = XY) -> DataFrame:
+    """The same picks for a large k, by rounds over cells of a diameter below delta, each of which holds one pick at most.
+
+    A cell's head is its heaviest undecided point. A head that no head of the cells within reach outweighs is a pick, and
+    what lies within delta of it falls; the heaviest of all is always one, so every round decides something. Only heads
+    meet their neighbours, never points, so a dense cell costs one aggregation. Once there are k picks, points lighter
+    than the k-th can neither be picked nor outweigh one that can, and are left out; it ends when none is undecided."""
+    order = Window.orderBy(F.desc(ps.weight), F.asc(ps.id))
     if delta <= 0:
-        return heaviest(points, ps, k).withColumn("rank", F.row_number().over(Window.orderBy(F.desc(ps.weight), F.asc(ps.id)))).select("rank", *ps.columns)
+        return heaviest(points, ps, k).withColumn("rank", F.row_number().over(order)).select("rank", *ps.columns)
     spark = points.sparkSession
     from .shared import cut
 
-    cells = points.select(*ps.columns, *(F.floor(F.col(c) / F.lit(delta)).alias(f"c{q}") for q, c in enumerate(ps.coords)))
-    open_, kept = cut(cells, "open"), None
+    side = delta / math.sqrt(ps.d) * (1 - 1e-12)
+    keys, steps = [f"c{q}" for q in range(ps.d)], range(-math.floor(delta / side) - 1, math.floor(delta / side) + 2)
+    # cells with a gap of delta or more hold nothing within delta
+    near_cells = [o for o in product(steps, repeat=ps.d) if sum((max(0, abs(s) - 1) * side) ** 2 for s in o) < delta * delta]
+    offsets = F.array(*(F.struct(*(F.lit(s).alias(f"o{q}") for q, s in enumerate(o))) for o in near_cells))
 
     def around(rows: DataFrame) -> DataFrame:
-        for q in range(ps.d):
-            rows = rows.withColumn(f"c{q}", F.explode(F.array(*(F.col(f"c{q}") + s for s in (-1, 0, 1)))))
-        return rows
+        return rows.withColumn("o", F.explode(offsets)).withColumns({c: F.col(c) + F.col(f"o.o{q}") for q, c in enumerate(keys)}).drop("o")
 
-    keys = [f"c{q}" for q in range(ps.d)]
-    for _ in range(most_rounds):
-        if not open_.take(1):
+    open_, kept = points.select(*ps.columns, *(F.floor(F.col(c) / F.lit(side)).alias(f"c{q}") for q, c in enumerate(ps.coords))), None
+    while True:
+        head = F.max(F.struct(F.col(ps.weight).alias("w"), (-F.col(ps.id)).alias("n"), *(F.col(c) for c in ps.coords))).alias("h")
+        heads = cut(open_.groupBy(*keys).agg(head), "heads")
+        if not heads.take(1):
             break
-        a, b = open_.alias("a"), around(open_).alias("b")
-        heavier = (F.col(f"b.{ps.weight}") > F.col(f"a.{ps.weight}")) | ((F.col(f"b.{ps.weight}") == F.col(f"a.{ps.weight}")) & (F.col(f"b.{ps.id}") < F.col(f"a.{ps.id}")))
-        same = [F.col(f"a.{c}") == F.col(f"b.{c}") for c in keys]
-        near = _close(ps.dist2("a", "b"), delta, "open")
-        beaten = a.join(b, [*same, heavier & near]).select(F.col(f"a.{ps.id}").alias(ps.id)).distinct()
-        lead = cut(open_.join(beaten, ps.id, "left_anti"), "lead")
+        strongest = around(heads).groupBy(*keys).agg(F.max(F.struct("h.w", "h.n")).alias("m"))
+        lead = heads.join(strongest, keys).filter((F.col("m.w") == F.col("h.w")) & (F.col("m.n") == F.col("h.n")))
+        lead = cut(lead.select((-F.col("h.n")).alias(ps.id), *(F.col(f"h.{c}").alias(c) for c in ps.coords), F.col("h.w").alias(ps.weight), *keys), "lead")
         kept = lead if kept is None else kept.unionByName(lead)
-        fallen = a.join(around(lead).alias("b"), [*same, near]).select(F.col(f"a.{ps.id}").alias(ps.id)).distinct()
-        open_ = cut(open_.join(fallen, ps.id, "left_anti").join(lead.select(ps.id), ps.id, "left_anti"), "open")
-    # no undecided point is near a kept one
-    rest = cdt_greedy(open_, k, delta, ps).select(*ps.columns)
-    kept = rest if kept is None else kept.select(*ps.columns).unionByName(rest)
-    if not kept.take(1):
+        last = heaviest(kept, ps, k).agg(F.count("*").alias("n"), F.min(F.struct(F.col(ps.weight).alias("w"), (-F.col(ps.id)).alias("n"))).alias("last")).first()
+        same = [F.col(f"a.{c}") == F.col(f"b.{c}") for c in keys]
+        rows = open_
+        if last["n"] >= k:
+            w, n = last["last"]["w"], last["last"]["n"]
+            rows = rows.filter((F.col(ps.weight) > w) | ((F.col(ps.weight) == w) & (-F.col(ps.id) > n)))
+        open_ = cut(rows.alias("a").join(around(lead).alias("b"), [*same, _close(ps.dist2("a", "b"), delta, "open")], "left_anti"), "open")
+    if kept is None:
         return spark.createDataFrame([], "rank int, " + ", ".join(f"{q} {dict(points.dtypes)[q]}" for q in ps.columns))
-    return heaviest(kept, ps, k).withColumn("rank", F.row_number().over(Window.orderBy(F.desc(ps.weight), F.asc(ps.id)))).select("rank", *ps.columns)
+    return heaviest(kept.select(*ps.columns), ps, k).withColumn("rank", F.row_number().over(order)).select("rank", *ps.columns)
 
 
 def reach(eps: float, d: int) -> int:

@@ -58,21 +58,23 @@ def coreset(points: DataFrame, k: int, side: float, ps: PointSpec = XY, by: tupl
     return heads.unionByName(heaviest(points.select(*by, *ps.columns), ps, k, by)).dropDuplicates([*by, ps.id])
 
 
-def coreset_side(radius: float, eps: float, d: int, factor: float = 2.0) -> float:
+def coreset_side(radius: float, eps: float, d: int, factor: float = 4.0) -> float:
     """The cell side for which a factor-approximate k-center radius gives cells of the diameter that is allowed."""
     return eps * radius / (4 * factor * d**0.5)
 
 
 def mmd_offline(points: DataFrame, k: int, lam: float, eps: float, ps: PointSpec = XY, mode: str = "coreset", side: float | None = None, select: str = "measured", by: tuple[str, ...] = ()) -> DataFrame:
     """At least 0.5 - eps of the best closest pair and least weight. mode "stream" takes all points into one task (of a
-    bounded number); "coreset" the heaviest of each cell and the k heaviest, for cells of the given side (two-round
-    farthest-first otherwise)."""
+    bounded number); "coreset" the heaviest of each cell and the k heaviest, for cells of the given side, which is that of
+    the grid's bound of the k-center radius otherwise; half of eps goes to the cells then."""
     if not 0 < eps < 0.5:
         raise ValueError("eps must lie in (0, 0.5)")
     if mode == "coreset":
         if side is None:
-            side = coreset_side(two_round_radius(points, k, ps), eps, ps.d)
-        points = coreset(points, k, side, ps, by) if side > 0 else points
+            from ..plans.pyramid import choose_side
+
+            side, _ = choose_side(points, k, eps, ps)
+        points, eps = coreset(points, k, side, ps, by) if side > 0 else points, eps / 2
     return picks(points, ps, lambda i, x, w: best_of_stream(i, x, w, k, lam, eps, select), by)
 
 
@@ -88,43 +90,43 @@ def two_round_radius(points: DataFrame, k: int, ps: PointSpec = XY) -> float:
     def own(batches):
         import pandas as pd
 
-        whole = [b for b in batches if len(b)]
-        if whole:
-            pdf = pd.concat(whole)
-            x = pdf[coords].to_numpy(float)
-            chosen, radius = farthest_first_order(pdf[ps.id].to_numpy(), x, k)
-            yield pdf.iloc[chosen][[ps.id, *coords]].assign(left=radius)
+        # a task's locations as plain arrays, as many as its split of the input has
+        x = [b[coords].to_numpy(float) for b in batches if len(b)]
+        if x:
+            x = np.concatenate(x)
+            chosen, radius = farthest_first_order(np.arange(len(x)), x, k)
+            yield pd.DataFrame(x[chosen], columns=coords).assign(left=radius)
 
-    kinds = dict(points.dtypes)
-    shape = ", ".join(f"{c} {kinds[c]}" for c in (ps.id, *coords)) + ", left double"
-    centres = points.select(ps.id, *coords).mapInPandas(own, shape)
+    centres = points.select(*(F.col(c).cast("double").alias(c) for c in coords)).mapInPandas(own, ", ".join(f"{c} double" for c in coords) + ", left double")
 
     def final(pdf):
         import pandas as pd
 
-        _, radius = farthest_first_order(pdf[ps.id].to_numpy(), pdf[coords].to_numpy(float), k)
+        pdf = pdf.sort_values(coords, ignore_index=True)
+        _, radius = farthest_first_order(np.arange(len(pdf)), pdf[coords].to_numpy(float), k)
         return pd.DataFrame({"radius": [radius + pdf["left"].max()]})
 
     return centres.withColumn("_all", F.lit(0)).groupBy("_all").applyInPandas(final, "radius double").first()[0]
 
 
+def prefix_order(ids: np.ndarray, x: np.ndarray, w: np.ndarray, k: int, lam: float) -> list[int]:
+    """The baseline: farthest-first from the heaviest on, on every prefix of the points by weight; the best of all."""
+    order = np.lexsort((ids, -w))
+    best, value = order[:k].tolist(), -1.0
+    for t in range(k, len(order) + 1):
+        own = order[:t]
+        chosen, _ = farthest_first_order(ids[own], x[own], k, start=0)
+        s = own[chosen]
+        d = np.sqrt(((x[s][:, None] - x[s][None]) ** 2).sum(axis=2))
+        got = (float(d[np.triu_indices(k, 1)].min()) if k > 1 else 0.0) + lam * float(w[s].min())
+        if got > value:
+            best, value = s.tolist(), got
+    return best
+
+
 def mmd_prefix(points: DataFrame, k: int, lam: float, ps: PointSpec = XY) -> DataFrame:
-    """The baseline: farthest-first on every prefix of the points by weight, on a bounded set."""
-
-    def choose(ids: np.ndarray, x: np.ndarray, w: np.ndarray) -> list[int]:
-        order = np.lexsort((ids, -w))
-        best, value = order[:k].tolist(), -1.0
-        for t in range(k, len(order) + 1):
-            own = order[:t]
-            chosen, _ = farthest_first_order(ids[own], x[own], k, start=0)
-            s = own[chosen]
-            d = np.sqrt(((x[s][:, None] - x[s][None]) ** 2).sum(axis=2))
-            got = (float(d[np.triu_indices(k, 1)].min()) if k > 1 else 0.0) + lam * float(w[s].min())
-            if got > value:
-                best, value = s.tolist(), got
-        return best
-
-    return picks(points, ps, choose)
+    """The baseline on every prefix, in one task: its work is the square of the points."""
+    return picks(points, ps, lambda i, x, w: prefix_order(i, x, w, k, lam))
 
 
 def prefix_weights(points: DataFrame, ps: PointSpec = XY) -> DataFrame:

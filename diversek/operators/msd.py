@@ -190,7 +190,8 @@ def swap_search(ids: np.ndarray, x: np.ndarray, w: np.ndarray, k: int, lam: floa
     total = sum(columns.values())
     while len(chosen) < k:  # the insertion greedy: the point of greatest gain to those chosen
         free = np.setdiff1d(np.arange(n), chosen)
-        best = free[np.lexsort((ids[free], -total[free]))[0]]
+        top = free[total[free] == total[free].max()]
+        best = top[ids[top].argmin()]
         columns[int(best)] = gain(int(best))
         total = total + columns[int(best)]
         chosen.append(int(best))
@@ -201,7 +202,8 @@ def swap_search(ids: np.ndarray, x: np.ndarray, w: np.ndarray, k: int, lam: floa
         free, best = np.flatnonzero(outside), (1e-12, None, None)
         for q in chosen:
             change = total[free] - columns[q][free] - total[q]
-            p = int(np.lexsort((ids[free], -change))[0])
+            top = np.flatnonzero(change == change.max())
+            p = int(top[ids[free[top]].argmin()])
             if change[p] > best[0]:
                 best = (float(change[p]), int(free[p]), q)
         if best[1] is None:

@@ -15,16 +15,19 @@ class RemoteEdge:
     ones) from its last overflow. On overflow the exponent rises by the least multiple of J that brings the radius above
     the packing's closest pair, and the packing is thinned. Run with eps / 5 for the stated bound.
 
-    Points of one location count once; the caller gives the heaviest first. Exponents are integers and the greatest
+    Only the packings' and solutions' points are held, at most 2k a radius, whatever came; a log of overflows, for answers
+    about earlier steps, is kept on request. Points of one location count once: of the first k the caller sees to that,
+    later ones fall to the packings. The caller gives the heaviest first. Exponents are integers and the greatest
     start-up one is 0, so the greatest radius equals the start-up closest pair exactly.
     """
 
-    def __init__(self, k: int, eps: float):
+    def __init__(self, k: int, eps: float, log: bool = False):
         if k < 2 or not 0 < eps < 1:
             raise ValueError("k must be 2 at least and eps lie in (0, 1)")
         self.k, self.eps = k, eps
         self.count = math.ceil(math.log(1 + 1 / eps) / math.log(1 + eps) - 1e-12)
-        self.points: list[np.ndarray] = []
+        self.points: dict[int, np.ndarray] = {}
+        self.seen, self.log, self.matrix = 0, log, None
         self.exponent: list[int] = []
         self.kept: list[list[int]] = []
         self.fresh: list[list[int]] = []
@@ -32,7 +35,7 @@ class RemoteEdge:
         self.measure: list[float] = []
         self.base = 0.0
         self.deletions = self.updates = 0
-        self.history: list[tuple[int, int, tuple[int, ...]]] = []
+        self.history: list[tuple[int, int, tuple[int, ...], float]] = []
 
     def radius(self, i: int) -> float:
         return self.base * (1 + self.eps) ** self.exponent[i]
@@ -52,28 +55,46 @@ class RemoteEdge:
 
     def insert(self, p: np.ndarray) -> bool:
         """Takes in a point; True if a solution changed."""
-        number = len(self.points)
-        self.points.append(np.asarray(p, float))
+        number = self.seen
+        self.points[number] = np.asarray(p, float)
         if number < self.k:
-            if self._near(self.points[-1], list(range(number))) == 0:
-                self.points.pop()
+            if self._near(self.points[number], list(range(number))) == 0:
+                del self.points[number]
                 raise ValueError("a location was given twice")
+            self.seen += 1
             if number + 1 < self.k:
                 return False
             self.base = self._closest(list(range(self.k)))[0]
             self.exponent = [i - self.count + 1 for i in range(self.count)]
             self.kept, self.fresh, self.dropped = ([[] for _ in range(self.count)] for _ in range(3))
             self.measure = [0.0] * self.count
-            for q in range(self.k):
+            whole = self.points
+            for q in range(self.k):  # one by one, as if they came now
+                self.points, self.matrix = {n: whole[n] for n in range(q + 1)}, None
                 self._spread(q)
+            self.matrix = None
             return True
-        return self._spread(number)
+        self.seen += 1
+        changed = self._spread(number)
+        if changed or not any(number in fresh for fresh in self.fresh):
+            held = {m for group in (*self.kept, *self.fresh, *self.dropped) for m in group} if changed else self.points.keys() - {number}
+            for gone in self.points.keys() - held:
+                del self.points[gone]
+        if changed or number in self.points:
+            self.matrix = None
+        return changed
 
     def _spread(self, number: int) -> bool:
         changed = False
+        # one look at all points that are held: the radii share most of them
+        if self.matrix is None or len(self.matrix) + 1 != len(self.points):
+            self.numbers = [n for n in self.points if n != number]
+            self.matrix = np.array([self.points[n] for n in self.numbers]).reshape(len(self.numbers), -1) if self.numbers else np.zeros((0, len(self.points[number])))
+        far = dict(zip(self.numbers, np.sqrt(((self.matrix - self.points[number]) ** 2).sum(axis=1)).tolist(), strict=True))
         for i in range(self.count):
             self.updates += 1
-            if self._near(self.points[number], self.kept[i] + self.fresh[i]) < self.radius(i):
+            r = self.radius(i)
+            if any(far[q] < r for q in self.kept[i]) or any(far[q] < r for q in self.fresh[i]):
                 continue
             self.fresh[i].append(number)
             if len(self.kept[i]) + len(self.fresh[i]) == self.k:
@@ -89,7 +110,8 @@ class RemoteEdge:
         self.kept[i], self.fresh[i], self.dropped[i] = list(members), [], []
         self.measure[i] = pair
         self._thin(i)
-        self.history.append((len(self.points), i, tuple(members)))
+        if self.log:
+            self.history.append((self.seen, i, tuple(members), pair))
 
     def _thin(self, i: int) -> None:
         """Leaves a set of survivors at least a radius apart that covers what is dropped."""
@@ -132,12 +154,8 @@ class RemoteEdge:
 
     def at_step(self, t: int) -> tuple[list[int], float]:
         """The best solution after the t-th point, from the log of overflows."""
-        last: dict[int, tuple[int, ...]] = {}
-        for step, i, members in self.history:
-            if step <= t:
-                last[i] = members
-        found = [(list(m), self._closest(list(m))[0]) for m in last.values()]
-        return max(found, key=lambda f: f[1], default=([], 0.0))
+        last = {i: (list(members), pair) for step, i, members, pair in self.history if step <= t}
+        return max(last.values(), key=lambda f: f[1], default=([], 0.0))
 
 
 class DoublingCenters:

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.geometry import PointSpec
@@ -37,8 +37,8 @@ def choose(problem: str, n: int, d: int, k: int, lam: float = 1.0, delta: float
         return DiversePlan("swap" if problem == "msd" else "farthest_first", "local" if n <= LOCAL_CAP else "rounds", "metric only")
     if problem == "msd":
         return DiversePlan("msd_offline", "sql" if k <= WINDOW_LIMIT and n <= 10_000_000 else "arrow", "0.5 - eps")
-    boxes = k * 2**d * (32 * d**0.5 / eps) ** d
-    return DiversePlan("mmd_offline", "coreset" if boxes < n / 4 else "stream" if n <= LOCAL_CAP else "coarse coreset", "0.5 - eps" if boxes < n / 4 or n <= LOCAL_CAP else "none stated")
+    # cells of the bound are used however many they are: the coreset is then as large as the points
+    return DiversePlan("mmd_offline", "stream" if n <= LOCAL_CAP else "coreset", "0.5 - eps")
 
 
 def diverse(points: DataFrame, problem: str, k: int, lam: float = 1.0, delta: float = 0.0, eps: float = 0.2, ps: PointSpec = XY, box: list[tuple[float, float]] | None = None) -> DataFrame:
@@ -67,4 +67,13 @@ def diverse(points: DataFrame, problem: str, k: int, lam: float = 1.0, delta: fl
     return out.withColumn("method", F.lit(plan.method)).withColumn("guarantee", F.lit(plan.guarantee))
 
 
-__all__ = ["DiversePlan", "choose", "diverse", "pyramid", "ranges"]
+def diverse_sql(spark: SparkSession, statement: str, problem: str, k: int, ps: PointSpec = XY, **options) -> DataFrame:
+    """diverse() for the points that a SELECT gives; its columns are those of ps, validated as point sets are."""
+    from ..sources.points import points_from
+
+    rows = spark.sql(statement)
+    found = points_from(rows, ps.id, [F.col(c) for c in ps.coords], F.col(ps.weight))
+    return diverse(found, problem, k, ps=PointSpec(tuple(f"x{q}" for q in range(ps.d))), **options)
+
+
+__all__ = ["DiversePlan", "choose", "diverse", "diverse_sql", "pyramid", "ranges"]

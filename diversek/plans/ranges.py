@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
 import numpy as np
@@ -28,9 +29,57 @@ def batch(spark: SparkSession, queries: list[Query], ps: PointSpec = XY) -> Data
     return spark.createDataFrame([(q.qid, *(float(e) for side in q.box for e in side)) for q in queries], shape)
 
 
-def in_ranges(points: DataFrame, queries: list[Query], ps: PointSpec = XY, grid: int = 32) -> DataFrame:
-    """qid and point for every query's box. The boxes' common hull is filtered at the scan; boxes meet points by an
-    equal-key join on coarse strips of the first axis, and the exact test follows."""
+class RangeIndex:
+    """A point set stored for ranges: a folder for each cell of a coarse grid, sorted by place within it, so that a batch
+    of boxes opens the folders that they touch and no others. Hot cells are several files."""
+
+    def __init__(self, spark: SparkSession, path: str, ps: PointSpec = XY):
+        self.spark, self.path, self.ps = spark, path, ps
+        grid = spark.read.parquet(f"{path}/grid").first()  # one row
+        self.ticks, self.low, self.width = grid["ticks"], list(grid["low"]), list(grid["width"])
+
+    @classmethod
+    def build(cls, points: DataFrame, folders: int = 256, ps: PointSpec = XY, path: str | None = None) -> RangeIndex:
+        spark, path = points.sparkSession, path or pyramid.scratch(points.sparkSession, "ranges")
+        ends = points.agg(*(f(c).alias(f"{n}{q}") for q, c in enumerate(ps.coords) for f, n in ((F.min, "a"), (F.max, "b")))).first()
+        ticks = max(1, int(folders ** (1 / ps.d)))
+        low = [float(ends[f"a{q}"] or 0.0) for q in range(ps.d)]
+        width = [max((float(ends[f"b{q}"] or 0.0) - low[q]) / ticks, 1e-9) for q in range(ps.d)]
+        spark.createDataFrame([(ticks, low, width)], "ticks int, low array<double>, width array<double>").write.mode("overwrite").parquet(f"{path}/grid")
+        part = F.lit(0)
+        for q, c in enumerate(ps.coords):
+            part = part + F.least(F.lit(ticks - 1), F.floor((F.col(c) - F.lit(low[q])) / F.lit(width[q])).cast("int")) * F.lit(ticks**q)
+        rows = points.select(*ps.columns, part.cast("int").alias("part"))
+        # by range, so that a cell with a third of all points is cut by place and not one task's
+        rows.repartitionByRange("part", *ps.coords).sortWithinPartitions("part", *ps.coords).write.mode("overwrite").partitionBy("part").parquet(f"{path}/points")
+        return cls(spark, path, ps)
+
+    def touched(self, box: tuple[tuple[float, float], ...]) -> list[int]:
+        """The folders whose cells meet the box."""
+        out = [0]
+        for q, (lo, hi) in enumerate(box):
+            at = [min(self.ticks - 1, math.floor((e - self.low[q]) / self.width[q])) for e in (lo, hi)]
+            out = [p + t * self.ticks**q for p in out for t in range(max(0, at[0]), at[1] + 1)]
+        return out
+
+    def inside(self, queries: list[Query]) -> DataFrame:
+        """qid and point for every query's box: folders meet the boxes that touch them, the exact test follows."""
+        ps, parts = self.ps, {q.qid: self.touched(q.box) for q in queries}
+        shape = "qid int, part int, " + ", ".join(f"lo{q} double, hi{q} double" for q in range(ps.d))
+        boxes = self.spark.createDataFrame([(q.qid, p, *(float(e) for side in q.box for e in side)) for q in queries for p in parts[q.qid]], shape)
+        kinds = ", ".join(f"{c} {'bigint' if c == ps.id else 'double'}" for c in ps.columns)
+        rows = self.spark.read.schema(f"{kinds}, part int").parquet(f"{self.path}/points").filter(F.col("part").isin(sorted({p for own in parts.values() for p in own})))
+        joined = rows.join(F.broadcast(boxes), "part")
+        for q, c in enumerate(ps.coords):
+            joined = joined.filter((F.col(c) >= F.col(f"lo{q}")) & (F.col(c) <= F.col(f"hi{q}")))
+        return joined.select("qid", *ps.columns)
+
+
+def in_ranges(points: DataFrame | RangeIndex, queries: list[Query], ps: PointSpec = XY, grid: int = 32) -> DataFrame:
+    """qid and point for every query's box, by an index, or without: the boxes' common hull is filtered at the scan,
+    boxes meet points by an equal-key join on coarse strips of the first axis, and the exact test follows."""
+    if isinstance(points, RangeIndex):
+        return points.inside(queries)
     hull = [(min(q.box[a][0] for q in queries), max(q.box[a][1] for q in queries)) for a in range(ps.d)]
     width = max((hull[0][1] - hull[0][0]) / grid, 1e-9)
     strip = F.floor((F.col(ps.coords[0]) - F.lit(hull[0][0])) / F.lit(width))
@@ -44,25 +93,65 @@ def in_ranges(points: DataFrame, queries: list[Query], ps: PointSpec = XY, grid:
     return joined.select("qid", *ps.columns)
 
 
-def msd_range(points: DataFrame, queries: list[Query], k: int, lam: float, eps: float, ps: PointSpec = XY, refine: str | None = None) -> DataFrame:
-    """qid, rank, point: MSD answers of at least 0.5 - eps; refine="swap" goes on with exchanges on the candidates."""
-    inside = in_ranges(points, queries, ps)
+def choose_sides(inside: DataFrame, k: int, eps: float, ps: PointSpec = XY, levels: int = 24) -> dict[int, tuple[float, float]]:
+    """For each query's points (qid and point): the side of its cells and the lower bound of its k-center radius, as
+    pyramid.choose_side() finds them for one set. One row for each query comes back.
+
+    The levels' cells of all queries are estimated in one pass; each query's level is then counted exactly, and again
+    one level finer for those whose estimate was too high."""
+    spans = inside.agg(*(F.max(F.abs(c)).alias(c) for c in ps.coords)).first()
+    extent = max([abs(spans[c] or 0.0) for c in ps.coords], default=0.0)
+    if not extent:
+        return {r["qid"]: (0.0, 0.0) for r in inside.select("qid").distinct().collect()}
+    top, most = 2.0 ** math.ceil(math.log2(2 * extent)), k * 2**ps.d
+    finest = [F.floor(F.col(c) / F.lit(top / 2 ** (levels - 1))).alias(f"c{q}") for q, c in enumerate(ps.coords)]
+    cells = inside.select("qid", *finest).distinct()
+    guess = cells.groupBy("qid").agg(*(F.approx_count_distinct(F.struct(*(F.floor(F.col(f"c{q}") / F.lit(2 ** (levels - 1 - lv))) for q in range(ps.d))), 0.05).alias(f"n{lv}") for lv in range(levels)))
+    level = {r["qid"]: next((lv for lv in range(levels) if r[f"n{lv}"] > most * 0.9), levels) for r in guess.collect()}
+    open_ = [q for q, lv in level.items() if lv < levels]
+    while open_:
+        sides = inside.sparkSession.createDataFrame([(q, top / 2 ** level[q]) for q in open_], "qid int, side double")
+        own = inside.join(F.broadcast(sides), "qid").select("qid", *(F.floor(F.col(c) / F.col("side")) for c in ps.coords)).distinct()
+        counts = {r["qid"]: r["count"] for r in own.groupBy("qid").count().collect()}
+        open_ = [q for q in open_ if counts.get(q, 0) <= most]
+        for q in open_:
+            level[q] += 1
+        open_ = [q for q in open_ if level[q] < levels]
+    out = {}
+    for q, lv in level.items():
+        if lv >= levels:
+            out[q] = (0.0, 0.0)
+            continue
+        side, bound = top / 2**lv, top / 2**lv / 2
+        while math.sqrt(ps.d) * side > eps / 4 * bound:
+            side /= 2
+        out[q] = (side, bound)
+    return out
+
+
+def cell_heads(inside: DataFrame, sides: dict[int, tuple[float, float]], k: int, ps: PointSpec = XY) -> DataFrame:
+    """qid and the k heaviest points of every cell of the query's own side; of every place where that is 0."""
+    table = F.broadcast(inside.sparkSession.createDataFrame([(q, s) for q, (s, _) in sides.items()], "qid int, side double"))
+    cells = [F.when(F.col("side") > 0, F.floor(F.col(c) / F.col("side")).cast("double")).otherwise(F.col(c)).alias(f"c{q}") for q, c in enumerate(ps.coords)]
+    rows, keys = inside.join(table, "qid").select("qid", *ps.columns, *cells), ["qid", *(f"c{q}" for q in range(ps.d))]
+    if k == 1:
+        head = F.max(F.struct(F.col(ps.weight).alias("w"), (-F.col(ps.id)).alias("n"), *(F.col(c) for c in ps.coords))).alias("h")
+        return rows.groupBy(*keys).agg(head).select("qid", (-F.col("h.n")).alias(ps.id), *(F.col(f"h.{c}").alias(c) for c in ps.coords), F.col("h.w").alias(ps.weight))
+    return heaviest(rows, ps, k, tuple(keys)).select("qid", *ps.columns)
+
+
+def msd_range(points: DataFrame | RangeIndex, queries: list[Query], k: int, lam: float, eps: float, ps: PointSpec = XY, refine: str | None = None) -> DataFrame:
+    """qid, rank, point: MSD answers of at least 0.5 - eps; refine="swap" goes on with exchanges on the candidates and on
+    the k heaviest points of every cell, whose side is each query's own."""
+    inside, net = in_ranges(points, queries, ps), direction_net(ps.d, eps)
     found = msd.candidates(inside, k, lam, eps, ps, by=("qid",))
     if refine == "swap":
-        heads = mmd.h1(inside, _side_for(points, queries, k, eps, ps), ps, ("qid",)).select("qid", *ps.columns)
+        heads = cell_heads(inside, choose_sides(inside, k, eps, ps), k, ps)
         found = found.unionByName(heads).dropDuplicates(["qid", ps.id])
-        net = direction_net(ps.d, eps)
         return picks(found, ps, lambda i, x, w: msd.swap_search(i, x, w, k, lam, eps, msd.greedy_pairs_net(i, x, w, k, lam, net)), ("qid",))
-    net = direction_net(ps.d, eps)
     return picks(found, ps, lambda i, x, w: msd.greedy_pairs_net(i, x, w, k, lam, net), ("qid",))
 
 
-def _side_for(points: DataFrame, queries: list[Query], k: int, eps: float, ps: PointSpec) -> float:
-    """One cell side that suits all boxes of a batch: that of the smallest box's extent over the boxes of its bound."""
-    least = min(max(hi - lo for lo, hi in q.box) for q in queries)
-    return max(least, 1e-6) * eps / (8 * max(1, k) ** (1 / ps.d) * ps.d**0.5)
-
-
 def msd_boxes(points: DataFrame, k: int, lam: float, eps: float, ps: PointSpec = XY, box: list[tuple[float, float]] | None = None) -> DataFrame:
     """MSD on the pyramid's boxes: at most k heads of each box are ever moved."""
     inside = points.filter(ps.within(box)) if box else points
@@ -70,14 +159,16 @@ def msd_boxes(points: DataFrame, k: int, lam: float, eps: float, ps: PointSpec =
     return picks(pyramid.heads(inside, side, k, ps), ps, lambda i, x, w: msd.snapped(i, x, w, k, lam, eps, side, np.zeros(ps.d)))
 
 
-def mmd_range(points: DataFrame, queries: list[Query], k: int, lam: float, eps: float, ps: PointSpec = XY) -> DataFrame:
-    """qid, rank, point: MMD answers from each box's cell heads and k heaviest points, both of the box's own points."""
+def mmd_range(points: DataFrame | RangeIndex, queries: list[Query], k: int, lam: float, eps: float, ps: PointSpec = XY) -> DataFrame:
+    """qid, rank, point: MMD answers of at least 0.5 - eps, from each box's cell heads, for cells of the box's own k-center
+    radius, and its k heaviest points. Half of eps goes to the cells, half to the structure."""
     inside = in_ranges(points, queries, ps)
-    side = _side_for(points, queries, k, eps, ps)
-    return picks(mmd.coreset(inside, k, side, ps, ("qid",)), ps, lambda i, x, w: mmd.best_of_stream(i, x, w, k, lam, eps), ("qid",))
+    heads = cell_heads(inside, choose_sides(inside, k, eps, ps), 1, ps)
+    found = heads.unionByName(heaviest(inside, ps, k, ("qid",)).select("qid", *ps.columns)).dropDuplicates(["qid", ps.id])
+    return picks(found, ps, lambda i, x, w: mmd.best_of_stream(i, x, w, k, lam, eps / 2), ("qid",))
 
 
-def cdt_range(points: DataFrame, queries: list[Query], k: int, delta: float, eps: float = 0.3, ps: PointSpec = XY, method: str = "soft") -> DataFrame:
+def cdt_range(points: DataFrame | RangeIndex, queries: list[Query], k: int, delta: float, eps: float = 0.3, ps: PointSpec = XY, method: str = "soft") -> DataFrame:
     """qid, rank, point. method "soft": cell heads; "greedy": the plain greedy on each box's points that can matter."""
     inside = in_ranges(points, queries, ps)
     if method == "soft":
@@ -85,7 +176,7 @@ def cdt_range(points: DataFrame, queries: list[Query], k: int, delta: float, eps
     return picks(inside, ps, lambda i, x, w: cdt.greedy_local(i, x, w, k, delta), ("qid",))
 
 
-def topk_ranges(points: DataFrame, queries: list[Query], k: int, ps: PointSpec = XY) -> DataFrame:
+def topk_ranges(points: DataFrame | RangeIndex, queries: list[Query], k: int, ps: PointSpec = XY) -> DataFrame:
     nth = F.row_number().over(Window.partitionBy("qid").orderBy(F.desc(ps.weight), F.asc(ps.id)))
     return heaviest(in_ranges(points, queries, ps), ps, k, ("qid",)).withColumn("rank", nth).select("qid", "rank", *ps.columns)
 
@@ -129,9 +220,13 @@ class DirectionIndex:
         def thinned(batches):
             import pandas as pd
 
-            whole = [b for b in batches if len(b)]
-            if whole:
-                yield pd.concat([band(g) for _, g in pd.concat(whole).groupby("uid")])
+            kept = None
+            for batch in batches:
+                if len(batch):
+                    kept = batch if kept is None else pd.concat([kept, batch])
+                    kept = pd.concat([band(g) for _, g in kept.groupby("uid")])
+            if kept is not None:
+                yield kept
 
         first = rows.mapInPandas(thinned, shape)
         first.groupBy("uid").applyInPandas(band, shape).write.mode("overwrite").partitionBy("uid").parquet(own.path)

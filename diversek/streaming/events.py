@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Iterator
 
 import pandas as pd
@@ -24,11 +23,20 @@ def stream(spark: SparkSession, sf_dir: str, name: str = "events") -> DataFrame:
 
 
 def replayed(df: DataFrame, mode: str = "append") -> DataFrame:
-    """All there is, processed once and stopped; the rows from an in-memory table."""
-    name = f"s{uuid.uuid4().hex}"
-    query = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", scratch(df.sparkSession, "stream")).trigger(availableNow=True).start()
+    """All there is, processed once and stopped; the rows from tables in the shared folder, one for each batch. With
+    "complete" the last batch's table is the result; with "update" the batches' rows follow one another."""
+    spark, found = df.sparkSession, []
+
+    def keep(rows: DataFrame, number: int) -> None:
+        path = scratch(spark, f"batch-{number}")
+        rows.write.parquet(path)
+        if mode == "complete":
+            found.clear()
+        found.append(path)
+
+    query = df.writeStream.foreachBatch(keep).outputMode(mode).option("checkpointLocation", scratch(spark, "stream")).trigger(availableNow=True).start()
     query.awaitTermination()
-    return df.sparkSession.table(name)
+    return spark.read.schema(df.schema).parquet(*found) if found else spark.createDataFrame([], df.schema)
 
 
 def tumbling_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -70,24 +78,43 @@ def late_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return replayed(out, "append").select(F.unix_seconds("w.start").alias("start_s"), "n")
 
 
-def window_cdt(spark: SparkSession, sf_dir: str, k: int = 2, delta: float = 50.0) -> DataFrame:
-    """Greedy CDT of each day's events by value on their value axis, as each batch of files arrives (weight: JSON k)."""
-    found: list[str] = []
+def window_cdt(spark: SparkSession, sf_dir: str, k: int = 2, delta: float = 50.0, rows: DataFrame | None = None) -> DataFrame:
+    """Greedy CDT of each day's events by value on their value axis (weight: JSON k); a later batch's answer for a day
+    takes the place of the earlier one.
 
-    def batch(rows: DataFrame, number: int) -> None:
-        def choose(pdf: pd.DataFrame) -> pd.DataFrame:
-            pdf = pdf.sort_values("pid", ignore_index=True)
-            s = greedy_local(pdf["pid"].to_numpy(), pdf[["x0"]].to_numpy(float), pdf["w"].to_numpy(float), k, delta)
-            return pdf.iloc[s].assign(rank=range(1, len(s) + 1))[["day_s", "rank", "pid"]]
+    State for a day: the heaviest event of each value. No other event can be left out, as later ones may rule out any of
+    its rivals; cells of a soft radius would bound it."""
+
+    def step(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        import pickle
+
+        held = pickle.loads(state.get[0]) if state.exists else None
+        for pdf in batches:
+            new = pdf[["pid", "x0", "w"]]
+            held = new if held is None else pd.concat([held, new])
+            held = held.sort_values(["w", "pid"], ascending=[False, True]).drop_duplicates("x0", ignore_index=True)
+        state.update((pickle.dumps(held),))
+        pdf = held.sort_values("pid", ignore_index=True)
+        s = greedy_local(pdf["pid"].to_numpy(), pdf[["x0"]].to_numpy(float), pdf["w"].to_numpy(float), k, delta)
+        yield pdf.iloc[s].assign(rank=range(1, len(s) + 1), day_s=key[0])[["day_s", "rank", "pid"]]
+
+    rows = stream(spark, sf_dir) if rows is None else rows
+    points = rows.select(F.unix_seconds(F.date_trunc("day", "ts")).alias("day_s"), F.col("event_id").alias("pid"), F.col("value").alias("x0"), F.get_json_object("props", "$.k").cast("double").alias("w"))
+    out = points.groupBy("day_s").applyInPandasWithState(step, "day_s bigint, rank int, pid bigint", "s binary", "update", GroupStateTimeout.NoTimeout)
+    found: list[str] = []
 
+    def keep(answers: DataFrame, number: int) -> None:
         path = scratch(spark, f"windows-{number}")
-        rows.groupBy("day_s").applyInPandas(choose, "day_s bigint, rank int, pid bigint").write.parquet(path)
+        answers.withColumn("batch", F.lit(number)).write.parquet(path)
         found.append(path)
 
-    points = stream(spark, sf_dir).select(F.unix_seconds(F.date_trunc("day", "ts")).alias("day_s"), F.col("event_id").alias("pid"), F.col("value").alias("x0"), F.get_json_object("props", "$.k").cast("double").alias("w"))
-    query = points.writeStream.foreachBatch(batch).option("checkpointLocation", scratch(spark, "stream")).trigger(availableNow=True).start()
+    query = out.writeStream.foreachBatch(keep).outputMode("update").option("checkpointLocation", scratch(spark, "stream")).trigger(availableNow=True).start()
     query.awaitTermination()
-    return spark.read.schema("day_s bigint, rank int, pid bigint").parquet(*found) if found else spark.createDataFrame([], "day_s bigint, rank int, pid bigint")
+    if not found:
+        return spark.createDataFrame([], "day_s bigint, rank int, pid bigint")
+    answers = spark.read.schema("day_s bigint, rank int, pid bigint, batch int").parquet(*found)
+    last = answers.groupBy("day_s").agg(F.max("batch").alias("batch"))
+    return answers.join(last, ["day_s", "batch"]).select("day_s", "rank", "pid")
 
 
 def remote_edge_state(spark: SparkSession, sf_dir: str, k: int = 4, eps: float = 0.2, structure: str = "remote_edge") -> DataFrame:
@@ -97,17 +124,13 @@ def remote_edge_state(spark: SparkSession, sf_dir: str, k: int = 4, eps: float =
     def step(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         import pickle
 
-        edge, ids = pickle.loads(state.get[0]) if state.exists else ((RemoteEdge(k, eps) if structure == "remote_edge" else DoublingCenters(k)), [])
-        seen = {tuple(p) for p in getattr(edge, "points", [])}
+        edge = pickle.loads(state.get[0]) if state.exists else RemoteEdge(k, eps) if structure == "remote_edge" else DoublingCenters(k)
         for pdf in batches:
-            for i, x, y in zip(pdf["event_id"], pdf["x0"], pdf["x1"], strict=True):
-                if structure != "remote_edge":
-                    edge.insert((x, y))
-                elif (x, y) not in seen:
-                    seen.add((x, y))
-                    ids.append(int(i))
-                    edge.insert((x, y))
-        state.update((pickle.dumps((edge, ids)),))
+            for p in zip(pdf["x0"], pdf["x1"], strict=True):
+                # of the first k each location counts once; later ones fall to the packings
+                if structure != "remote_edge" or edge.seen >= k or not any((q == p).all() for q in edge.points.values()):
+                    edge.insert(p)
+        state.update((pickle.dumps(edge),))
         if structure == "remote_edge":
             chosen, pair = edge.solution()
             yield pd.DataFrame({"event_type": [key[0]], "size": [len(chosen)], "min_dist": [pair]})

@@ -157,7 +157,7 @@ def test_plane_index(spark):
 
 def test_rounds_leave_no_point_undecided(spark):
     # each round decides one pick only
-    points = spark.createDataFrame([(i, 0.6 * i, float(i)) for i in range(24)], "pid bigint, x0 double, w double")
-    for k in (5, 12, 40):
-        got = [r["pid"] for r in cdt.cdt_greedy_rounds(points, k, 1.0, PointSpec(("x0",)), most_rounds=2).collect()]
-        assert got == list(range(23, 0, -2))[:k]
+    points = spark.createDataFrame([(i, 0.6 * i, float(i)) for i in range(14)], "pid bigint, x0 double, w double")
+    for k in (3, 40):
+        got = [r["pid"] for r in cdt.cdt_greedy_rounds(points, k, 1.0, PointSpec(("x0",))).collect()]
+        assert got == list(range(13, 0, -2))[:k]

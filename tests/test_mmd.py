@@ -26,7 +26,7 @@ def pair(x) -> float:
 def test_packing_invariants_after_every_insert(k, eps):
     for seed in range(4):
         for x in streams(seed, 24):
-            edge = RemoteEdge(k, eps)
+            edge = RemoteEdge(k, eps, log=True)
             alpha = (1 + eps) ** edge.count
             for t, p in enumerate(x):
                 edge.insert(p)
@@ -47,6 +47,16 @@ def test_packing_invariants_after_every_insert(k, eps):
                     assert pair(x[whole]) >= r / alpha * (1 - 1e-9)
             assert edge.deletions <= edge.count * len(x) + edge.count * k
             assert edge.at_step(len(x))[1] == pytest.approx(edge.solution()[1])
+            assert len(edge.points) <= 2 * k * edge.count
+
+
+def test_the_structure_holds_its_members_only():
+    edge, rng = RemoteEdge(4, 0.2), np.random.default_rng(5)
+    for p in rng.uniform(0, 10, (5000, 2)):
+        edge.insert(p)
+    edge.insert(next(iter(edge.points.values())))  # a location that came before
+    assert edge.seen == 5001 and len(edge.points) <= 2 * 4 * edge.count and not edge.history
+    assert len(edge.solution()[0]) == 4
 
 
 @pytest.mark.parametrize("eps,count", [(0.1, 26), (0.2, 10), (0.02, 199), (0.04, 84)])
@@ -102,7 +112,7 @@ def test_coreset_and_stream_hold_the_bound(spark):
     x, w = pdf[["x0", "x1"]].to_numpy(), pdf["w"].to_numpy()
     best = exact(pdf["pid"].to_numpy(), x, w, 3, "mmd", 0.1)[0]
     for mode in ("stream", "coreset"):
-        got = mmd.mmd_offline(points, 3, 0.1, 0.4, mode=mode, side=0.5 if mode == "coreset" else None).toPandas()
+        got = mmd.mmd_offline(points, 3, 0.1, 0.4, mode=mode).toPandas()
         assert len(got) == 3
         assert value(got[["x0", "x1"]].to_numpy(), got["w"].to_numpy(), [0, 1, 2], 0.1) >= (0.5 - 0.4) * best
 
