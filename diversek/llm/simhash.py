@@ -319,6 +319,19 @@ def set_fingerprints(docs: DataFrame, width: int, bits: int, id_col: str, text_c
     return docs.select(F.col(id_col).cast("bigint").alias("id"), F.col(text_col).cast("binary").alias("text")).mapInArrow(run, "id bigint, hi bigint, lo bigint, fp binary")
 
 
+def likely(rows: DataFrame, id_col: str, keys: DataFrame, bits: int = 1 << 24) -> DataFrame:
+    """The rows whose id is among the keys (one column), and few others, found without moving a row: by a bitmap of the
+    keys' hashes, whose size is fixed (2 MB), in parts of 4 KB that are broadcast."""
+    part = 1 << 15
+    key = keys.columns[0]
+    place = lambda c: F.pmod(F.xxhash64(c), F.lit(bits))
+    held = keys.groupBy(F.floor(place(key) / part).alias("likely_part")).agg(F.bitmap_construct_agg(F.pmod(place(key), F.lit(part))).alias("likely_bits"))
+    bit = F.pmod(place(id_col), F.lit(part))
+    byte = F.conv(F.hex(F.substring("likely_bits", (F.floor(bit / 8) + 1).cast("int"), F.lit(1))), 16, 10).cast("int")
+    among = (F.floor(place(id_col) / part) == F.col("likely_part")) & (F.getbit(byte, F.pmod(bit, F.lit(8)).cast("int")) == 1)
+    return rows.join(F.broadcast(written(held, "likely")), among).drop("likely_part", "likely_bits")
+
+
 def verified(edges: DataFrame, docs: DataFrame, similarity: float, width: int, id_col: str, text_col: str, split: int = 256, budget: int = 1 << 18) -> DataFrame:
     """The edges (a, b: ids) whose texts share that part of all their distinct shingles, or more.
 
@@ -333,7 +346,8 @@ def verified(edges: DataFrame, docs: DataFrame, similarity: float, width: int, i
     homes = dealt.select(F.col("home").alias("node"), "home", "part", F.lit(0).alias("kind")).distinct()
     roles = homes.unionByName(dealt.select(F.col("leaf").alias("node"), "home", "part", F.lit(1).alias("kind")))
     texts = docs.select(F.col(id_col).cast("bigint").alias("id"), F.col(text_col).cast("binary").alias("text"))
-    sent = texts.join(roles, F.col("id") == F.col("node")).select("home", "part", "kind", "node", "text")
+    # of all texts only those of some edge are shuffled, and few others
+    sent = likely(texts, "id", roles.select("node")).join(roles, F.col("id") == F.col("node")).select("home", "part", "kind", "node", "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         home, own = None, []

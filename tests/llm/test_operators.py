@@ -581,6 +581,14 @@ def test_near_copies_in_a_group_of_hundreds(spark):
     assert simhash.one_of_each(empty(spark)).count() == 0
 
 
+def test_a_bitmap_loses_no_key(spark):
+    rows = spark.range(-500, 20_000).selectExpr("id", "id * 2 AS other").union(spark.sql("SELECT CAST(NULL AS BIGINT), 1L"))
+    keys = spark.range(-500, 20_000, 7).withColumnRenamed("id", "node")
+    got = {r["id"] for r in simhash.likely(rows, "id", keys).collect()}
+    assert got >= set(range(-500, 20_000, 7)) and len(got) < 1.1 * len(range(-500, 20_000, 7))
+    assert simhash.likely(rows, "id", keys.limit(0)).count() == 0 and simhash.likely(rows, "id", keys, bits=1 << 15).columns == ["id", "other"]
+
+
 def test_least_distances_span_each_linked_group():
     rng = np.random.default_rng(14)
     block = rng.integers(0, 256, (120, 32), np.uint8)
