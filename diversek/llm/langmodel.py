@@ -384,11 +384,10 @@ def score(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: s
 
     kind = docs.schema[id_col].dataType.simpleString()
     scores = source.mapInArrow(scored, f"id {kind}, held boolean, row bigint, n_tokens bigint, known_common bigint, base_common double, score_common double")
-    # rows that repeat have one key and share their sums equally
-    copies = scores.groupBy("row").agg(F.count("*").alias("copies"), *(F.first(c).alias(c) for c in ("held", "n_tokens", "known_common", "base_common", "score_common")), F.collect_list("id").alias("ids"), F.count(F.when(F.col("id").isNull(), 1)).alias("nulls"))
-    joined = copies.join(sums, "row", "left")
-    ids = F.concat("ids", F.expr(f"array_repeat(cast(null as {kind}), cast(nulls as int))"))
-    return joined.withColumn("id", F.explode(ids)).select(
+    # rows that repeat have one key and share their sums equally; each stays a row of its own, however many there are
+    repeats = source.groupBy("row").agg(F.count("*").alias("copies")).filter("copies > 1").withColumnRenamed("row", "of")
+    joined = scores.join(sums, "row", "left").join(repeats, F.col("row") == F.col("of"), "left").withColumn("copies", F.coalesce("copies", F.lit(1)))
+    return joined.select(
         F.col("id").alias(id_col), F.col("held").alias("held_out"), "n_tokens", (F.col("known_common") + F.coalesce(F.col("known") / F.col("copies"), F.lit(0)).cast("bigint")).alias("n_known"), F.lit(int(total)).cast("bigint").alias("train_tokens"),
         (F.col("base_common") + F.coalesce(F.col("part") / F.col("copies"), F.lit(0.0)) - F.col("n_tokens") * F.lit(unseen)).alias("base_score"),
         (F.col("score_common") + F.coalesce(F.col("model_part") / F.col("copies"), F.lit(0.0))).alias("score"),

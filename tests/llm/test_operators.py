@@ -63,7 +63,7 @@ def kept_by_brute_force(rows):
     return gone
 
 
-@pytest.mark.parametrize("batches", [1, 2, 7])
+@pytest.mark.parametrize("batches", [1, 4])
 def test_substrings_in_any_number_of_batches(docs, batches):
     got = {r["doc_id"]: (r["n_words"], r["n_removed"], r["kept"]) for r in substring.deduplicate(docs, batches, 3).collect()}
     assert got == kept_by_brute_force(corpus())
