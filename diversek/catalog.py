@@ -586,6 +586,17 @@ def shift2d_index_query(spark, d):
     return shift_index.ShiftIndex.build(points, 3, _thin_delta(points, 12, 3), 0.67, XY).query([(10.0, 40.0), (920.0, 980.0)])
 
 
+@query(f"""SELECT g AS g0, h AS g1, count(*) AS n, 0::BIGINT AS not_once FROM ({src.SQL['cust']}), (SELECT unnest(range(4))::INT AS g), (SELECT unnest(range(4))::INT AS h)
+       WHERE x0 / 0.5 - (g + floor((x0 / 0.5 - g) / 4.0) * 4) >= 1 AND x1 / 0.5 - (h + floor((x1 / 0.5 - h) / 4.0) * 4) >= 1
+       AND floor(x0 / 0.5 * 4) >= floor(3.0 / 0.5 * 4) AND floor(x0 / 0.5 * 4) <= floor(17.0 / 0.5 * 4) AND floor(x1 / 0.5 * 4) >= floor(5.0 / 0.5 * 4) AND floor(x1 / 0.5 * 4) <= floor(61.0 / 0.5 * 4) GROUP BY g, h""")
+def shift2d_pieces_tile(spark, d):
+    """The centre and the borders that a query is cut into hold every kept point of the grown box once, in each grid."""
+    placed = shifted.shift_explode(src.p_cust(spark, d), 0.5, 0.5)
+    index = shift_index.ShiftIndex(spark, pyramid.scratch(spark, "pieces"), 3, 0.5, 0.5, XY, False, "on_demand")
+    placed.write.parquet(f"{index.path}/points")
+    return index.pieces([(3.0, 17.0), (5.0, 61.0)]).select("g0", "g1", "n", "not_once")
+
+
 @query()
 def boxtree_vs_cells(spark, d):
     """The box tree's soft greedy: size, weight and closest pair of its answer, which the cells' need not equal."""

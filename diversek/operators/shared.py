@@ -8,10 +8,12 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def scratch(spark: SparkSession, label: str) -> str:
-    """A new folder below spark.checkpoint.dir; a folder of our own only where that is unset, as in tests."""
+    """A new folder below spark.checkpoint.dir; a folder of our own only in local mode, as in tests."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
         found = spark.sparkContext._jsc.sc().getCheckpointDir()
+        if not found.isDefined() and not spark.sparkContext.master.startswith(("local[", "local:")) and spark.sparkContext.master != "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
         base = found.get() if found.isDefined() else "/tmp/checkpoints"
     return f"{base.rstrip('/')}/{label}-{uuid.uuid4().hex[:12]}"
 

@@ -32,8 +32,8 @@ def level_counts(points: DataFrame, top_side: float, levels: int, ps: PointSpec
     counts = []
     for lv in range(levels):
         shift = levels - 1 - lv
-        keys = [F.floor(F.col(f"c{q}") / F.lit(2**shift)).cast("bigint") for q in range(ps.d)]
-        counts.append(F.approx_count_distinct(F.struct(*keys), 0.02).alias(f"n{lv}"))
+        keys = [F.shiftright(F.col(f"c{q}"), shift) for q in range(ps.d)]
+        counts.append(F.approx_count_distinct(F.xxhash64(*keys), 0.02).alias(f"n{lv}"))
     guess = cells.agg(*counts).first()
     return [Level(lv, top_side / 2**lv, int(guess[f"n{lv}"])) for lv in range(levels)]
 

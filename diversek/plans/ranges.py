@@ -106,7 +106,7 @@ def choose_sides(inside: DataFrame, k: int, eps: float, ps: PointSpec = XY, leve
     top, most = 2.0 ** math.ceil(math.log2(2 * extent)), k * 2**ps.d
     finest = [F.floor(F.col(c) / F.lit(top / 2 ** (levels - 1))).alias(f"c{q}") for q, c in enumerate(ps.coords)]
     cells = inside.select("qid", *finest).distinct()
-    guess = cells.groupBy("qid").agg(*(F.approx_count_distinct(F.struct(*(F.floor(F.col(f"c{q}") / F.lit(2 ** (levels - 1 - lv))) for q in range(ps.d))), 0.05).alias(f"n{lv}") for lv in range(levels)))
+    guess = cells.groupBy("qid").agg(*(F.approx_count_distinct(F.xxhash64(*(F.shiftright(F.col(f"c{q}"), levels - 1 - lv) for q in range(ps.d))), 0.05).alias(f"n{lv}") for lv in range(levels)))
     level = {r["qid"]: next((lv for lv in range(levels) if r[f"n{lv}"] > most * 0.9), levels) for r in guess.collect()}
     open_ = [q for q, lv in level.items() if lv < levels]
     while open_:

@@ -154,6 +154,28 @@ class ShiftIndex:
         best = F.element_at("tbl", -1)
         return weighed.select(*grid, best["wt"].alias("weight"), best["picks"].alias("picks")).orderBy(F.desc("weight"), *grid).limit(1)
 
+    def pieces(self, box: list[tuple[float, float]]) -> DataFrame:
+        """grid.., the grown box's kept points by piece (inner, then for each axis before_q and after_q) and in more than
+        one: the pieces tile what a query adds up."""
+        d, r, ps = self.ps.d, self.r, self.ps
+        rows, fine = self.points(), [grown(lo, hi, self.delta, r) for lo, hi in box]
+        counts, hits = {}, F.lit(0)
+        inner = F.lit(True)
+        for q, (c, (a, b)) in enumerate(zip(ps.coords, fine, strict=True)):
+            at = F.floor(F.col(c) / F.lit(self.delta) * r)
+            rows = rows.filter((at >= a) & (at < b))
+            start = lambda cell, q=q: (F.col(f"g{q}") + cell * r) * r
+            whole = (start(F.col(f"c{q}")) >= a) & (start(F.col(f"c{q}") + 1) <= b)
+            # a clipped cell belongs to the first axis that clips it
+            for name, here in ((f"before_{q}", start(F.col(f"c{q}")) < a), (f"after_{q}", (start(F.col(f"c{q}")) >= a) & (start(F.col(f"c{q}") + 1) > b))):
+                counts[name] = inner & here
+            inner = inner & whole
+        counts["inner"] = inner
+        for piece in counts.values():
+            hits = hits + piece.cast("int")
+        made = [F.count(F.when(piece, 1)).alias(name) for name, piece in counts.items()]
+        return rows.groupBy(*(f"g{q}" for q in range(d))).agg(F.count("*").alias("n"), F.count(F.when(hits != 1, 1)).alias("not_once"), *made)
+
     def _border(self, fine, shapes, k: int) -> DataFrame:
         d, r, ps = self.ps.d, self.r, self.ps
         grid, cell = [f"g{q}" for q in range(d)], [f"c{q}" for q in range(d)]

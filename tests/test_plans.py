@@ -49,7 +49,7 @@ def _oracle():
     return con
 
 
-@pytest.mark.parametrize("name", ["msd_offline_k5_odd", "msd_range_batch", "cdt_soft_k5", "cdt_range_batch_k3", "cdt_greedy_rounds_k5", "farthest_first_k5", "greedy_pairs_k4", "mmd_h1_heads", "rangemax_boxes", "laptop_all_methods", "direction_scores_line", "stream_window_cdt", "stream_late_dropped"])
+@pytest.mark.parametrize("name", ["msd_offline_k5_odd", "msd_range_batch", "cdt_soft_k5", "cdt_range_batch_k3", "cdt_greedy_rounds_k5", "farthest_first_k5", "greedy_pairs_k4", "mmd_h1_heads", "rangemax_boxes", "laptop_all_methods", "direction_scores_line", "stream_window_cdt", "stream_late_dropped", "shift2d_pieces_tile", "range_radius_bounds", "is_packing_farthest4", "cosine_greedy_insert_emb", "udaf_diverse_topk_brand"])
 def test_catalogue_against_sql(spark, name):
     got, sql = catalog.queries()[name](spark, SMALL), catalog.oracle_sql()[name]
     want = _oracle().sql(sql)
