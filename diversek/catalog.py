@@ -716,7 +716,7 @@ def cosine_greedy_insert_emb(spark, d):
     return _cosine_picks(spark, d, 5, ["vec_id"], total)
 
 
-_SHARE = 0.5
+_SHARE = 0.05
 _WORD_SETS = "SELECT {id} AS id, list_sort(list_distinct(list_filter(string_split(lower(text), ' '), lambda x: x <> ''))) AS s FROM {table}"
 
 
