@@ -13,6 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.geometry import PointSpec
+from .shared import cut
 from .solve import heaviest, picks
 
 XY = PointSpec()
@@ -87,18 +88,31 @@ def best_pair(points: DataFrame, value: Callable[[np.ndarray, np.ndarray, np.nda
         left, right = (pdf, pdf) if single else (pdf[pdf["side"] == 0], pdf[pdf["side"] == 1])
         x, w, n = left[coords].to_numpy(float), left[ps.weight].to_numpy(float), left[ps.id].to_numpy()
         y, v, m = right[coords].to_numpy(float), right[ps.weight].to_numpy(float), right[ps.id].to_numpy()
-        best = (-math.inf, 0, 0)
+        if not len(n) or not len(m):
+            return pd.DataFrame([], columns=["value", "a", "b"])
+
+        def most(own, weight, others, other_weight):
+            """What a point can reach at most: the farthest corner of the others' box, their greatest weight."""
+            corner = np.maximum(np.abs(own - others.min(axis=0)), np.abs(own - others.max(axis=0)))
+            return value((corner**2).sum(axis=1) * (1 + 1e-12), weight, np.full(len(own), other_weight.max()))
+
+        reach, back = most(x, w, y, v), most(y, v, x, w)
+        order, best = np.argsort(-reach, kind="stable"), (-math.inf, 0, 0)
         for at in range(0, len(n), 256):
-            part = slice(at, at + 256)
-            d2 = sum((x[part, q][:, None] - y[:, q][None]) ** 2 for q in range(x.shape[1]))
-            got = value(d2, w[part][:, None], v[None])
+            # the points of the greatest reach come first; what cannot reach the best pair so far is passed over
+            part = order[at : at + 256]
+            part, able = part[reach[part] >= best[0]], np.flatnonzero(back >= best[0])
+            if not len(part) or not len(able):
+                break
+            d2 = sum((x[part, q][:, None] - y[able, q][None]) ** 2 for q in range(x.shape[1]))
+            got = value(d2, w[part][:, None], v[able][None])
             if single:
-                got = np.where(n[part][:, None] < m[None], got, -math.inf)
+                got = np.where(n[part][:, None] != m[able][None], got, -math.inf)
             top = got.max(initial=-math.inf)
             if top == -math.inf:
                 continue
             r, c = np.nonzero(got == top)
-            a, b = np.minimum(n[part][r], m[c]), np.maximum(n[part][r], m[c])
+            a, b = np.minimum(n[part][r], m[able][c]), np.maximum(n[part][r], m[able][c])
             first = int(np.lexsort((b, a))[0])
             best = max(best, (float(top), -int(a[first]), -int(b[first])))
         return pd.DataFrame([{"value": best[0], "a": -best[1], "b": -best[2]}] if best[0] > -math.inf else [], columns=["value", "a", "b"])
@@ -117,6 +131,7 @@ def greedy_pairs(points: DataFrame, k: int, lam: float, ps: PointSpec = XY) -> D
 
     The baseline's work is the square of the points, whoever does it; no task holds more than two blocks."""
     c, chosen = lam / max(1, k - 1), []
+    points = cut(points.select(*ps.columns), "pairs")  # the rounds look at them again and again
     while len(chosen) + 2 <= k:
         left = points.filter(~F.col(ps.id).isin([p[ps.id] for p in chosen])) if chosen else points
         pair = best_pair(left, lambda d2, wa, wb: np.sqrt(d2) + c * (wa + wb), ps)
@@ -214,6 +229,6 @@ def exact_pairs(points: DataFrame, lam: float, ps: PointSpec = XY, kind: str = "
         "mmd": lambda d2, wa, wb: np.sqrt(d2) + lam * np.minimum(wa, wb),
         "cdt": lambda d2, wa, wb: np.where(d2 >= delta * delta, wa + wb, -math.inf),
     }[kind]
-    pair = best_pair(points, value, ps)
+    pair = best_pair(cut(points.select(*ps.columns), "pairs"), value, ps)
     kind = dict(points.dtypes)[ps.id]
     return points.sparkSession.createDataFrame([(pair["a"][ps.id], pair["b"][ps.id], pair["value"])] if pair else [], f"i {kind}, j {kind}, value double")
