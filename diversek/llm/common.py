@@ -215,3 +215,12 @@ def runs(sizes: list[int], most: int) -> Iterator[tuple[int, int]]:
 
 def binaries(parts: list[bytes]) -> pa.Array:
     return pa.array(parts, pa.binary())
+
+
+def stretches(data: np.ndarray, bounds: np.ndarray) -> pa.Array:
+    """The stretches of the bytes between consecutive bounds (from 0 on) as binary values, on the bytes as they are.
+
+    pyarrow never lets go of a memoryview that it makes a value of, nor of all that lies under it."""
+    if bounds[-1] >= 1 << 31:
+        raise OverflowError("more than 2 GB of binary values in one batch")
+    return pa.Array.from_buffers(pa.binary(), len(bounds) - 1, [None, pa.py_buffer(bounds.astype(np.int32)), pa.py_buffer(data)])
