@@ -18,8 +18,10 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.geometry import PointSpec
+from ..functions.geometry import PointSpec, direction_net
 from .baselines import exact_cdt_1d
+from .shared import cut
+from .solve import heaviest
 
 XY = PointSpec()
 Table = list[tuple[float, tuple[int, ...]]]
@@ -65,21 +67,21 @@ def merge_all(tables: list[Table], k: int) -> Table:
     return tables[0]
 
 
-def cell_table(ids: np.ndarray, x: np.ndarray, w: np.ndarray, k: int, delta: float = 1.0, most_points: int = 400, on_overflow: str = "raise") -> Table:
-    """The table of one cell: a sweep on a line, branch and bound in more dimensions (of at most most_points points)."""
+def cell_table(ids: np.ndarray, x: np.ndarray, w: np.ndarray, k: int, delta: float = 1.0, most_points: int = 400, on_overflow: str = "exact") -> Table:
+    """The table of one cell: a sweep on a line, branch and bound in more dimensions. on_overflow="greedy" takes the greedy
+    sets, which are not optimal, for a cell of more than most_points points."""
     if x.shape[1] == 1:
         return _sweep(ids, x[:, 0], w, k, delta)
-    if len(ids) > most_points:
-        if on_overflow != "greedy":
-            raise ValueError(f"{len(ids)} points in a cell; a coarser delta or on_overflow='greedy' is needed")
+    if len(ids) > most_points and on_overflow == "greedy":
         from .cdt import greedy_local
 
         s = greedy_local(ids, x, w, k, delta)
         return [(float(w[s[:j]].sum()), tuple(int(ids[i]) for i in s[:j])) for j in range(len(s) + 1)]
     order = np.lexsort((ids, -w))
     ids, x, w = ids[order], x[order], w[order]
-    apart = ((x[:, None] - x[None]) ** 2).sum(axis=2) >= delta * delta
     best: Table = [(0.0, ())]
+    net = direction_net(x.shape[1], 0.02)
+    along = x @ net[: len(net) // 2].T
 
     def extend(chosen: list[int], value: float, free: np.ndarray) -> None:
         j = len(chosen)
@@ -91,12 +93,15 @@ def cell_table(ids: np.ndarray, x: np.ndarray, w: np.ndarray, k: int, delta: flo
                     best[t] = (value, tuple(int(ids[i]) for i in chosen))
         if j == k or not len(free):
             return
-        # the heaviest that are left bound what any size can still reach
-        gain = np.cumsum(w[free][: k - j])
-        if all(len(best) > j + t + 1 and value + gain[min(t, len(gain) - 1)] <= best[j + t + 1][0] for t in range(min(k - j, len(free)))):
-            return
-        for at, i in enumerate(free.tolist()):
-            extend([*chosen, i], value + w[i], free[at + 1 :][apart[i, free[at + 1 :]]])
+        # one more at most where all that are left lie closer than delta: no direction of the net shows it much shorter
+        more = k - j if j + 1 < k and np.ptp(along[free], axis=0).max() * 1.03 >= delta else 1
+        for at, i in enumerate(free):
+            # the heaviest from here on bound what any size can still reach; those behind reach less
+            gain = np.cumsum(w[free[at : at + more]])
+            if all(len(best) > j + t + 1 and value + g <= best[j + t + 1][0] for t, g in enumerate(gain)):
+                return
+            rest = free[at + 1 :]
+            extend([*chosen, i], value + w[i], rest[((x[rest] - x[i]) ** 2).sum(axis=1) >= delta * delta])
 
     extend([], 0.0, np.arange(len(ids)))
     return best
@@ -132,9 +137,46 @@ def table_of(rows) -> Table:
     return [(float(r["wt"]), tuple(int(p) for p in r["picks"])) for r in rows]
 
 
+def contenders(placed: DataFrame, k: int, delta: float, ps: PointSpec, keys: list[str], most_points: int = 400) -> DataFrame:
+    """What a best set of at most k points of a group can hold: of a place its heaviest point, and of groups of more than
+    most_points points those that are heavy enough.
+
+    The best sets of each size among the 16 k heaviest points, the outermost ones and the heads of a group's smaller cells
+    bound the optimum from below, the weights of the heaviest points bound what can stand beside a point: a point that is
+    too light to reach the one with the other is in no optimal set. All that could be, equal ones too, are kept."""
+    columns, coords = [*keys, *ps.columns], list(ps.coords)
+    head = F.max(F.struct(F.col(ps.weight).alias("w"), (-F.col(ps.id)).alias("n"), *(F.col(c).alias(f"x{q}") for q, c in enumerate(coords)))).alias("h")
+    point = [(-F.col("h.n")).alias(ps.id), *(F.col(f"h.x{q}").alias(c) for q, c in enumerate(coords)), F.col("h.w").alias(ps.weight)]
+    if delta > 0:
+        placed = cut(placed.groupBy(*keys, *coords).agg(head).select(*keys, *point), "placed")
+    rows = placed.join(placed.groupBy(*keys).agg(F.count("*").alias("_n")).filter(F.col("_n") > most_points).drop("_n"), keys).select(*columns)
+    small = [F.floor(F.col(c) / F.lit(delta / 2)).alias(f"_s{q}") for q, c in enumerate(coords)]
+    some = rows.select(*columns, *small).groupBy(*keys, *(f"_s{q}" for q in range(ps.d))).agg(head).select(*keys, *point)
+    ends = []
+    for u in direction_net(ps.d, 0.1):
+        far = sum((F.col(c) * F.lit(float(u[q])) for q, c in enumerate(coords)), F.lit(0.0))
+        ends.append(F.max_by(F.struct(*ps.columns), F.struct(far.alias("f"), F.col(ps.weight), -F.col(ps.id))))
+    outer = rows.groupBy(*keys).agg(F.array(*ends).alias("e")).select(*keys, F.explode("e").alias("e")).select(*keys, *(F.col(f"e.{c}").alias(c) for c in ps.columns))
+    some = some.unionByName(outer).unionByName(heaviest(rows, ps, 16 * k, tuple(keys)).select(*columns)).dropDuplicates([*keys, ps.id])
+
+    def least(pdf: pd.DataFrame) -> pd.DataFrame:
+        w = pdf[ps.weight].to_numpy(float)
+        table = cell_table(pdf[ps.id].to_numpy(), pdf[coords].to_numpy(float), w, k, delta)
+        beside = np.concatenate([[0.0], np.cumsum(np.sort(w)[::-1])])
+        floor = min(table[min(j, len(table) - 1)][0] - beside[min(j - 1, len(w))] for j in range(1, k + 1))
+        return pd.DataFrame([{**{q: pdf[q].iloc[0] for q in keys}, "_least": floor - 1e-9 * beside[-1]}])
+
+    kinds = dict(placed.dtypes)
+    floors = some.groupBy(*keys).applyInPandas(least, ", ".join(f"{q} {kinds[q]}" for q in keys) + ", _least double")
+    return placed.join(floors, keys, "left").filter(F.col("_least").isNull() | (F.col(ps.weight) >= F.col("_least"))).select(*columns)
+
+
 def cell_tables(placed: DataFrame, k: int, delta: float, ps: PointSpec, keys: list[str], **options) -> DataFrame:
-    """keys and tbl for each group of placed points; groups are single cells and small by the packing of the data."""
+    """keys and tbl for each group of placed points; groups are single cells, in more dimensions without the points that
+    no best set can hold."""
     coords = list(ps.coords)
+    if ps.d > 1 and options.get("on_overflow") != "greedy":
+        placed = contenders(placed, k, delta, ps, keys)
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         table = cell_table(pdf[ps.id].to_numpy(), pdf[coords].to_numpy(float), pdf[ps.weight].to_numpy(float), k, delta, **options)
@@ -167,7 +209,8 @@ def cdt_shift_offline(points: DataFrame, k: int, delta: float, eps: float, ps: P
     """At least 1 - eps of the optimum: every grid solved cell by cell and merged, the best grid wins. grid.., weight, picks."""
     grid = [f"g{q}" for q in range(ps.d)]
     cells = [f"c{q}" for q in range(ps.d)]
-    tables = cell_tables(shift_explode(points, eps, delta, ps), k, delta, ps, [*grid, *cells], **options)
+    placed = shift_explode(points, eps, delta, ps)
+    tables = cell_tables(placed, k, delta, ps, [*grid, *cells], **options)
     whole = merged_tables(tables, k, grid)
     best = F.element_at("tbl", -1)
     return whole.select(*grid, best["wt"].alias("weight"), best["picks"].alias("picks")).orderBy(F.desc("weight"), *grid).limit(1)
