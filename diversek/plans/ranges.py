@@ -6,6 +6,7 @@ import math
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -169,11 +170,69 @@ def mmd_range(points: DataFrame | RangeIndex, queries: list[Query], k: int, lam:
 
 
 def cdt_range(points: DataFrame | RangeIndex, queries: list[Query], k: int, delta: float, eps: float = 0.3, ps: PointSpec = XY, method: str = "soft") -> DataFrame:
-    """qid, rank, point. method "soft": cell heads; "greedy": the plain greedy on each box's points that can matter."""
-    inside = in_ranges(points, queries, ps)
+    """qid, rank, point. method "soft": cell heads; "greedy": the plain greedy, by pages of each box's heaviest points."""
     if method == "soft":
-        return cdt.cdt_soft(inside, k, delta, eps, ps, by=("qid",))
-    return picks(inside, ps, lambda i, x, w: cdt.greedy_local(i, x, w, k, delta), ("qid",))
+        return cdt.cdt_soft(in_ranges(points, queries, ps), k, delta, eps, ps, by=("qid",))
+    return greedy_ranges(points, queries, k, delta, ps)
+
+
+def box_pages(points: DataFrame | RangeIndex, queries: list[Query], n: int, ps: PointSpec = XY, chosen: dict[int, list[dict]] | None = None, delta: float = 0.0) -> DataFrame:
+    """qid and the n heaviest points of every query's box (ties: lower ids) that lie delta or more from its chosen ones.
+
+    Tasks compare points with the boxes while they read and keep n a box: a point is not copied for each box it is in."""
+    columns, kinds = ps.columns, ", ".join(f"{c} {'bigint' if c == ps.id else 'double'}" for c in ps.columns)
+    boxes = [(q.qid, q.box, (chosen or {}).get(q.qid, [])) for q in queries]
+    if isinstance(points, RangeIndex):
+        parts = sorted({p for q in queries for p in points.touched(q.box)})
+        rows = points.spark.read.schema(f"{kinds}, part int").parquet(f"{points.path}/points").filter(F.col("part").isin(parts))
+    else:
+        rows = points.filter(ps.within([(min(q.box[a][0] for q in queries), max(q.box[a][1] for q in queries)) for a in range(ps.d)]))
+
+    def best(rows: pd.DataFrame) -> tuple[pd.DataFrame, list[np.ndarray]]:
+        """The rows in order of weight, and each box's first n of them."""
+        rows = rows.sort_values([ps.weight, ps.id], ascending=[False, True], ignore_index=True)
+        ids, x, own = rows[ps.id].to_numpy(), rows[list(ps.coords)].to_numpy(float).T, []
+        for _, box, picked in boxes:
+            inside = np.ones(len(rows), bool)
+            for q, (lo, hi) in enumerate(box):
+                inside &= (x[q] >= lo) & (x[q] <= hi)
+            for p in picked:
+                inside &= (sum((x[q] - p[c]) ** 2 for q, c in enumerate(ps.coords)) >= delta * delta) & (ids != p[ps.id])
+            own.append(np.flatnonzero(inside)[:n])
+        return rows, own
+
+    def heaviest_of(batches):
+        held: list[pd.DataFrame] = []
+        for b in batches:
+            held.append(b)
+            if sum(map(len, held)) >= 100_000 and len(held) > 1:
+                rows, own = best(pd.concat(held))
+                held = [rows.iloc[np.unique(np.concatenate(own))]]
+        if held:
+            rows, own = best(pd.concat(held))
+            for (qid, *_), at in zip(boxes, own, strict=True):
+                if len(at):
+                    yield rows.iloc[at][columns].assign(qid=np.int32(qid))[["qid", *columns]]
+
+    found = rows.select(*(F.col(c).cast("bigint" if c == ps.id else "double").alias(c) for c in columns)).mapInPandas(heaviest_of, f"qid int, {kinds}")
+    return heaviest(found, ps, n, ("qid",))
+
+
+def greedy_ranges(points: DataFrame | RangeIndex, queries: list[Query], k: int, delta: float, ps: PointSpec = XY, page: int | None = None) -> DataFrame:
+    """qid, rank, point: the plain greedy in every box. A page of each box's heaviest points that no pick rules out is
+    worked through at a time; boxes whose page was full before k picks were found get another."""
+    page, open_, chosen = page or 16 * k, list(queries), {q.qid: [] for q in queries}
+    while open_ and k > 0:
+        pages: dict[int, list[dict]] = {}
+        for r in box_pages(points, open_, page, ps, chosen, delta).collect():  # a page for each box
+            pages.setdefault(r["qid"], []).append(r.asDict())
+        for qid, got in pages.items():
+            ids, x, w = np.array([g[ps.id] for g in got]), np.array([[g[c] for c in ps.coords] for g in got], float), np.array([g[ps.weight] for g in got], float)
+            chosen[qid] += [got[i] for i in cdt.greedy_local(ids, x, w, k - len(chosen[qid]), delta)]
+        open_ = [q for q in open_ if len(pages.get(q.qid, [])) == page and len(chosen[q.qid]) < k]
+    spark = points.spark if isinstance(points, RangeIndex) else points.sparkSession
+    rows = [(qid, r + 1, *(p[c] for c in ps.columns)) for qid, own in chosen.items() for r, p in enumerate(own)]
+    return spark.createDataFrame(rows, "qid int, rank int, " + ", ".join(f"{c} {'bigint' if c == ps.id else 'double'}" for c in ps.columns))
 
 
 def topk_ranges(points: DataFrame | RangeIndex, queries: list[Query], k: int, ps: PointSpec = XY) -> DataFrame:
